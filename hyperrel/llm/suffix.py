@@ -5,7 +5,7 @@ several. Words are maximal runs without ASCII white space, compared in lower cas
 
 One suffix array of the corpus can't be built in one place, so the text is first cut where it can't repeat: in every
 window of `least` words the 8-gram with the least hash is its anchor (both copies of a passage choose the same), and only
-anchors that occur twice or more can lie in a repeated passage. Around each such anchor a segment is taken that holds all
+anchors that occur twice or more can lie in a repeated passage (or once, in periodic text that overlaps itself). Around each such anchor a segment is taken that holds all
 windows with this anchor; segments with the same anchor meet in one shard. Each shard sorts the suffixes of its segments
 with the linear grouping construction below, and neighbours with a common prefix of `least` words or more are repeats.
 
@@ -148,12 +148,15 @@ def common_prefixes(text: list[int], order: list[int]) -> np.ndarray:
     return np.array(out, np.int64)
 
 
-def repeated_starts(segments: list[np.ndarray], least: int) -> list[np.ndarray]:
-    """For each segment a mask of the starts whose `least` words occur at a second place in the segments."""
+def repeated_starts(segments: list[np.ndarray], places: np.ndarray, kinds: np.ndarray, least: int) -> list[np.ndarray]:
+    """For each segment a mask of the starts whose `least` words occur at a second place in a segment of its kind.
+
+    places: number of each segment's first word, unique in the corpus, so that a place seen in two segments is one."""
     lengths = np.array([len(s) for s in segments])
     total = int((lengths + 1).sum())
     text = np.empty(total, np.int64)
-    symbols = np.unique(np.concatenate(segments), return_inverse=True)[1]
+    flat = np.concatenate(segments).astype(K.U) * K.BASE + np.repeat(kinds.astype(K.U), lengths)  # kinds share no word
+    symbols = np.unique(K.mix(flat), return_inverse=True)[1]
     ends = np.cumsum(lengths + 1)
     inner = np.ones(total, bool)
     inner[ends - 1] = False
@@ -162,9 +165,15 @@ def repeated_starts(segments: list[np.ndarray], least: int) -> list[np.ndarray]:
     numbers = text.tolist()
     order = suffix_array(numbers)
     lcp = common_prefixes(numbers, order)
-    far = np.maximum(lcp, np.append(lcp[1:], 0)) >= least
+    group = np.cumsum(lcp < least)
+    starts = ends - lengths - 1
+    place = (np.repeat(places - starts, lengths + 1) + np.arange(total))[order]
+    # groups with two different places
+    low, high = np.full(group[-1] + 1, np.iinfo(np.int64).max), np.full(group[-1] + 1, np.iinfo(np.int64).min)
+    np.minimum.at(low, group, place)
+    np.maximum.at(high, group, place)
     hit = np.zeros(total, bool)
-    hit[np.array(order)[far]] = True
+    hit[np.array(order)] = (low < high)[group]
     return [hit[e - n - 1 : e - 1] for e, n in zip(ends.tolist(), lengths.tolist())]
 
 
@@ -177,8 +186,9 @@ def _slide(x: np.ndarray, width: int, op: np.ufunc) -> np.ndarray:
     return op(x[: len(x) - (width - have)], x[width - have :]) if have < width else x
 
 
-def anchors(word: np.ndarray, least: int) -> tuple[np.ndarray, np.ndarray]:
-    """Positions and hashes of the anchors of a text of at least `least` words."""
+def anchors(word: np.ndarray, least: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Positions and hashes of the anchors of a text of at least `least` words; and whether the same gram is so near that
+    windows with this very anchor can be equal (periodic text)."""
     grams = K.ngram_hashes(word, np.array([0, len(word)]), GRAM)[0]
     width = least - GRAM + 1
     bits = K.U(width.bit_length())
@@ -187,7 +197,14 @@ def anchors(word: np.ndarray, least: int) -> tuple[np.ndarray, np.ndarray]:
     pad = np.zeros(width - 1, K.U)
     best = _slide(np.concatenate([pad, least_in, pad]), width, np.maximum)
     at = np.flatnonzero(best == mark)
-    return at, (grams >> bits)[at]
+    name = grams >> bits
+    loop = np.zeros(len(at), bool)
+    for k in range(1, width):
+        ok = at + k < len(name)
+        loop[ok] |= name[at[ok] + k] == name[at[ok]]
+        ok = at >= k
+        loop[ok] |= name[at[ok] - k] == name[at[ok]]
+    return at, name[at], loop
 
 
 def _texts(column: pa.Array, least: int) -> Iterator[tuple[int, np.ndarray]]:
@@ -205,14 +222,14 @@ def _low(docs: DataFrame) -> DataFrame:
 
 
 def anchor_rows(docs: DataFrame, least: int) -> DataFrame:
-    """(doc_id, text_hash, anchor, pos, n_words, segment): each anchor, with length and hash of the segment around it."""
+    """(doc_id, text_hash, anchor, pos, n_words, segment, periodic): each anchor, with length and hash of the segment around it."""
     before = least - GRAM
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            rows, names, places, spans, around = [], [], [], [], []
+            rows, names, places, spans, around, loops = [], [], [], [], [], []
             for r, word in _texts(b.column("text"), least):
-                at, name = anchors(word, least)
+                at, name, loop = anchors(word, least)
                 sums = np.concatenate([[K.U(0)], np.cumsum(word * K.powers(len(word)), dtype=K.U)])
                 a, e = np.maximum(at - before, 0), np.minimum(at + least, len(word))
                 h = K.mix((sums[e] - sums[a]) * K.powers(len(word) + 1, "inverse")[a] + (at - a).astype(K.U) * K.U(0x2545F4914F6CDD1D) + (e - a).astype(K.U))
@@ -221,35 +238,36 @@ def anchor_rows(docs: DataFrame, least: int) -> DataFrame:
                 places.append(at.astype(np.int32))
                 spans.append((e - a).astype(np.int32))
                 around.append(h)
+                loops.append(loop)
             if not rows:
                 continue
             at = pa.array(np.concatenate(rows), pa.int64())
-            numbers = [np.concatenate(x) for x in (names, places, spans, around)]
+            numbers = [np.concatenate(x) for x in (names, places, spans, around, loops)]
             columns = [pa.array(x.view(np.int64) if x.dtype == K.U else x) for x in numbers]
-            yield pa.RecordBatch.from_arrays([b.column("doc_id").take(at), b.column("text_hash").take(at), *columns], ["doc_id", "text_hash", "anchor", "pos", "n_words", "segment"])
+            yield pa.RecordBatch.from_arrays([b.column("doc_id").take(at), b.column("text_hash").take(at), *columns], ["doc_id", "text_hash", "anchor", "pos", "n_words", "segment", "periodic"])
 
     kind = docs.schema["doc_id"].dataType.simpleString()
-    return _low(docs).mapInArrow(run, f"doc_id {kind}, text_hash long, anchor long, pos int, n_words int, segment long")
+    return _low(docs).mapInArrow(run, f"doc_id {kind}, text_hash long, anchor long, pos int, n_words int, segment long, periodic boolean")
 
 
 def _segments(docs: DataFrame, chosen: DataFrame, least: int) -> DataFrame:
-    """(anchor, segment, words, offset) of the chosen (doc_id, text_hash, picks: array of pos, anchor, segment)."""
+    """(anchor, segment, place, words) of the chosen (doc_id, text_hash, picks: array of pos, anchor, segment)."""
     before = least - GRAM
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            picks = b.column("picks").to_pylist()
+            picks, docs_ = b.column("picks").to_pylist(), b.column("doc").to_pylist()
             out: list[tuple] = []
             for r, word in _texts(b.column("text"), least):
                 for p in picks[r]:
                     a, e = max(p["pos"] - before, 0), min(p["pos"] + least, len(word))
-                    out.append((p["anchor"], p["segment"], word[a:e].astype("<u8").view(np.uint8).reshape(-1, 8)[:, :6].tobytes()))
-            cols = zip(*out) if out else ([], [], [])
-            yield pa.RecordBatch.from_arrays([pa.array(list(c), t) for c, t in zip(cols, (pa.int64(), pa.int64(), pa.binary()))], ["anchor", "segment", "words"])
+                    out.append((p["anchor"], p["segment"], docs_[r] & ~0xFFFFFFFF | a, word[a:e].astype("<u8").view(np.uint8).reshape(-1, 8)[:, :6].tobytes()))
+            cols = zip(*out) if out else ([], [], [], [])
+            yield pa.RecordBatch.from_arrays([pa.array(list(c), t) for c, t in zip(cols, (pa.int64(), pa.int64(), pa.int64(), pa.binary()))], ["anchor", "segment", "place", "words"])
 
     low = _low(docs)
-    both = low.join(chosen.toDF("k_id", "k_hash", "picks"), low["doc_id"].eqNullSafe(F.col("k_id")) & (F.col("text_hash") == F.col("k_hash"))).select("text", "picks")
-    return both.mapInArrow(run, "anchor long, segment long, words binary")
+    both = low.join(chosen.toDF("k_id", "k_hash", "picks"), low["doc_id"].eqNullSafe(F.col("k_id")) & (F.col("text_hash") == F.col("k_hash"))).select("text", "picks", F.xxhash64("doc_id", "text_hash").alias("doc"))
+    return both.mapInArrow(run, "anchor long, segment long, place long, words binary")
 
 
 def _sort_shard(table: pa.Table, least: int) -> pa.Table:
@@ -260,7 +278,8 @@ def _sort_shard(table: pa.Table, least: int) -> pa.Table:
         six = np.zeros((len(raw) // 6, 8), np.uint8)
         six[:, :6] = np.frombuffer(raw, np.uint8).reshape(-1, 6)
         words.append(six.view("<i8").ravel())
-    masks = repeated_starts(words, least) if words else []
+    places, kinds = table.column("place").to_numpy(), table.column("anchor").to_numpy()
+    masks = repeated_starts(words, places, kinds, least) if words else []
     keep = [(a, s, *runs_of(m)) for a, s, m in zip(names, segs, masks) if m.any()]
     cols = zip(*keep) if keep else ([], [], [], [])
     ints = pa.list_(pa.int32())
@@ -279,10 +298,10 @@ def repeated_passages(docs: DataFrame, least: int = LEAST) -> DataFrame:
         raise ValueError(f"a passage has at least {2 * GRAM} words")
     # One exchange by anchor serves the removal of repeated rows and the count.
     found = anchor_rows(docs, least).repartition("anchor").dropDuplicates(["anchor", "doc_id", "text_hash", "pos"])
-    many = cut(found.withColumn("places", F.count(F.lit(1)).over(Window.partitionBy("anchor"))).where("places > 1").drop("places"))
-    same = many.groupBy("anchor", "segment").agg(F.count(F.lit(1)).alias("copies"), F.min(F.struct(F.col("doc_id").isNull().alias("last"), "doc_id", "text_hash", "pos")).alias("one"))
+    many = cut(found.withColumn("places", F.count(F.lit(1)).over(Window.partitionBy("anchor"))).where("places > 1 or periodic").drop("places"))
+    same = many.groupBy("anchor", "segment").agg(F.count(F.lit(1)).alias("copies"), F.bool_or("periodic").alias("periodic"), F.min(F.struct(F.col("doc_id").isNull().alias("last"), "doc_id", "text_hash", "pos")).alias("one"))
     same = cut(same)
-    kinds = same.groupBy("anchor").agg(F.count(F.lit(1)).alias("kinds")).where("kinds > 1")
+    kinds = same.groupBy("anchor").agg(F.count(F.lit(1)).alias("kinds"), F.bool_or("periodic").alias("periodic")).where("kinds > 1 or periodic").select("anchor")
     # One segment of each kind is sorted; an anchor whose segments are all equal has nothing to sort.
     picks = same.join(kinds, "anchor", "left_semi").groupBy("one.doc_id", "one.text_hash").agg(F.collect_list(F.struct("one.pos", "anchor", "segment")).alias("picks"))
     shards = max(1, -(-same.count() // SEGMENTS_A_SHARD))
