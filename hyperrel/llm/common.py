@@ -46,6 +46,15 @@ def n_words(text: Column) -> Column:
     return F.regexp_count(F.coalesce(text, F.lit("")), F.lit(r"[^\t\n\x0B\f\r ]+")).cast("long")
 
 
+SMALL_ROWS = 1_000_000
+
+
+def small(df: DataFrame, most_rows: int = SMALL_ROWS) -> DataFrame:
+    """A checkpoint of df, marked for broadcast if it has `most_rows` narrow rows at most; beyond, joins shuffle."""
+    df = cut(df)
+    return F.broadcast(df) if df.count() <= most_rows else df
+
+
 def connected_components(edges: DataFrame, a: str = "a", b: str = "b", max_rounds: int = 60) -> DataFrame:
     """Connected components of an undirected edge list as (node, root), root = least node of the component.
 

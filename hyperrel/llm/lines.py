@@ -23,11 +23,11 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from hyperrel.llm import kernels as K
-from hyperrel.llm.common import cut, fresh
+from hyperrel.llm.common import cut, fresh, small
 
 BLANK = r"^[\t\x0B\f\r ]*$"
 
@@ -36,29 +36,27 @@ def _order(doc_id: Column, line_no: Column) -> Column:
     return F.struct(doc_id.isNull().cast("int").alias("last"), doc_id.alias("doc_id"), line_no.alias("line_no"))
 
 
-def _hash(line: Column) -> Column:
-    return F.struct(F.xxhash64(line).alias("x"), F.hash(line).alias("y"), F.length(line).alias("n"))
+def _hash(line: Column) -> dict[str, Column]:
+    return {"hx": F.xxhash64(line), "hy": F.xxhash64(F.lit(7), line)}
 
 
 def _variants(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """(k1, k2, p, line): keys of all variants with one character deleted, and of the line itself with p = -1."""
+    """(k1, k2, p, lid): keys of all variants with one character deleted, and of the line itself with p = -1."""
     for batch in batches:
-        ids, texts = batch.column("lid"), batch.column("line")
-        for i in range(batch.num_rows):
-            points = np.frombuffer(texts[i].as_py().encode("utf-32-le", "surrogatepass"), np.uint32).astype(K.U) + K.U(1)
+        ids, texts = batch.column("lid").to_pylist(), batch.column("line").to_pylist()
+        for lid, line in zip(ids, texts):
+            points = np.frombuffer(line.encode("utf-32-le", "surrogatepass"), np.uint32).astype(K.U) + K.U(1)
             n, keys = len(points), []
             for base in (K.BASE, K.U(0xD1342543DE82EF95)):
                 step = np.full(n + 1, base, K.U)
                 step[0] = 1
                 power = np.cumprod(step, dtype=K.U)
-                left = np.concatenate([[K.U(0)], np.cumsum(points * power[:n], dtype=K.U)])
+                left = np.concatenate([np.zeros(1, K.U), np.cumsum(points * power[:n], dtype=K.U)])
                 # what follows the deleted character moves down by one place
                 inverse = K.U(pow(int(base), -1, 1 << 64))
                 without = left[:n] + (left[n] - left[1:]) * inverse
                 keys.append(K.mix(np.concatenate([left[n:] + np.array([n], K.U) * base, without + np.array([n - 1], K.U) * base])))
-            yield pa.RecordBatch.from_arrays(
-                [pa.array(keys[0].view(np.int64)), pa.array(keys[1].view(np.int64)), pa.array(np.arange(-1, n, dtype=np.int32)), pa.array([ids[i].as_py()] * (n + 1), pa.int64())], ["k1", "k2", "p", "lid"]
-            )
+            yield pa.RecordBatch.from_arrays([pa.array(keys[0].view(np.int64)), pa.array(keys[1].view(np.int64)), pa.array(np.arange(-1, n, dtype=np.int32)), pa.array(np.full(n + 1, lid, np.int64))], ["k1", "k2", "p", "lid"])
 
 
 def removed_lines(docs: DataFrame, edits: int = 1) -> DataFrame:
@@ -69,60 +67,48 @@ def removed_lines(docs: DataFrame, edits: int = 1) -> DataFrame:
         raise ValueError("edits is 0 or 1")
     line = docs.select("doc_id", F.xxhash64("text").alias("text_hash"), F.posexplode(F.split("text", "\n")).alias("line_no", "line"))
     line = line.where(~F.col("line").rlike(BLANK))
-    keyed = line.select("doc_id", "text_hash", "line_no", F.xxhash64("line_no", "line").alias("line_hash"), _hash(F.col("line")).alias("h"))
-    first = keyed.groupBy("h").agg(F.min(_order(F.col("doc_id"), F.col("line_no"))).alias("first"))
-    near = first.withColumn("near", F.col("first")) if edits == 0 else _with_near(line, first)
-    joined = keyed.join(near, "h").where(_order(F.col("doc_id"), F.col("line_no")) > F.col("near"))
-    return joined.select("doc_id", "text_hash", "line_no", "line_hash", F.col("near.doc_id").alias("first_doc_id"), F.col("near.line_no").alias("first_line_no"))
-
-
-def _with_near(line: DataFrame, first: DataFrame) -> DataFrame:
-    """first (h, first) with near = the earliest position of any line within one edit, itself included."""
-    n, x = F.length("line"), F.col("line")
-
-    def half(length: Column) -> list[Column]:
+    keyed = line.select("doc_id", "text_hash", "line_no", F.xxhash64("line_no", "line").alias("line_hash"), *[c.alias(k) for k, c in _hash(F.col("line")).items()])
+    # One exchange by line finds the first of equal lines; the near ones are few, or joined by the same keys.
+    keyed = keyed.repartition("hx", "hy").withColumn("first", F.min(_order(F.col("doc_id"), F.col("line_no"))).over(Window.partitionBy("hx", "hy")))
+    if edits:
+        keyed = keyed.join(small(_near(line)), ["hx", "hy"], "left").withColumn("first", F.least(F.coalesce("near", "first"), "first"))
+    gone = keyed.where(_order(F.col("doc_id"), F.col("line_no")) > F.col("first"))
+    return gone.select("doc_id", "text_hash", "line_no", "line_hash", F.col("first.doc_id").alias("first_doc_id"), F.col("first.line_no").alias("first_line_no"))
+
+
+def _halves(x: Column) -> Column:
+    """Keys of the halves of a line as the shorter and as the longer of a pair; for odd lengths both are the same."""
+    n = F.length(x)
+    keys = []
+    for length in (n, n - 1):
         a = F.floor(length / 2).cast("int")
-        return [F.struct(F.lit(0).alias("side"), a.alias("a"), F.xxhash64(F.substring(x, F.lit(1), a)).alias("k")), F.struct(F.lit(1).alias("side"), a.alias("a"), F.xxhash64(F.substring(x, n - a + 1, a)).alias("k"))]
-
-    # The halves of a line as the shorter and as the longer of a pair; for odd lengths both are the same.
-    halves = F.array_distinct(F.array(*half(n), *half(n - 1)))
-    shared = (
-        line.select(_hash(x).alias("h"), F.explode(halves).alias("half"))
-        .groupBy("half")
-        .agg(F.min("h").alias("lo"), F.max("h").alias("hi"))
-        .where("lo <> hi")
-        .select("half")
-    )
-    own = line.select(_hash(x).alias("h"), F.explode(halves).alias("half")).distinct()
-    candidates = own.join(shared, "half", "left_semi").select("h").distinct()
-    # Texts of the candidates alone, one row for each distinct line, numbered by the hash of their place.
-    picked = (
-        line.withColumn("h", _hash(x))
-        .join(candidates, "h", "left_semi")
-        .groupBy("h")
-        .agg(F.min(_order(F.col("doc_id"), F.col("line_no"))).alias("first"), F.min("line").alias("line"))
-    )
-    picked = cut(picked.withColumn("lid", F.xxhash64("h.x", "h.y", "h.n")))
-    place = picked.select("lid", "first")
+        keys += [F.xxhash64(F.lit(0), a, F.substring(x, F.lit(1), a)), F.xxhash64(F.lit(1), a, F.substring(x, n - a + 1, a))]
+    return F.when(n % 2 == 1, F.array(*keys[:2])).otherwise(F.array(*keys))
+
+
+def _near(line: DataFrame) -> DataFrame:
+    """(hx, hy, near): lines with an earlier line, equal or not, one edit away, and the earliest position of such."""
+    x = F.col("line")
+    lid = F.xxhash64("line")
+    shared = line.select(lid.alias("lid"), F.explode(_halves(x)).alias("half")).groupBy("half").agg(F.min("lid").alias("lo"), F.max("lid").alias("hi")).where("lo <> hi").select("half")
+    shared = small(shared)
+    # Texts of the candidates alone, one row for each distinct line.
+    probe = line.select("doc_id", "line_no", "line", F.explode(_halves(x)).alias("half")).join(shared, "half", "left_semi")
+    picked = probe.groupBy(*[c.alias(k) for k, c in _hash(x).items()]).agg(F.min(_order(F.col("doc_id"), F.col("line_no"))).alias("first"), F.first("line").alias("line"))
+    picked = cut(picked.withColumn("lid", F.xxhash64("hx", "hy")))
     variants = picked.select("lid", "line").mapInArrow(_variants, "k1 long, k2 long, p int, lid long")
-    placed = variants.join(place, "lid")
+    # Nearly all variants are alone: those keys go before anything else is known of them.
+    twice = small(variants.groupBy("k1").agg(F.count(F.lit(1)).alias("c")).where("c > 1").select("k1"))
+    placed = cut(variants.join(twice, "k1", "left_semi").join(picked.select("lid", "first"), "lid"))
     least = placed.groupBy("k1", "k2", "p").agg(F.min(F.struct("first", "lid")).alias("m"), F.count(F.lit(1)).alias("c"))
     least = least.groupBy("k1", "k2").agg(F.collect_list(F.struct("p", "m", "c")).alias("at")).where((F.size("at") > 1) | (F.col("at")[0]["c"] > 1))
-    hit = placed.join(least, ["k1", "k2"]).select(
-        "lid",
-        "first",
-        F.array_min(F.transform(F.filter("at", lambda z: (z["p"] == F.col("p")) | (z["p"] == -1) | (F.col("p") == -1)), lambda z: z["m"])).alias("m"),
-    )
+    met = F.filter("at", lambda z: (z["p"] == F.col("p")) | (z["p"] == -1) | (F.col("p") == -1))
+    hit = placed.join(least, ["k1", "k2"]).select("lid", "first", F.array_min(F.transform(met, lambda z: z["m"])).alias("m"))
     best = hit.where(F.col("m.first") < F.col("first")).groupBy("lid").agg(F.min("m").alias("m")).select("lid", F.col("m.first").alias("near"), F.col("m.lid").alias("other"))
     # verify on the text
-    texts = picked.select("lid", "h", "line")
-    checked = (
-        best.join(texts, "lid")
-        .join(texts.select(F.col("lid").alias("other"), F.col("line").alias("other_line")), "other")
-        .where(within_one(F.col("line"), F.col("other_line")))
-        .select("h", "near")
-    )
-    return first.join(checked, "h", "left").select("h", "first", F.least(F.coalesce("near", "first"), F.col("first")).alias("near"))
+    texts = picked.select("lid", "hx", "hy", "line")
+    both = best.join(texts, "lid").join(texts.select(F.col("lid").alias("other"), F.col("line").alias("other_line")), "other")
+    return both.where(within_one(F.col("line"), F.col("other_line"))).select("hx", "hy", "near")
 
 
 def within_one(a: Column, b: Column) -> Column:
