@@ -52,9 +52,11 @@ def schedule(totals: DataFrame, budget: int | None = None, supply: str = "repeat
     if supply not in ("repeat", "match") or len(knots) != len(powers) or list(knots) != sorted(set(knots)) or knots[0] != 0 or knots[-1] != 1:
         raise ValueError("supply is repeat or match; knots rise from 0 to 1, with one power each")
     weights = weights or {}
+    if any(len(w) != len(knots) or min(w) < 0 for w in weights.values()):
+        raise ValueError("each source needs a weight of at least 0 for each knot")
     fixed = [sum(w[k] for w in weights.values()) for k in range(len(knots))]
-    if any(len(w) != len(knots) or min(w) < 0 for w in weights.values()) or max(fixed) > 1 + 1e-9:
-        raise ValueError("each source needs a weight of at least 0 for each knot, and they must not exceed 1 together")
+    if max(fixed) > 1 + 1e-9:
+        raise ValueError("the given weights exceed 1 together")
     df = totals
     known = F.col("source_key").isin(*weights) if weights else F.lit(False)
     # The corpus-wide sums are one row, joined back; a global window would pull all sources to one task.
