@@ -1,6 +1,7 @@
 """Pattern matching: sentences to hits with the text on either side of each cue.
 
-Engines agree row by row: 'cue_split' compiles the whole catalog into one projection (one scan, no join); 'alternation'
+Engines agree row by row ('auto' takes 'alternation' for up to NATIVE_PATTERNS patterns and 'arrow' beyond, whose plan
+doesn't grow with the catalog; sentences without any cue never reach Python): 'cue_split' compiles the whole catalog into one projection (one scan, no join); 'alternation'
 adds a prefilter by one regex over all cues in front of the same projection; 'nested_loop' joins every sentence with the
 broadcast catalog; 'arrow' runs a Python matcher over Arrow batches."""
 
@@ -16,6 +17,7 @@ from pyspark.sql import functions as F
 from hyperrel import text
 from hyperrel.catalog import Pattern
 
+NATIVE_PATTERNS = 8
 #: Longer cues that hide a shorter one at the same place.
 HIDES = {"as": ("such as",), "like": ("like other", "which look like", "which sound like"), "is a": (), "types": ()}
 HIDDEN = "‗"
@@ -81,11 +83,14 @@ def _hits(s: Column, p: Pattern, suppress: bool) -> Column:
     return F.coalesce(hits, F.array().cast(HIT))
 
 
-def find(sentences: DataFrame, catalog: tuple[Pattern, ...], engine: str = "alternation", suppress_overlap: bool = True) -> DataFrame:
+def find(sentences: DataFrame, catalog: tuple[Pattern, ...], engine: str = "auto", suppress_overlap: bool = True) -> DataFrame:
     """Adds pattern_no, pattern_id, slot_order, listed, hit_no, left_ctx, right_ctx to (…, sentence), a row a hit."""
+    if engine == "auto":
+        engine = "alternation" if len(catalog) <= NATIVE_PATTERNS else "arrow"
     base = sentences.withColumn("s", F.concat(F.lit(" "), text.spaced(F.col("sentence")), F.lit("  ")))
     cols = sentences.columns
     if engine == "arrow":
+        base = base.where(F.col("s").rlike(prefilter(catalog)))
         return _arrow(base, cols, catalog, suppress_overlap)
     if engine == "nested_loop":
         spark = sentences.sparkSession
@@ -111,6 +116,9 @@ def match_python(s: str, catalog: tuple[Pattern, ...], suppress: bool = True) ->
         hides = HIDES.get(p.cue, ()) if suppress else ()
         for longer in hides:
             m = m.replace(f" {longer} ", f" {longer.replace(' ', HIDDEN)} ")
+        literal = _literal(p)
+        if literal and f" {literal} " not in m:
+            continue
         pieces = re.split(separator(p), m)
         for i in range(len(pieces) - 1):
             left, right = (x.replace(HIDDEN, " ") if hides else x for x in pieces[i : i + 2])

@@ -25,8 +25,8 @@ def _round_trip(s: SparkSession, d: str, kind: str) -> DataFrame:
         docs.write.json(path)
         return s.read.schema(DOC).json(path).select("doc_id", "lang", F.md5("text").alias("digest"))
     if kind == "csv":
-        docs.withColumn("text", F.base64(F.encode("text", "utf-8"))).write.option("sep", "\t").option("compression", "gzip").csv(path)
-        return s.read.schema(DOC).option("sep", "\t").csv(path).select("doc_id", "lang", F.md5(F.unbase64("text")).alias("digest"))
+        docs.withColumn("text", F.hex(F.encode("text", "utf-8"))).write.option("sep", "\t").option("compression", "gzip").csv(path)
+        return s.read.schema(DOC).option("sep", "\t").csv(path).select("doc_id", "lang", F.md5(F.unhex("text")).alias("digest"))
     docs.select(F.to_json(F.struct("doc_id", "lang", "text")).alias("value")).write.text(path)
     return s.read.text(path).select(F.from_json("value", "doc_id long, lang string, text string").alias("v")).select("v.doc_id", "v.lang", F.md5("v.text").alias("digest"))
 

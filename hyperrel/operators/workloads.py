@@ -74,7 +74,7 @@ def w03_planted_heads(s, d):
 
 
 def w03_planted_lists(s, d):
-    occ = planted_occ(s, d, "lists")
+    occ = planted_occ(s, d, "lists", dedup="none")
     return occ.groupBy("pattern_id").agg(F.count_distinct("doc_key").cast("long").alias("docs"), F.count_distinct("doc_key", "item_no").cast("long").alias("items"))
 
 

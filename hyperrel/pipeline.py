@@ -18,7 +18,7 @@ class Options:
     max_line_chars: int = 100_000
     sentence_scope: str = "pld"
     page_dedup: bool = False
-    engine: str = "alternation"
+    engine: str = "auto"
     suppress_overlap: bool = True
     expand_lists: bool = True
     policy: str = "first"
