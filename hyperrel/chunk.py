@@ -6,6 +6,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from hyperrel import tagger
+from hyperrel.text import computed
 
 WINDOW = 16
 #: premodifiers and head, then one prepositional group at most; the phrase ends at the cue
@@ -74,22 +75,28 @@ def resolve_complex(np: Column, policy: str = "first", collective: tuple[str, ..
 
 def occurrences(hits: DataFrame, expand_lists: bool = True, max_items: int = 20, policy: str = "first", phrases: str = "tags") -> DataFrame:
     """Hits to occurrences: (…, pattern_id, pattern_no, hit_no, item_no, t_pre, t_head, t_post, h_pre, h_head, h_post)."""
-    np = noun_phrase if phrases == "tags" else adjacent_words
     before = F.col("slot_order") == "xy"  # the hyponym stands in front of the cue
-    empty = F.array().cast("array<string>")
     lists = F.lit(expand_lists) & F.col("listed")
-    base = hits.withColumns(
-        {
-            "x_items": F.when(lists & before, items(F.col("left_ctx"), "left", max_items)).when(lists, items(F.col("right_ctx"), "right", max_items)).otherwise(F.when(before, F.array("left_ctx")).otherwise(F.array("right_ctx"))),
-            "y_words": F.when(before, near(F.col("right_ctx"), "right")).otherwise(near(F.col("left_ctx"), "left")),
-        }
-    ).withColumn("y", F.when(before, np(F.col("y_words"), "right")).otherwise(np(F.col("y_words"), "left")))
-    base = base.where("y is not null")
+
+    def np(df: DataFrame, name: str, left: Column) -> DataFrame:
+        """Adds the phrase of the words in column {name}_words."""
+        words = F.col(f"{name}_words")
+        if phrases != "tags":
+            return computed(df, **{name: F.when(left, adjacent_words(words, "left")).otherwise(adjacent_words(words, "right"))}).where(F.col(name).isNotNull())
+        df = computed(df, **{f"{name}_tags": tagger.tags(words)})
+        t = F.col(f"{name}_tags")
+        return computed(df, **{name: F.when(left, noun_phrase(words, "left", t)).otherwise(noun_phrase(words, "right", t))}).where(F.col(name).isNotNull())
+
+    x_items = F.when(lists & before, items(F.col("left_ctx"), "left", max_items)).when(lists, items(F.col("right_ctx"), "right", max_items)).otherwise(F.when(before, F.array("left_ctx")).otherwise(F.array("right_ctx")))
+    y_words = F.when(before, near(F.col("right_ctx"), "right")).otherwise(near(F.col("left_ctx"), "left"))
+    base = np(computed(hits, x_items=x_items, y_words=y_words), "y", ~before)
     keep = [c for c in hits.columns if c not in ("left_ctx", "right_ctx", "slot_order", "listed")]
-    one = base.select(*keep, "slot_order", "y", F.posexplode(F.coalesce("x_items", empty)).alias("item_no", "x_text"))
-    one = one.withColumn("x_words", F.when(before, near(F.col("x_text"), "left")).otherwise(near(F.col("x_text"), "right")))
-    one = one.withColumn("x", F.when(before, np(F.col("x_words"), "left")).otherwise(np(F.col("x_words"), "right"))).where("x is not null")
+    one = base.select(*keep, "slot_order", "y", F.posexplode(F.coalesce("x_items", F.array().cast("array<string>"))).alias("item_no", "x_text"))
+    one = computed(one, x_words=F.when(before, near(F.col("x_text"), "left")).otherwise(near(F.col("x_text"), "right")))
+    one = np(one, "x", before)
     # only the phrase in front of the cue is read again
-    ready = one.withColumns({"xs": F.when(before, resolve_complex(F.col("x"), policy)).otherwise(F.array("x")), "ys": F.when(before, F.array("y")).otherwise(resolve_complex(F.col("y"), policy))})
-    ready = ready.withColumn("x", F.explode("xs")).withColumn("y", F.explode("ys"))
-    return ready.select(*keep, "item_no", *[F.col(f"{s}.{k}").alias(f"{n}_{k}") for n, s in (("t", "x"), ("h", "y")) for k in ("pre", "head", "post")])
+    front = computed(one, front=resolve_complex(F.when(before, F.col("x")).otherwise(F.col("y")), policy))
+    ready = front.select(*keep, "item_no", before.alias("hyponym_first"), "x", "y", F.explode("front").alias("front"))
+    t, h = F.when(F.col("hyponym_first"), F.col("front")).otherwise(F.col("x")), F.when(F.col("hyponym_first"), F.col("y")).otherwise(F.col("front"))
+    ready = computed(ready, t=t, h=h)
+    return ready.select(*keep, "item_no", *[F.col(f"{s}.{k}").alias(f"{s}_{k}") for s in "th" for k in ("pre", "head", "post")])

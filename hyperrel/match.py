@@ -87,7 +87,7 @@ def find(sentences: DataFrame, catalog: tuple[Pattern, ...], engine: str = "auto
     """Adds pattern_no, pattern_id, slot_order, listed, hit_no, left_ctx, right_ctx to (…, sentence), a row a hit."""
     if engine == "auto":
         engine = "alternation" if len(catalog) <= NATIVE_PATTERNS else "arrow"
-    base = sentences.withColumn("s", F.concat(F.lit(" "), text.spaced(F.col("sentence")), F.lit("  ")))
+    base = text.computed(sentences, s=F.concat(F.lit(" "), text.spaced(F.col("sentence")), F.lit("  ")))
     cols = sentences.columns
     if engine == "arrow":
         base = base.where(F.col("s").rlike(prefilter(catalog)))

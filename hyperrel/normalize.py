@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from hyperrel.text import computed
+
 PHRASE = [f"{s}_{k}" for s in "th" for k in ("pre", "head", "post")]
 IRREGULAR = {"men": "man", "women": "woman", "children": "child", "people": "person", "mice": "mouse", "feet": "foot", "teeth": "tooth", "data": "datum", "criteria": "criterion", "media": "medium", "physics": "physic"}
 
@@ -46,13 +48,18 @@ def lemma(x: Column) -> Column:
 def normalize(occ: DataFrame, steps: tuple[str, ...] = ("i", "ii", "iii", "iv"), max_entity_chars: int | None = 50, keep_genitive: bool = True) -> DataFrame:
     """The steps in order; the length check stands between iii and iv; tuples without a head go."""
     text_steps = {"i": case_trim, "ii": lambda x: quotes(x, keep_genitive), "iii": inner_punct}
+
+    def stage(df: DataFrame, changed: dict[str, Column]) -> DataFrame:
+        out = computed(df, **{f"{c}__new": e for c, e in changed.items()})
+        return out.select(*[F.col(f"{c}__new").alias(c) if c in changed else c for c in df.columns])
+
     for s in ("i", "ii", "iii"):
         if s in steps:
-            occ = occ.withColumns({c: text_steps[s](F.col(c)) for c in PHRASE})
+            occ = stage(occ, {c: text_steps[s](F.col(c)) for c in PHRASE})
     if max_entity_chars is not None:
         occ = occ.where((F.length(phrase("t")) <= max_entity_chars) & (F.length(phrase("h")) <= max_entity_chars))
     if "iv" in steps:
-        occ = occ.withColumns({f"{s}_{k}": lemma(F.col(f"{s}_{k}")) for s in "th" for k in ("head", "post")})
+        occ = stage(occ, {f"{s}_{k}": lemma(F.col(f"{s}_{k}")) for s in "th" for k in ("head", "post")})
     return occ.where("t_head <> '' and h_head <> ''")
 
 

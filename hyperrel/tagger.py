@@ -22,7 +22,7 @@ RULES = (("^,$", "Z"), ("^[^a-z0-9\\x{80}-\\x{10FFFF}]+$", "O"), ("^[0-9][0-9.,]
 
 
 def tag_of(token: Column) -> Column:
-    known = F.create_map(*[F.lit(x) for pair in WORDS.items() for x in pair])
+    known = F.str_to_map(F.lit(" ".join(f"{w}|{t}" for w, t in WORDS.items())), F.lit(" "), F.lit("[|]"))  # folded once
     rule = F.when(token.rlike(RULES[0][0]), F.lit(RULES[0][1]))
     for regex, tag in RULES[1:]:
         rule = rule.when(token.rlike(regex), F.lit(tag))

@@ -26,6 +26,12 @@ def visible_text(html: Column, boilerplate: str = "keep") -> Column:
     return F.trim(F.regexp_replace(F.regexp_replace(x, "[ \t\r]+", " "), "( ?\n ?)+", "\n"))
 
 
+def computed(df: DataFrame, **columns: Column) -> DataFrame:
+    """Adds columns through a generator of one row. Unlike aliases of a projection, what a generator gives is not
+    substituted into later filters and projections, so each expression is evaluated once a row."""
+    return df.select(*df.columns, F.inline(F.array(F.struct(*[c.alias(k) for k, c in columns.items()]))))
+
+
 def lines(df: DataFrame, body: str = "body") -> DataFrame:
     """Rows (..., line_no, line) of each text."""
     keep = [c for c in df.columns if c != body]
