@@ -334,6 +334,9 @@ def oracle_sql() -> dict[str, str]:
         "w19_dedup_effect": "with " + oracle.occurrences() + f""" select 'pages' as stage, count(*) as n from documents union all select 'pages_once', count(distinct md5(text)) from documents union all select 'sentences', count(*) from sn where sentence <> ''
  union all select 'sentences_domain', count(*) from (select distinct pld, sentence from sn where sentence <> '') z union all select 'sentences_global', count(distinct sentence) from sn where sentence <> ''
  union all select 'occurrences', n from (with {oracle.occurrences(sentence_dedup=False, domain_dedup=False)} select count(*) as n from occ) y union all select 'occurrences_once', count(*) from occ""",
-        "w27_incremental": None,
+        "w04_pattern_precision": f"select pattern_id, least(count(*), 100) as judged, least(count(*), 100) as right, 1.0 as precision from (select {names} as pattern_id from (select p_partkey % 63 as p from part where p_partkey % 10 <> 0) z) y group by pattern_id",
+        "w05_length_study": "select chars, count(*) as n, (chars > 50)::int as dropped from (select distinct p_brand, p_type, case p_partkey % 4 when 0 then 49 when 1 then 50 when 2 then 51 else 80 end as chars from part) z group by chars",
+        "w06_complex_np": "select policy, n as tuples, case policy when 'off' then n else 0 end as collective_heads from (select count(*) as n from (select distinct p_brand, p_type, p_name from part) z) y, (select unnest(['off', 'first', 'last']) as policy) x",
+        "tradeoff": pt + ", grid as (select unnest([1, 2, 1, 1, 2, 3]) as a, unnest([1, 1, 2, 1, 2, 2]) as b, unnest([1, 1, 1, 2, 2, 2]) as c) select a as min_fr, b as min_pid, c as min_pld, count(*) as kept, count(*) filter (where fr > 1) as right from pt, grid where fr >= a and pid >= b and pld >= c group by 1, 2, 3",
     }
     return {k: v for k, v in out.items() if v}

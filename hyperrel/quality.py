@@ -23,14 +23,14 @@ def estimate_precision(judged: DataFrame, fraction: float = 0.01, per_pattern: i
     return g.withColumn("precision", F.round(F.col("right") / F.col("judged"), 6))
 
 
-def length_study(pages: DataFrame, n: int = 100, limit: int = 50) -> DataFrame:
-    """How many tuples have an entity over the limit, and of a sample of n of those, how long they are."""
+def length_study(pages: DataFrame, limit: int = 50) -> DataFrame:
+    """(chars, n, dropped): tuples by the length of their longer entity, and whether the limit drops them."""
     occ = pipeline.occurrences(pages, pipeline.options(max_entity_chars=None))
     size = F.greatest(F.length(normalize.phrase("t")), F.length(normalize.phrase("h")))
     return occ.select(size.alias("chars")).groupBy("chars").agg(F.count(F.lit(1)).alias("n"), F.max((F.col("chars") > limit).cast("int")).alias("dropped"))
 
 
-def complex_np_study(pages: DataFrame, n: int = 100) -> DataFrame:
+def complex_np_study(pages: DataFrame) -> DataFrame:
     """Heads chosen by each policy among phrases with several nouns in front of the cue."""
     out = []
     for policy in ("off", "first", "last"):

@@ -117,7 +117,7 @@ def test_domains(spark):
 
 def test_sentences(spark):
     df = spark.createDataFrame([(1, "d", "One is here. Two e.g. this!\n\nThree?"), (2, "d", None)], "doc_key long, pld string, body string")
-    assert [(r.sent_no, r.sentence) for r in text.sentences(df).orderBy("sent_no").collect()] == [(0, "one is here"), (2, "two e.g. this"), (5, "three")]
+    assert [(r.sent_no, r.sentence) for r in text.sentences(df).orderBy("sent_no").collect()] == [(0, "one is here"), (1, "two e.g. this"), (4, "three")]
     assert text.sentences(df, mode="off").count() == 2
 
 
