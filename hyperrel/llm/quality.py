@@ -14,7 +14,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from hyperrel.llm.common import cut, fresh, words
+from hyperrel.llm.common import cut, fresh, n_words
 
 BROADCAST_HOSTS = 100_000  # more suspect hosts are joined by a shuffle
 HARD = ("empty", "symbols", "shouting", "stutter", "pipes")
@@ -30,10 +30,10 @@ def measured(docs: DataFrame, text: str, measures: str, parts: str) -> DataFrame
     t = F.coalesce(F.col(text), F.lit(""))
     lines = F.filter(F.split(t, "\n"), lambda x: x != "")
     count = lambda cls: F.regexp_count(t, F.lit(cls))
-    split = docs.withColumn(parts, F.struct(words(t).alias("w"), lines.alias("l"), count(r"[\t\n\x0B\f\r ]").alias("blank"), count(r"[^\p{L}\t\n\x0B\f\r ]").alias("other")))
-    w, lines = F.col(f"{parts}.w"), F.col(f"{parts}.l")
+    split = docs.withColumn(parts, F.struct(n_words(F.col(text)).alias("n"), lines.alias("l"), count(r"[\t\n\x0B\f\r ]").alias("blank"), count(r"[^\p{L}\t\n\x0B\f\r ]").alias("other")))
+    lines = F.col(f"{parts}.l")
     m = {
-        "words": F.size(w),
+        "words": F.col(f"{parts}.n"),
         "chars": F.length(t) - F.col(f"{parts}.blank"),
         "symbols": count(r"[#$%&*<>{}^~\\]"),
         "pipes": count(r"[|]"),
@@ -41,7 +41,8 @@ def measured(docs: DataFrame, text: str, measures: str, parts: str) -> DataFrame
         "letters": F.length(t) - F.col(f"{parts}.blank") - F.col(f"{parts}.other"),
         "lines": F.size(lines),
         "distinct_lines": F.size(F.array_distinct(lines)),
-        "stutters": F.size(F.filter(F.arrays_zip(w.alias("x"), F.slice(w, 2, F.greatest(F.size(w) - 1, F.lit(0))).alias("y")), lambda z: z["x"] == z["y"])),
+        # words that the same word follows
+        "stutters": count(r"(?:^|[\t\n\x0B\f\r ])([^\t\n\x0B\f\r ]++)(?=[\t\n\x0B\f\r ]+\1(?:[\t\n\x0B\f\r ]|$))"),
     }
     return split.withColumn(measures, F.struct(*[c.alias(k) for k, c in m.items()])).drop(parts)
 
