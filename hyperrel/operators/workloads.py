@@ -327,7 +327,7 @@ def oracle_sql() -> dict[str, str]:
         "w29_surrogate_pipeline": "select l_partkey as t, l_suppkey as h, count(*) as fr, count(distinct l_linenumber) as pid, count(distinct c_nationkey) as pld from lineitem join orders on l_orderkey = o_orderkey join customer on o_custkey = c_custkey group by 1, 2",
         "engines_agree": "select unnest(['cue_split', 'nested_loop', 'arrow']) as engine, 0 as differences",
         "two_phase": "select 0 as differences",
-        "precision_filter": f"{distinct}, z as (select x, y, count(distinct p) as pid, 1 - exp(sum(ln(1 - {prec}))) as c from (select distinct x, y, p from pd) q group by x, y) select x as t, y as h, round(c, 6) as confidence from z where pid >= 2 and round(c, 6) >= 0.7",
+        "precision_filter": f"{distinct}, z as (select x, y, count(distinct p) as pid, 1 - exp(sum(ln(1 - {prec}))) as c from (select distinct x, y, p from pd) q group by x, y) select x as t, y as h, round(c, 9) as confidence from z where pid >= 2 and round(c, 9) >= 0.7",
         "recall": pt + " select count(*) as planted, count(*) as found, 1.0 as recall from pt",
         "pattern_catalog": "select 63 as n, 0.317 as mean, 42 as ge20, 10 as ge50, 0.12 as low, 0.76 as high",
         "pay_level_domains": "select page_id, regexp_extract(h, '([^.]+[.][a-z]+)$', 1) as icann, nullif(regexp_extract(h, '([^.]+[.]example[.](?:com|net|org))$', 1), '') as private from (select page_id, regexp_extract(url, '^[a-z]+://([^/?#]+)', 1) as h from pages) z",

@@ -66,5 +66,5 @@ def precision_filter(tuples: DataFrame, min_pid: int = 1, min_pld: int = 1, min_
     for p in catalog.all_patterns(min_precision=pattern_min_precision):
         bit = F.lit(1 << p.no).cast("long")
         miss = miss + F.when(F.col("pattern_mask").bitwiseAND(bit) != 0, F.ln(F.lit(1 - p.precision))).otherwise(F.lit(0.0))
-    out = tuples.where(f"pid >= {int(min_pid)} and pld >= {int(min_pld)} and fr >= {int(min_fr)}").withColumn("confidence", F.round(1 - F.exp(miss), 6))
+    out = tuples.where(f"pid >= {int(min_pid)} and pld >= {int(min_pld)} and fr >= {int(min_fr)}").withColumn("confidence", F.round(1 - F.exp(miss), 9))
     return out.where(F.col("confidence") >= expected_precision)
