@@ -19,6 +19,11 @@ MAGIC = b"\x1f\x8b\x08"
 SCHEMA = "doc_key long, url string, body string"
 
 
+def local(path: str) -> str:
+    """A mounted path without its file: scheme."""
+    return "/" + path[5:].lstrip("/") if path.startswith("file:") else path
+
+
 class Split(InputPartition):
     def __init__(self, path: str, start: int, end: int):
         self.path, self.start, self.end = path, start, end
@@ -46,7 +51,7 @@ def records(path: str, start: int, end: int) -> Iterator[tuple[int, str, str]]:
 
 class WarcReader(DataSourceReader):
     def __init__(self, options: dict[str, str]):
-        self.path, self.split_bytes = options["path"], int(options.get("splitbytes", 128 << 20))
+        self.path, self.split_bytes = local(options["path"]), int(options.get("splitbytes", 128 << 20))
 
     def partitions(self) -> list[InputPartition]:
         out: list[InputPartition] = []
@@ -80,6 +85,7 @@ def read_warc(spark: SparkSession, path: str, split_bytes: int = 128 << 20) -> D
 
 def write_warc(pages: DataFrame, path: str) -> int:
     """Writes (doc_key, url, body) as one archive a partition in a shared folder; returns the number of records."""
+    path = local(path)
     os.makedirs(path, exist_ok=True)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

@@ -23,7 +23,7 @@ def visible_text(html: Column, boilerplate: str = "keep") -> Column:
     x = F.regexp_replace(x, "<[^<>]*>", "")
     for name, c in (("&lt;", "<"), ("&gt;", ">"), ("&quot;", '"'), ("&#39;", "'"), ("&nbsp;", " "), ("&copy;", "©"), ("&middot;", "·"), ("&amp;", "&")):
         x = F.replace(x, F.lit(name), F.lit(c))
-    return F.trim(F.regexp_replace(F.regexp_replace(x, "[ \t\r]+", " "), "( ?\n ?)+", "\n"))
+    return F.trim(F.regexp_replace(F.regexp_replace(x, "[ \t\r]+", " "), "( ?\n ?)+", "\n"), F.lit(" \n"))
 
 
 def computed(df: DataFrame, **columns: Column) -> DataFrame:
