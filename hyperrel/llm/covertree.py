@@ -5,7 +5,8 @@ cut into cells around centres (the vectors with the least hashes, about the squa
 `most_centers`), each with its covering radius. A vector visits a foreign cell of lower number only if its distance from
 the centre is within that radius and the threshold, so no pair is lost and each is met in one cell. In a cell, cover
 trees of the residents and the visitors are built, nested levels with halving radii, and traversed together: a pair of
-nodes goes as soon as the distance of their centres exceeds both covering radii and the threshold.
+nodes goes as soon as the distance of their centres exceeds both covering radii and the threshold. Leaves are compared
+in blocks.
 
 Defined results: null vectors, vectors with a null, infinite or missing component, of another length than the first
 centre, and zero vectors are near to nothing; equal vectors are collapsed first, and each is paired with the least
@@ -27,6 +28,7 @@ from hyperrel.llm.common import cut
 COSINE = 0.5
 EPS = 1e-7
 BLOCK = 4_000_000
+MOST_KIDS = 64
 
 
 class CoverTree:
@@ -45,7 +47,11 @@ class CoverTree:
                 if len(m) <= leaf or r <= 0:
                     children.append(None)
                     continue
-                kids, owner, dist = _net(x, c, m, r / 2)
+                net = _net(x, c, m, r / 2)
+                if net is None:
+                    children.append(None)
+                    continue
+                kids, owner, dist = net
                 at = len(next_centers)
                 children.append(np.arange(at, at + len(kids)))
                 order = np.argsort(owner, kind="stable")
@@ -62,14 +68,17 @@ def _far(x: np.ndarray, c: np.ndarray) -> float:
     return sqrt(float(((x - c) ** 2).sum(1).max())) if len(x) else 0.0
 
 
-def _net(x: np.ndarray, center: int, m: np.ndarray, radius: float) -> tuple[list[int], np.ndarray, np.ndarray]:
-    """Nested centres (the old one first), every member within `radius` of its own."""
+def _net(x: np.ndarray, center: int, m: np.ndarray, radius: float) -> tuple[list[int], np.ndarray, np.ndarray] | None:
+    """Nested centres (the old one first), every member within `radius` of its own. None if it takes more than MOST_KIDS:
+    then the points fill space too evenly for smaller balls to prune anything, and the node stays a leaf."""
     kids, owner = [center], np.zeros(len(m), np.int64)
     best = np.sqrt(np.maximum(((x[m] - x[center]) ** 2).sum(1), 0))
     while True:
         i = int(best.argmax())
         if best[i] <= radius:
             return kids, owner, best
+        if len(kids) == MOST_KIDS:
+            return None
         d = np.sqrt(np.maximum(((x[m] - x[m[i]]) ** 2).sum(1), 0))
         closer = d < best
         owner[closer] = len(kids)
@@ -92,10 +101,11 @@ def dual_pairs(a: CoverTree, b: CoverTree, limit: float) -> tuple[np.ndarray, np
             x, y = ka[i], kb[j]
             if x is None and y is None or len(ma[i]) * len(mb[j]) <= 4096:
                 p, q = ma[i], mb[j]
-                d = a.x[p] @ b.x[q].T
-                u, v = np.nonzero(d >= 1 - (limit + EPS) ** 2 / 2)
-                out_a.append(p[u])
-                out_b.append(q[v])
+                step = max(1, BLOCK // len(q))
+                for z in range(0, len(p), step):
+                    u, v = np.nonzero(a.x[p[z : z + step]] @ b.x[q].T >= 1 - (limit + EPS) ** 2 / 2)
+                    out_a.append(p[z : z + step][u])
+                    out_b.append(q[v])
                 continue
             # split the node with the larger radius
             if y is None or x is not None and ra[i] >= rb[j]:
