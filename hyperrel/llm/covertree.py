@@ -28,6 +28,7 @@ from hyperrel.llm.common import cut
 COSINE = 0.5
 EPS = 1e-7
 BLOCK = 4_000_000
+VISITS = 100_000
 MOST_KIDS = 64
 
 
@@ -173,7 +174,7 @@ def near_vectors(vectors: DataFrame, cosine: float = COSINE, most_centers: int =
         for b in batches:
             x, c, r = _unit(b.column("v")), shared.value, radii.value
             home = b.column("home").to_numpy()
-            step = max(1, BLOCK // max(1, len(c)))
+            step = max(1, VISITS // max(1, len(c)))  # a vector may visit every cell: batches stay small
             for i in range(0, len(x), step):
                 d = np.sqrt(np.maximum(2 - 2 * (x[i : i + step] @ c.T), 0))
                 lower = np.arange(len(c)) < home[i : i + step, None]
