@@ -27,7 +27,7 @@ from hyperrel.llm.common import cut
 
 COSINE = 0.5
 EPS = 1e-7
-BLOCK = 4_000_000
+BLOCK = 500_000
 VISITS = 100_000
 MOST_KIDS = 64
 
