@@ -158,6 +158,24 @@ def test_hot_group_is_connected(spark):
     assert len(out) == 149 and {r.keep_id for r in out} == {0}
 
 
+def test_hot_hub_against_brute_force(spark, monkeypatch):
+    monkeypatch.setattr(ngram_join, "HOT_BLOCK", 64, raising=False)
+    rnd = random.Random(11)
+    base = [f"w{i}" for i in range(201)]
+    texts = []
+    for c in range(400):  # near to the hub, not to one another
+        at = set(rnd.sample(range(1, 200, 2), 16))
+        texts.append(" ".join(f"c{c}x{i}" if i in at else w for i, w in enumerate(base)))
+    texts.append(" ".join(base))
+    for c in range(40):  # unrelated, with a common phrase
+        texts.append(" ".join([f"u{c}x{i}" for i in range(150)] + base[:60]))
+    sets = [grams(t) for t in texts]
+    near = [i for i in range(400) if len(sets[i] & sets[400]) / len(sets[i] | sets[400]) >= ngram_join.GAMMA]
+    assert len(near) == 400 and sum(len(sets[0] & s) / len(sets[0] | s) >= ngram_join.GAMMA for s in sets) <= 5
+    got = {(r.doc_id, r.keep_id) for r in ngram_join.near_documents(docs_of(spark, texts), hot=16, sure=1).collect()}
+    assert got == {(i, 0) for i in range(1, 401)}
+
+
 # 3 suffix array
 
 
