@@ -8,10 +8,11 @@ trees of the residents and the visitors are built, nested levels with halving ra
 nodes goes as soon as the distance of their centres exceeds both covering radii and the threshold. Leaves are compared
 in blocks.
 
-Defined results: null vectors, vectors with a null, infinite or missing component, of another length than the first
-centre, and zero vectors are near to nothing; equal vectors are collapsed first, and each is paired with the least
-vec_id of its kind only, so thousands of copies stay linear; rows that repeat vec_id and vector are one; an empty table
-gives an empty result; other columns are ignored, whatever their names."""
+Defined results: null vectors, vectors with a null, infinite or missing component, and zero vectors are near to nothing;
+vectors are compared with those of their own length; equal vectors are searched once, then copies='all' gives every pair
+of their members, and copies='least' stands for them with the least vec_id, so that thousands of copies stay linear;
+rows that repeat vec_id and vector are one; different vectors under one vec_id are each searched; an empty table gives
+an empty result; other columns are ignored, whatever their names."""
 
 from __future__ import annotations
 
@@ -127,28 +128,47 @@ def _unit(column: pa.Array) -> np.ndarray:
     return x / np.sqrt((x * x).sum(1, keepdims=True))
 
 
-def near_vectors(vectors: DataFrame, cosine: float = COSINE, most_centers: int = 4096) -> DataFrame:
+def near_vectors(vectors: DataFrame, cosine: float = COSINE, most_centers: int = 4096, copies: str = "least") -> DataFrame:
     """(vec_a, vec_b, cosine, equal_vectors): pairs vec_a < vec_b with cosine similarity of at least `cosine`.
 
-    Distinct vectors are compared all with all; of equal ones, each is paired with the least vec_id only."""
+    copies: 'all' gives every pair; with 'least' only the least vec_id of equal vectors is paired with other vectors, and
+    each of the others with the least alone."""
     if not -1 < cosine <= 1:
         raise ValueError("cosine is above -1 and at most 1")
-    spark, limit = vectors.sparkSession, sqrt(max(0.0, 2 - 2 * cosine))
+    if copies not in ("least", "all"):
+        raise ValueError("copies is least or all")
     base = vectors.select("vec_id", F.col("embedding").cast("array<double>").alias("v")).where("vec_id is not null")
     fine = F.forall("v", lambda z: z.isNotNull() & ~F.isnan(z) & (F.abs(z) < 1e30)) & F.exists("v", lambda z: F.abs(z) > 1e-30)
     base = base.where(F.coalesce(fine, F.lit(False)))
-    kind = F.struct(F.xxhash64("v").alias("x"), F.hash("v").alias("y"))
-    ids = base.select("vec_id", kind.alias("h"))
-    first = ids.groupBy("h").agg(F.min("vec_id").alias("rep"))
-    equal = ids.join(first, "h").where("vec_id > rep").select(F.col("rep").alias("vec_a"), F.col("vec_id").alias("vec_b")).distinct()
-    reps = cut(base.join(first.select("rep"), F.col("vec_id") == F.col("rep"), "left_semi").dropDuplicates(["vec_id"]))
+    kind = F.struct(F.xxhash64("v").alias("x"), F.hash("v").alias("y")).alias("h")
+    # one row for each distinct vector, with a key of its own: a vec_id may have several vectors
+    reps = cut(base.select(kind, "v").dropDuplicates(["h"]).withColumn("key", F.monotonically_increasing_id()))
+    member = cut(base.select("vec_id", kind).distinct().join(reps.select("h", "key"), "h").select("key", "vec_id"))
+    one = member if copies == "all" else member.groupBy("key").agg(F.min("vec_id").alias("vec_id"))
+    widths = sorted(r[0] for r in reps.select(F.size("v")).distinct().collect())
+    found = None
+    for w in widths:
+        part = _search(reps.where(F.size("v") == w).select(F.col("key").alias("vec_id"), "v"), w, cosine, most_centers)
+        found = part if found is None else found.union(part)
+    a, b = one.toDF("key", "vec_a"), one.toDF("key", "vec_b")
+    equal = a.join(member.toDF("key", "vec_b"), "key").where("vec_a < vec_b").select("vec_a", "vec_b", F.lit(1.0).alias("cosine"), F.lit(True).alias("equal_vectors")).distinct()
+    if found is None:
+        return equal
+    near = found.join(a.toDF("key_a", "vec_a"), "key_a").join(b.toDF("key_b", "vec_b"), "key_b").where("vec_a <> vec_b")
+    near = near.select(F.least("vec_a", "vec_b").alias("vec_a"), F.greatest("vec_a", "vec_b").alias("vec_b"), F.round("cosine", 6).alias("cosine"), F.lit(False).alias("equal_vectors"))
+    # only a vec_id with several vectors can give the same row twice
+    several = cut(one.groupBy("vec_id").agg(F.count(F.lit(1)).alias("c")).where("c > 1"))
+    return (near if several.isEmpty() else near.distinct()).union(equal)
+
+
+def _search(reps: DataFrame, width: int, cosine: float, most_centers: int) -> DataFrame:
+    """(key_a, key_b, cosine) of the distinct vectors (vec_id, v), all of `width` components."""
+    spark, limit = reps.sparkSession, sqrt(max(0.0, 2 - 2 * cosine))
     n = reps.count()
     m = min(most_centers, ceil(sqrt(n)))
-    rows = reps.select("v").orderBy(F.xxhash64("vec_id"), "vec_id").limit(m).collect()  # centres: bounded by most_centers
-    width = len(rows[0][0]) if rows else 1
-    centers = np.array([r[0] for r in rows if len(r[0]) == width], np.float64).reshape(-1, width)
+    rows = reps.select("v").orderBy(F.xxhash64("v"), "vec_id").limit(m).collect()  # centres: bounded by most_centers
+    centers = np.array([r[0] for r in rows], np.float64).reshape(-1, width)
     centers = np.unique(centers / np.sqrt((centers * centers).sum(1, keepdims=True)), axis=0) if len(rows) else centers
-    reps = reps.where(F.size("v") == width)
     shared = spark.sparkContext.broadcast(centers)
 
     def assign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -203,5 +223,4 @@ def near_vectors(vectors: DataFrame, cosine: float = COSINE, most_centers: int =
         return pa.table([cat(a, np.int64), cat(b, np.int64), cat(s, np.float64)], names=["vec_a", "vec_b", "cosine"])
 
     cells = placed.mapInArrow(visit, "cell int, vec_id long, v array<double>, resident boolean")
-    pairs = cells.groupBy("cell").applyInArrow(meet, "vec_a long, vec_b long, cosine double")
-    return pairs.select("vec_a", "vec_b", F.round("cosine", 6).alias("cosine"), F.lit(False).alias("equal_vectors")).union(equal.select("vec_a", "vec_b", F.lit(1.0), F.lit(True)))
+    return cells.groupBy("cell").applyInArrow(meet, "vec_a long, vec_b long, cosine double").toDF("key_a", "key_b", "cosine")

@@ -36,7 +36,7 @@ def op6_line_dedup(spark: SparkSession, d: str) -> DataFrame:
 
 
 def op7_embedding_pairs(spark: SparkSession, d: str) -> DataFrame:
-    return covertree.near_vectors(read(spark, d, "embeddings"))
+    return covertree.near_vectors(read(spark, d, "embeddings"), copies="all")
 
 
 def op8_secret_scan(spark: SparkSession, d: str) -> DataFrame:

@@ -11,7 +11,7 @@ from hypothesis import given, settings
 from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
-from hyperrel.llm import common, covertree, kernels, lines, mixing, ngram_join, packing, quality, secret_scan, suffix, tokens, toxicity, urls
+from hyperrel.llm import common, covertree, kernels, lines, mixing, ngram_join, packing, quality, queries, secret_scan, suffix, tokens, toxicity, urls
 
 DOCS = "doc_id long, text string, lang string, source string, n_chars long"
 CLASH = ["gone", "parts", "key", "hx", "first", "near", "place", "src", "copies", "mark", "nth", "failed", "hard", "host_key", "suspect", "measures", "_parts"]
@@ -361,6 +361,25 @@ def test_vectors_against_brute_force(spark):
     assert covertree.near_vectors(df.limit(0)).count() == 0
 
 
+def test_copies_of_vectors_against_brute_force(spark, tmp_path):
+    rng = np.random.default_rng(9)
+    x = rng.normal(size=(12, 8))
+    x[6:] = x[:6] + rng.normal(size=(6, 8)) * 0.2
+    short = rng.normal(size=(1, 3))
+    rows = [(i, [float(z) for z in x[i % 12]]) for i in range(48)]
+    rows += [(100, [float(z) for z in short[0]]), (101, [float(z) * 2 for z in short[0]]), (102, [float(z) for z in short[0]])]
+    rows += [(200, [float(z) for z in x[0]]), (200, [float(z) for z in x[1]]), (200, [float(z) for z in x[1]])]
+    spark.createDataFrame(rows, "vec_id long, embedding array<double>").write.parquet(f"{tmp_path}/embeddings.parquet")
+    want = set()
+    for (a, u), (b, v) in itertools.product(rows, rows):
+        if a < b and len(u) == len(v):
+            c = np.dot(u, v) / (np.linalg.norm(u) * np.linalg.norm(v))
+            if c >= covertree.COSINE:
+                want.add((a, b, round(float(c), 4), u == v))
+    got = [(r.vec_a, r.vec_b, round(r.cosine, 4), r.equal_vectors) for r in queries.op7_embedding_pairs(spark, str(tmp_path)).collect()]
+    assert len(got) == len(set(got)) and set(got) == want
+
+
 def test_cover_tree_levels():
     x = np.random.default_rng(1).normal(size=(400, 5))
     tree = covertree.CoverTree(x)
