@@ -1,9 +1,11 @@
 """Secret scan by token efficiency.
 
 A tokenizer's vocabulary holds what is common in text, so words, names and paths take few tokens for their length and
-random strings many. Candidates are runs of key characters of at least `shortest` characters that hold a digit or mix
-cases; those with less than `ratio` characters a token under a tiktoken vocabulary are reported, after known harmless
-kinds are excluded: hexadecimal digests of usual lengths, UUIDs, plain numbers, and identifiers made of words.
+random strings many. Candidates are runs of key characters of at least `shortest` characters. The words around a secret
+would dilute its ratio, so the parts of a run between separators, and what is left of it without leading and trailing
+words, are scored beside the run itself; the part with the least characters a token is reported if that is less than
+`ratio` under a tiktoken vocabulary, after known harmless kinds are excluded: hexadecimal digests of usual lengths,
+UUIDs, plain numbers, and identifiers made of words, without a part as long as a secret.
 
 The found string itself is not written out: the result has its SHA-256, its first characters and its length.
 
@@ -28,25 +30,36 @@ DIGESTS = (32, 40, 48, 56, 64, 96, 128)
 
 
 def candidates(text: Column, shortest: int = SHORTEST) -> Column:
-    """Distinct candidate strings of a text, with surrounding punctuation removed."""
+    """Candidate strings of a text, with surrounding punctuation removed."""
     runs = F.regexp_extract_all(F.coalesce(text, F.lit("")), F.lit(RUN + "{" + str(shortest) + ",}"), F.lit(0))
     bare = F.transform(runs, lambda x: F.regexp_replace(x, r"^[+/_.\-]+|[/_.\-]+$", ""))
-    return F.filter(bare, lambda x: (F.length(x) >= shortest) & (x.rlike("[0-9]") | (x.rlike("[a-z][A-Z]") & x.rlike("[A-Z][a-z]*[A-Z]"))))
+    return F.filter(bare, lambda x: F.length(x) >= shortest)
 
 
-def harmless(s: Column) -> Column:
+def parts(s: Column, shortest: int = SHORTEST) -> Column:
+    """A candidate, its parts between separators, and the candidate without words at its start and at either end."""
+    word = r"([A-Z]?[a-z]+|[A-Z]+)"
+    tail = F.regexp_replace(s, rf"^({word}[+/_=.\-]+)+", "")
+    inner = F.regexp_replace(tail, rf"([+/_=.\-]+{word})+$", "")
+    cuts = [F.split(s, by) for by in ("=+", "[=/.]+", r"[+/_=.\-]+")]
+    return F.filter(F.array_distinct(F.concat(F.array(s, tail, inner), *cuts)), lambda x: F.length(x) >= shortest)
+
+
+def harmless(s: Column, shortest: int = SHORTEST) -> Column:
     """Digests, UUIDs, numbers and identifiers: kinds that are no secrets although they may look random."""
     hexadecimal = (s.rlike("^[0-9a-f]+$") | s.rlike("^[0-9A-F]+$")) & F.length(s).isin(*DIGESTS)
     uuid = s.rlike("(?i)^[0-9a-f]{8}(-[0-9a-f]{4}){3}-[0-9a-f]{12}$")
     number = s.rlike(r"^[0-9+/_=.\-]+$")
     # words of one case or capitalised words, joined by separators, each with a few digits at the end at most
     identifier = s.rlike(r"^([A-Z]?[a-z]{2,}|[A-Z]{2,}|[0-9]{1,8})([+/_=.\-]?([A-Z][a-z]+|[A-Z]{2,}|(?<=[+/_=.\-])[a-z]+|[0-9]{1,4}(?=$|[+/_=.\-])))*$") & ~s.rlike("[0-9][A-Za-z]")
-    return hexadecimal | uuid | number | identifier
+    # what has no separator over the length of a secret may be one: its tokens decide
+    short = ~s.rlike(f"[A-Za-z0-9]{{{shortest},}}")
+    return hexadecimal | uuid | number | (identifier & short)
 
 
 def find_secrets(docs: DataFrame, vocabulary: str | None = None, shortest: int = SHORTEST, ratio: float = RATIO) -> DataFrame:
     """(doc_id, secret_sha256, preview, n_chars, n_tokens, chars_per_token, occurrences)."""
-    found = docs.select("doc_id", "text", F.explode(candidates(F.col("text"), shortest)).alias("s")).select("doc_id", F.xxhash64("text").alias("text_hash"), "s").where(~harmless(F.col("s")))
+    found = docs.select("doc_id", "text", F.explode(candidates(F.col("text"), shortest)).alias("s")).select("doc_id", F.xxhash64("text").alias("text_hash"), "s").where(~harmless(F.col("s"), shortest))
     # repeated rows: the count of one of them
     found = found.groupBy("doc_id", "text_hash", "s").agg(F.count(F.lit(1)).alias("n"))
     rows = docs.select("doc_id", F.xxhash64("text").alias("text_hash")).groupBy("doc_id", "text_hash").agg(F.count(F.lit(1)).alias("rows")).where("rows > 1")
@@ -55,10 +68,13 @@ def find_secrets(docs: DataFrame, vocabulary: str | None = None, shortest: int =
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            n = count_tokens(b.column("s"), vocabulary)
+            n = count_tokens(b.column("part"), vocabulary)
             yield pa.RecordBatch.from_arrays([*b.columns, pa.array(n.astype(np.int64))], [*b.schema.names, "n_tokens"])
 
     kind = docs.schema["doc_id"].dataType.simpleString()
-    scored = found.mapInArrow(run, f"doc_id {kind}, s string, occurrences long, n_tokens long")
-    per = F.length("s") / F.col("n_tokens")
-    return scored.where(per < ratio).select("doc_id", F.sha2("s", 256).alias("secret_sha256"), F.substring("s", 1, 4).alias("preview"), F.length("s").cast("long").alias("n_chars"), "n_tokens", F.round(per, 4).alias("chars_per_token"), "occurrences")
+    split = found.withColumn("part", F.explode(parts(F.col("s"), shortest))).where((F.col("part") == F.col("s")) | ~harmless(F.col("part"), shortest))
+    scored = split.select("doc_id", "s", "occurrences", "part").mapInArrow(run, f"doc_id {kind}, s string, occurrences long, part string, n_tokens long")
+    per = F.length("part") / F.col("n_tokens")
+    low = scored.where(per < ratio).groupBy("doc_id", "s", "occurrences").agg(F.min(F.struct(per.alias("per"), F.length("part").alias("n_chars"), "part", "n_tokens")).alias("m"))
+    found = low.groupBy("doc_id", F.col("m.part").alias("s"), F.col("m.n_tokens").alias("n_tokens")).agg(F.sum("occurrences").alias("occurrences"))
+    return found.select("doc_id", F.sha2("s", 256).alias("secret_sha256"), F.substring("s", 1, 4).alias("preview"), F.length("s").cast("long").alias("n_chars"), "n_tokens", F.round(F.length("s") / F.col("n_tokens"), 4).alias("chars_per_token"), "occurrences")

@@ -404,6 +404,16 @@ def test_secrets(spark):
     assert all(r.chars_per_token < secret_scan.RATIO for r in rows)
 
 
+def test_secrets_among_words_and_of_one_case(spark):
+    rnd = random.Random(12)
+    both, lower, upper = (lambda n: "".join(rnd.choices("abcdefghijklmnopqrstuvwxyzABCDEFGHIJKLMNOPQRSTUVWXYZ0123456789", k=n))), (lambda n: "".join(rnd.choices("abcdefghijklmnopqrstuvwxyz", k=n))), (lambda n: "".join(rnd.choices("ABCDEFGHIJKLMNOPQRSTUVWXYZ", k=n)))
+    forms = [lambda: "production.database.connection.password=" + both(20), lambda: "application.security.authentication.token=" + both(20), lambda: lower(40), lambda: upper(32), lambda: "config/service_account_key/" + lower(40)]
+    texts = [f"see {f()} there" for f in forms for _ in range(60)]
+    fine = ["production.database.connection.password=changeme", "documentation/administration/configuration", "straightforwardness", "INTERNATIONALIZATION", "responsibilities"]
+    got = [r.doc_id for r in secret_scan.find_secrets(docs_of(spark, texts + [f"see {s} there" for s in fine])).collect()]
+    assert sorted(got) == list(range(len(texts)))
+
+
 # 9 mixing
 
 
