@@ -5,6 +5,9 @@ declared redirects, and from the usual server redirects of a URL to its normal f
 page, trailing slash, fragment, tracking parameters). Connected components over these edges carry block decisions from
 any alias to all others.
 
+Targets are read as a browser reads them: attributes in any order and of any length, `canonical` among other rel words,
+entities unescaped, relative and protocol-relative targets resolved against the page's base or URL.
+
 Precedence: a URL that an allow rule names (itself or its host) is allowed, whatever its aliases; else it is blocked if
 a rule blocks any URL of its component; else it passes. An allow never spreads to aliases.
 
@@ -13,6 +16,12 @@ repeated rows share a decision; an empty table gives an empty result; other colu
 
 from __future__ import annotations
 
+import re
+from collections.abc import Iterator
+from html import unescape
+from urllib.parse import urljoin
+
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -40,16 +49,51 @@ def normal(url: Column) -> Column:
     return F.when(h == "", u).otherwise(F.concat(F.lit("http://"), h, path, tail))
 
 
+def _attribute(tag: Column, name: str) -> Column:
+    """The value of an attribute as it is written, quoted or not; '' if there is none."""
+    at = rf"""(?i)[\s"'/]{name}\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+))"""
+    return F.concat(*[F.regexp_extract(tag, at, k) for k in (1, 2, 3)])
+
+
+def _tags(html: Column, name: str) -> Column:
+    return F.regexp_extract_all(F.coalesce(html, F.lit("")), F.lit(rf"(?i)<{name}\b[^>]*>"), F.lit(0))
+
+
 def links(html: Column) -> Column:
-    """Targets of canonical links and refresh redirects with absolute URLs."""
-    t = F.coalesce(html, F.lit(""))
-    canonical = F.regexp_extract_all(t, F.lit(r"""(?i)<link\b[^>]{0,500}\brel=["']?canonical\b[^>]{0,500}>"""), F.lit(0))
-    refresh = F.regexp_extract_all(t, F.lit(r"""(?i)<meta\b[^>]{0,500}\bhttp-equiv=["']?refresh\b[^>]{0,500}>"""), F.lit(0))
-    of_link = F.transform(canonical, lambda x: F.regexp_extract(x, r"""(?i)\bhref=["']?(https?://[^"' >]+)""", 1))
-    of_meta = F.transform(refresh, lambda x: F.regexp_extract(x, r"""(?i)\burl=["']?(https?://[^"' >]+)""", 1))
+    """Targets of canonical links and the contents of refresh redirects, as they are written."""
+    canonical = F.filter(_tags(html, "link"), lambda x: _attribute(x, "rel").rlike(r"(?i)(^|\s)canonical(\s|$)"))
+    refresh = F.filter(_tags(html, "meta"), lambda x: _attribute(x, "http-equiv").rlike(r"(?i)^\s*refresh\s*$"))
+    of_link = F.transform(canonical, lambda x: _attribute(x, "href"))
+    # after the delay and a separator; the word url may be missing
+    of_meta = F.transform(refresh, lambda x: F.regexp_extract(_attribute(x, "content"), r"(?is)^\s*[0-9.]*+(?:\s*[;,]|\s|^)\s*(?:url\s*=\s*)?(.*)$", 1))
     return F.filter(F.concat(of_link, of_meta), lambda x: x != "")
 
 
+def resolve(target: str, url: str | None, base: str | None) -> str | None:
+    """A target of a page as an absolute http(s) URL: unescaped, and joined to the page's base or its own URL."""
+    t = re.sub(r"[\t\r\n]", "", unescape(target)).strip(" \f\"'").replace(" ", "%20")
+    if not t:
+        return None
+    try:
+        if not re.match(r"https?://", t, re.I):
+            at = (url or "").strip()
+            t = urljoin(urljoin(at, unescape(base).strip()) if base else at, t)
+    except ValueError:
+        return None
+    return t if re.match(r"https?://[^/?#]", t, re.I) else None
+
+
+def targets(page: DataFrame) -> DataFrame:
+    """(a, to) of (node, url, base, to): an edge for each target that can be resolved."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            rows = [(n, x) for n, u, base, to in zip(*(b.column(c).to_pylist() for c in ("node", "url", "base", "to"))) for x in (resolve(t, u, base) for t in to) if x]
+            yield pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows], pa.string()) for k in (0, 1)], ["a", "to"])
+
+    return page.select("node", "url", "base", "to").mapInArrow(run, "a string, to string")
+
+
 def _under(h: Column, hosts: tuple[str, ...]) -> Column:
     out = F.lit(False)
     for x in hosts:
@@ -62,9 +106,9 @@ def decide(pages: DataFrame, redirects: DataFrame | None = None, blocked_hosts:
 
     redirects: optional (source_url, target_url). Nodes of the graph are normal forms, so that a URL and its normal form
     are one node, and the graph to iterate over has only the edges that links and redirects add."""
-    page = pages.select("page_id", "url", normal(F.col("url")).alias("node"), host(F.col("url")).alias("host"), F.when(F.lower("html").rlike(r"canonical|http-equiv"), links(F.col("html"))).alias("to"))
+    page = pages.select("page_id", "url", normal(F.col("url")).alias("node"), host(F.col("url")).alias("host"), F.when(F.lower("html").rlike(r"canonical|http-equiv"), links(F.col("html"))).alias("to"), F.when(F.lower("html").contains("<base"), _attribute(F.element_at(F.filter(_tags(F.col("html"), "base"), lambda x: _attribute(x, "href") != ""), 1), "href")).alias("base"))
     known = page.select("page_id", "url", "node", "host")
-    hops = page.where(F.size("to") > 0).select(F.col("node").alias("a"), F.explode("to").alias("to")).select("a", normal(F.col("to")).alias("b"), host(F.col("to")).alias("hb"))
+    hops = targets(page.where(F.size("to") > 0)).select("a", normal(F.col("to")).alias("b"), host(F.col("to")).alias("hb"))
     if redirects is not None:
         r = redirects.where("source_url is not null and target_url is not null")
         hops = hops.unionByName(r.select(normal(F.col("source_url")).alias("a"), normal(F.col("target_url")).alias("b"), host(F.col("target_url")).alias("hb")))

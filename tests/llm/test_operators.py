@@ -284,6 +284,36 @@ def test_redirects_carry_blocks_and_allows_stay(spark):
     assert urls.decide(df.limit(0)).count() == 0
 
 
+FORMS = [
+    '<link rel="canonical" href="/bad">',
+    "<link href='//fine.example.org/bad' rel='canonical'>",
+    '<link rel="alternate canonical" href="bad">',
+    '<link rel=canonical href=../bad?>',
+    f'<link data-x="{"y" * 900}" rel="canonical" title="{"z" * 900}" href="https://fine.example.org/bad">',
+    f'<link href="https://fine.example.org/bad?utm_source={"t" * 900}" rel="canonical">',
+    '<link rel="canonical" href="https:&#x2F;&#47;fine.example.org/bad?utm_a=1&amp;utm_b=2">',
+    '<meta http-equiv="refresh" content="0; url=/bad">',
+    """<META content="5;URL='//fine.example.org/bad'" HTTP-EQUIV='Refresh'>""",
+    '<meta http-equiv=refresh content="3, /bad">',
+    '<base href="https://fine.example.org/sub/"><link rel="canonical" href="../bad">',
+]
+NO_FORMS = ['<link rel="notcanonical" href="/bad">', '<meta http-equiv="refresh" content="30">', '<link rel="canonical" href="javascript:go()">', '<link rel="stylesheet" data-rel="canonical" href="/bad">', '<link rel="canonical" href="http://[bad">']
+
+
+def test_each_form_of_a_link_carries_a_block(spark):
+    pages = [(i, f"https://fine.example.org/{'sub/' if '../' in f and '<base' not in f else ''}p{i}", f"<html>{f}</html>") for i, f in enumerate(FORMS + NO_FORMS)]
+    pages.append((99, "https://fine.example.org/bad", None))
+    df = spark.createDataFrame(pages, "page_id long, url string, html string")
+    got = {r.page_id for r in urls.decide(df, blocked_urls=("https://fine.example.org/bad",)).collect() if r.decision == "block"}
+    assert got == {*range(len(FORMS)), 99}
+
+
+def test_escaped_ampersand_reaches_the_page(spark):
+    pages = [(1, "https://a.example.org/x", '<link rel="canonical" href="/y?k=1&amp;l=2">'), (2, "https://a.example.org/y?k=1&l=2", None)]
+    rows = urls.decide(spark.createDataFrame(pages, "page_id long, url string, html string")).collect()
+    assert len({r.resource for r in rows}) == 1
+
+
 def test_components(spark):
     rnd = random.Random(3)
     edges = [(rnd.randrange(80), rnd.randrange(80)) for _ in range(50)] + [(i, i + 1) for i in range(200, 260)] + [(500, k) for k in range(501, 560)] + [(7, 7), (None, 3)]
