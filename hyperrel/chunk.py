@@ -49,10 +49,11 @@ def near(context: Column, side: str) -> Column:
     return F.slice(words, F.greatest(F.size(words) - WINDOW + 1, F.lit(1)), WINDOW) if side == "left" else F.slice(words, 1, WINDOW)
 
 
-def items(context: Column, side: str, most: int = 20) -> Column:
-    """List members of a context, nearest to the cue first."""
+def items(context: Column, side: str, most: int | None = None) -> Column:
+    """List members of a context, nearest to the cue first; all of them without `most`."""
     parts = F.split(F.concat(F.lit(" "), context, F.lit(" ")), LIST)
-    return F.slice(F.reverse(parts) if side == "left" else parts, 1, most)
+    parts = F.reverse(parts) if side == "left" else parts
+    return parts if most is None else F.slice(parts, 1, most)
 
 
 def last_noun(np: Column) -> Column:
@@ -73,7 +74,7 @@ def resolve_complex(np: Column, policy: str = "first", collective: tuple[str, ..
     return F.when(np["head"].isin(*collective), F.array(last)).otherwise(other)
 
 
-def occurrences(hits: DataFrame, expand_lists: bool = True, max_items: int = 20, policy: str = "first", phrases: str = "tags") -> DataFrame:
+def occurrences(hits: DataFrame, expand_lists: bool = True, max_items: int | None = None, policy: str = "first", phrases: str = "tags") -> DataFrame:
     """Hits to occurrences: (…, pattern_id, pattern_no, hit_no, item_no, t_pre, t_head, t_post, h_pre, h_head, h_post)."""
     before = F.col("slot_order") == "xy"  # the hyponym stands in front of the cue
     lists = F.lit(expand_lists) & F.col("listed")

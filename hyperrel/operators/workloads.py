@@ -31,7 +31,8 @@ def pages(spark: SparkSession, d: str) -> DataFrame:
 
 
 def checked(spark: SparkSession, d: str, **changes) -> DataFrame:
-    return pipeline.occurrences(documents(spark, d), pipeline.options(ids=oracle.CHECKED, **changes))
+    """The part of the job that SQL can say: five patterns, and sentences cut at 5,000 characters, as the SQL does."""
+    return pipeline.occurrences(documents(spark, d), pipeline.options(ids=oracle.CHECKED, max_sentence_chars=5_000, **changes))
 
 
 def planted_occ(spark: SparkSession, d: str, variant: str = "plain", **changes) -> DataFrame:
@@ -172,7 +173,7 @@ def w18_modifications(s, d):
 
 def w19_dedup_effect(s, d):
     docs = documents(s, d)
-    sent = text.sentences(docs)
+    sent = text.sentences(docs, max_sentence_chars=5_000)  # as the SQL cuts them
     out = [
         docs.agg(F.lit("pages").alias("stage"), F.count(F.lit(1)).alias("n")),
         docs.agg(F.lit("pages_once"), F.count_distinct(F.md5("body"))),

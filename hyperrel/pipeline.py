@@ -16,6 +16,7 @@ class Options:
     min_precision: float = 0.0
     sentence_mode: str = "split"
     max_line_chars: int = 100_000
+    max_sentence_chars: int | None = None
     sentence_scope: str = "pld"
     page_dedup: bool = False
     engine: str = "auto"
@@ -41,7 +42,7 @@ def hits(pages: DataFrame, o: Options) -> DataFrame:
     """(doc_key, pld, body) to hits."""
     if o.page_dedup:
         pages = filters.dedup_pages(pages)
-    s = text.sentences(pages, mode=o.sentence_mode, max_line_chars=o.max_line_chars)
+    s = text.sentences(pages, mode=o.sentence_mode, max_line_chars=o.max_line_chars, max_sentence_chars=o.max_sentence_chars)
     if o.dedup in ("both", "sentence"):
         s = filters.dedup_sentences(s, o.sentence_scope)
     return match.find(s, catalog.all_patterns(o.reading, o.ids, o.min_precision), o.engine, o.suppress_overlap)

@@ -44,11 +44,12 @@ def _masked(x: Column) -> Column:
     return x
 
 
-def sentence_array(body: Column, mode: str = "split", max_line_chars: int = 100_000, max_sentence_chars: int = 5_000) -> Column:
+def sentence_array(body: Column, mode: str = "split", max_line_chars: int = 100_000, max_sentence_chars: int | None = None) -> Column:
     """Sentences of a text in order, single-spaced and in lower case; empty ones keep their place.
 
-    mode: 'split' cuts every line at end marks, 'long_only' only lines over max_line_chars, 'off' none. What is still
-    longer than max_sentence_chars is cut at that length, except with 'off'."""
+    mode: 'split' cuts every line at end marks, 'long_only' only lines over max_line_chars, 'off' none. Sentences of any
+    length stay whole, unless max_sentence_chars is given: then what is longer is cut at that length, except with 'off',
+    and what a cut goes through is lost."""
     if mode not in ("split", "long_only", "off"):
         raise ValueError("mode is split, long_only or off")
 
@@ -63,7 +64,7 @@ def sentence_array(body: Column, mode: str = "split", max_line_chars: int = 100_
     else:
         pieces = F.transform(by_line, cut)
     flat = F.flatten(pieces)
-    if mode != "off":
+    if mode != "off" and max_sentence_chars is not None:
         n = max_sentence_chars
         flat = F.flatten(F.transform(flat, lambda x: F.when(F.length(x) <= n, F.array(x)).otherwise(F.transform(F.sequence(F.lit(0), F.floor((F.length(x) - 1) / n).cast("int")), lambda i: F.substring(x, i * n + 1, F.lit(n))))))
     return F.transform(flat, lambda x: F.trim(F.regexp_replace(F.replace(x, F.lit(MASK), F.lit(".")), "[ \t\r]+", " ")))

@@ -177,3 +177,12 @@ def test_one_scan_for_all_patterns(spark, sf):
 def test_empty_input(spark):
     assert pipeline.run(spark.createDataFrame([], "doc_key long, pld string, body string")).count() == 0
     assert chunk.COLLECTIVE
+
+
+def test_all_list_members_and_long_sentences(spark):
+    names = [f"{a}{b}ton" for a in "bdfgklmnpr" for b in ("a", "e", "i", "o", "u")]
+    long = "pear " * 1000  # a cue on either side of the 5,000th character
+    rows = [(1, "a", "we saw towns such as " + ", ".join(names) + " ."), (2, "a", long[:4990] + " and rivers such as volga in the east")]
+    occ = pipeline.occurrences(spark.createDataFrame(rows, "doc_key long, pld string, body string"))
+    got = {(r.doc_key, r.t_head, r.h_head) for r in occ.where("pattern_id <> 'p40'").collect()}
+    assert {(1, n, "town") for n in names} <= got and (2, "volga", "river") in got
