@@ -35,6 +35,11 @@ def checked(spark: SparkSession, d: str, **changes) -> DataFrame:
     return pipeline.occurrences(documents(spark, d), pipeline.options(ids=oracle.CHECKED, max_sentence_chars=5_000, **changes))
 
 
+def whole(spark: SparkSession, d: str) -> DataFrame:
+    """Occurrences of the whole catalog."""
+    return pipeline.occurrences(documents(spark, d))
+
+
 def planted_occ(spark: SparkSession, d: str, variant: str = "plain", **changes) -> DataFrame:
     return pipeline.occurrences(planted.planted(table(spark, d, "part"), variant).select("doc_key", "pld", "body"), pipeline.options(**changes))
 
@@ -53,6 +58,10 @@ def w01_extract_documents(s, d):
     return checked(s, d).select(*OCC)
 
 
+def w01_extract_documents_whole(s, d):
+    return whole(s, d).select(*OCC)
+
+
 def w01_all_patterns(s, d):
     return pipeline.occurrences(documents(s, d)).groupBy("pattern_id").agg(F.count(F.lit(1)).alias("n"))
 
@@ -102,7 +111,27 @@ def w07_table3(s, d):
 
 
 def w07_table3_sketch(s, d):
-    return stats.table3(aggregate.tuples(checked(s, d)), exact=False)
+    return stats.table3(aggregate.tuples(whole(s, d)), exact=False)
+
+
+def w07_table3_whole(s, d):
+    return stats.table3(aggregate.tuples(whole(s, d)))
+
+
+def w08_top_patterns_whole(s, d):
+    return stats.top_families(whole(s, d), 10)
+
+
+def w09_top_pairs_whole(s, d):
+    return stats.top_pairs(aggregate.tuples(whole(s, d)), 1000)
+
+
+def w10_top_domains_whole(s, d):
+    return stats.top_domains(whole(s, d), 15)
+
+
+def w24_long_tail_whole(s, d):
+    return stats.histogram(aggregate.tuples(whole(s, d)))
 
 
 def w08_top_patterns(s, d):
@@ -240,7 +269,7 @@ def w29_surrogate_pipeline(s, d):
 
 
 def ablations(s, d):
-    return stats.ablate(documents(s, d), {"full": {}, "no_dedup": {"dedup": "none"}, "no_domain_dedup": {"dedup": "sentence"}, "no_sentence_dedup": {"dedup": "domain"}, "no_normalisation": {"steps": ()}, "no_lemma": {"steps": ("i", "ii", "iii")}, "no_length_limit": {"max_entity_chars": None}, "last_noun": {"policy": "last"}, "adjacent_words": {"phrases": "adjacent"}, "whole_lines": {"sentence_mode": "off"}, "copula_only": {"ids": oracle.COPULA}, "raw": {"dedup": "none", "steps": (), "max_entity_chars": None}}, ids=oracle.CHECKED)
+    return stats.ablate(documents(s, d), {"full": {}, "no_dedup": {"dedup": "none"}, "no_domain_dedup": {"dedup": "sentence"}, "no_sentence_dedup": {"dedup": "domain"}, "no_normalisation": {"steps": ()}, "no_lemma": {"steps": ("i", "ii", "iii")}, "no_length_limit": {"max_entity_chars": None}, "last_noun": {"policy": "last"}, "adjacent_words": {"phrases": "adjacent"}, "whole_lines": {"sentence_mode": "off"}, "copula_only": {"ids": oracle.COPULA}, "raw": {"dedup": "none", "steps": (), "max_entity_chars": None}})
 
 
 def engines_agree(s, d):
@@ -252,7 +281,7 @@ def engines_agree(s, d):
 
 
 def two_phase(s, d):
-    o = pipeline.options(ids=oracle.CHECKED)
+    o = pipeline.options()
     a, b = pipeline.run(documents(s, d), o), pipeline.two_phase(documents(s, d), folder(s, "two"), o)
     return a.exceptAll(b).union(b.exceptAll(a)).agg(F.count(F.lit(1)).alias("differences"))
 
@@ -274,7 +303,7 @@ def recall(s, d):
 
 
 def stage_yield(s, d):
-    return stats.stage_yield(documents(s, d), pipeline.options(ids=oracle.CHECKED))
+    return stats.stage_yield(documents(s, d), pipeline.options())
 
 
 def pattern_catalog(s, d):
@@ -286,7 +315,7 @@ def pay_level_domains(s, d):
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    names = [w01_extract_documents, w01_all_patterns, w01_conversations, w02_extract_pages, w03_extract_planted, w03_planted_heads, w03_planted_lists, w04_pattern_precision, w05_length_study, w06_complex_np, w07_table3, w07_table3_sketch, w08_top_patterns, w09_top_pairs, w10_top_domains, w10_page_domains, w11_tuple_card, w12_by_hyponym, w13_by_hypernym, w14_pair, w15_thresholds, w16_pattern_ids_all, w17_pld_ids_all, w18_modifications, w19_dedup_effect, w20_line_lengths, w21_throughput, w22_tsv_roundtrip, w23_kg_coverage, w24_long_tail, w25_column_typing, w26_two_step_chain, w27_incremental, w29_surrogate_pipeline, ablations, engines_agree, two_phase, precision_filter, tradeoff, recall, stage_yield, pattern_catalog, pay_level_domains]
+    names = [w01_extract_documents, w01_all_patterns, w01_conversations, w02_extract_pages, w03_extract_planted, w03_planted_heads, w03_planted_lists, w04_pattern_precision, w05_length_study, w06_complex_np, w07_table3, w07_table3_sketch, w07_table3_whole, w08_top_patterns_whole, w09_top_pairs_whole, w10_top_domains_whole, w24_long_tail_whole, w01_extract_documents_whole, w08_top_patterns, w09_top_pairs, w10_top_domains, w10_page_domains, w11_tuple_card, w12_by_hyponym, w13_by_hypernym, w14_pair, w15_thresholds, w16_pattern_ids_all, w17_pld_ids_all, w18_modifications, w19_dedup_effect, w20_line_lengths, w21_throughput, w22_tsv_roundtrip, w23_kg_coverage, w24_long_tail, w25_column_typing, w26_two_step_chain, w27_incremental, w29_surrogate_pipeline, ablations, engines_agree, two_phase, precision_filter, tradeoff, recall, stage_yield, pattern_catalog, pay_level_domains]
     return {f.__name__: f for f in names}
 
 

@@ -50,3 +50,19 @@ def test_registry():
 
 def test_entry(spark):
     assert entry_points.entry(spark).count() > 0
+
+
+def test_statistics_over_the_whole_catalog(spark, tmp_path):
+    texts = ["we saw towns such as dover and calais .", "oak, elm and other trees .", "animals including cats .", "a robin is a bird ."]
+    rows = [(i, t, "en", f"s{i}", len(t)) for i, t in enumerate(texts)]
+    spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long").write.parquet(f"{tmp_path}/documents.parquet")
+    q, d = workloads.queries(), str(tmp_path)
+    pairs = {("dover", "town"), ("calais", "town"), ("oak", "tree"), ("elm", "tree"), ("cat", "animal"), ("robin", "bird")}
+    occ = q["w01_extract_documents_whole"](spark, d).collect()
+    assert {(r.t_head, r.h_head) for r in occ} == pairs
+    assert {(r.t, r.h) for r in q["w09_top_pairs_whole"](spark, d).collect()} == pairs
+    assert sum(r.n for r in q["w08_top_patterns_whole"](spark, d).collect()) == len(occ) and q["w08_top_patterns_whole"](spark, d).count() >= 4
+    assert {r.pld: r.n for r in q["w10_top_domains_whole"](spark, d).collect()} == {"s0": 2, "s1": 2, "s2": 1, "s3": 1}
+    assert [(r.fr, r.n) for r in q["w24_long_tail_whole"](spark, d).collect()] == [(1, 6)]
+    assert {r.metric: r.value for r in q["w07_table3_whole"](spark, d).collect()}["tuples"] == 6
+    assert {r.stage: r.n for r in q["stage_yield"](spark, d).collect()}["tuples"] == 6
