@@ -70,11 +70,12 @@ def count_tokens(column: pa.Array, vocabulary: str | None = None) -> np.ndarray:
 
 
 def with_token_counts(docs: DataFrame, vocabulary: str | None = None) -> DataFrame:
-    """(doc_id, n_tokens) of (doc_id, text)."""
+    """The other columns of docs and n_tokens in place of text."""
+    kept = [f for f in docs.schema.fields if f.name != "text"]
+    names = [f.name for f in kept]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array(count_tokens(b.column("text"), vocabulary))], ["doc_id", "n_tokens"])
+            yield pa.RecordBatch.from_arrays([*(b.column(n) for n in names), pa.array(count_tokens(b.column("text"), vocabulary))], [*names, "n_tokens"])
 
-    kind = docs.schema["doc_id"].dataType.simpleString()
-    return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {kind}, n_tokens bigint")
+    return docs.mapInArrow(run, ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in kept), "n_tokens bigint"]))
