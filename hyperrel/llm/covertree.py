@@ -1,12 +1,13 @@
 """Embedding near-duplicates by dual traversal of cover trees: exact pairs within a distance.
 
 Vectors are scaled to length 1; cosine similarity of at least `cosine` is a chord of at most sqrt(2 - 2 cosine). Space is
-cut into cells around centres (the vectors with the least hashes, about the square root of their number, at most
-`most_centers`), each with its covering radius. A vector visits a foreign cell of lower number only if its distance from
-the centre is within that radius and the threshold, so no pair is lost and each is met in one cell. In a cell, cover
-trees of the residents and the visitors are built, nested levels with halving radii, and traversed together: a pair of
-nodes goes as soon as the distance of their centres exceeds both covering radii and the threshold. Leaves are compared
-in blocks.
+cut into cells around centres (the vectors with the least hashes, one for `block_rows` vectors, at most `most_centers`),
+each with its covering radius. A vector visits a foreign cell of lower number only if its distance from the centre is
+within that radius and the threshold, so no pair is lost and each is met in one cell. The residents of a large cell lie
+in blocks of about `block_rows`. A task holds one block and lets all that may be near to it stream past, so its memory
+doesn't grow with a cell. Cover trees of the residents and of each piece of the stream, nested levels with halving radii,
+are traversed together: a pair of nodes goes as soon as the distance of their centres exceeds both covering radii and the
+threshold. Leaves are compared in blocks.
 
 Defined results: null vectors, vectors with a null, infinite or missing component, and zero vectors are near to nothing;
 vectors are compared with those of their own length; equal vectors are searched once, then copies='all' gives every pair
@@ -29,8 +30,10 @@ from hyperrel.llm.common import cut
 COSINE = 0.5
 EPS = 1e-7
 BLOCK = 500_000
-VISITS = 100_000
+VISITS = 20_000
 MOST_KIDS = 64
+BLOCK_ROWS = 2048  # residents that a task holds at once
+CHUNK, PAIRS = 512, 100_000
 
 
 class CoverTree:
@@ -122,13 +125,28 @@ def dual_pairs(a: CoverTree, b: CoverTree, limit: float) -> tuple[np.ndarray, np
     return cat(out_a), cat(out_b)
 
 
-def _unit(column: pa.Array) -> np.ndarray:
-    n = len(column)
-    x = np.asarray(column.flatten().to_numpy(zero_copy_only=False), np.float64).reshape(n, -1) if n else np.zeros((0, 1))
+def _unit(x: np.ndarray) -> np.ndarray:
+    x = x.astype(np.float64)
     return x / np.sqrt((x * x).sum(1, keepdims=True))
 
 
-def near_vectors(vectors: DataFrame, cosine: float = COSINE, most_centers: int = 4096, copies: str = "least") -> DataFrame:
+def _rows(column: pa.Array, width: int, kind: type) -> np.ndarray:
+    return np.asarray(column.flatten().to_numpy(zero_copy_only=False), kind).reshape(-1, width)
+
+
+def _packed(x: np.ndarray) -> pa.Array:
+    """Vectors as binary values, as short as they came."""
+    size = x.shape[1] * x.itemsize
+    return pa.Array.from_buffers(pa.binary(), len(x), [None, pa.py_buffer(np.arange(0, (len(x) + 1) * size, size, dtype=np.int32)), pa.py_buffer(np.ascontiguousarray(x))])
+
+
+def _unpacked(column: pa.Array, width: int, kind: type) -> np.ndarray:
+    _, offs, data = column.buffers()
+    at = np.frombuffer(offs, np.int32)[column.offset : column.offset + len(column) + 1]
+    return np.frombuffer(data, np.uint8)[at[0] : at[-1]].view(kind).reshape(-1, width)
+
+
+def near_vectors(vectors: DataFrame, cosine: float = COSINE, most_centers: int = 4096, copies: str = "least", block_rows: int = BLOCK_ROWS) -> DataFrame:
     """(vec_a, vec_b, cosine, equal_vectors): pairs vec_a < vec_b with cosine similarity of at least `cosine`.
 
     copies: 'all' gives every pair; with 'least' only the least vec_id of equal vectors is paired with other vectors, and
@@ -137,7 +155,8 @@ def near_vectors(vectors: DataFrame, cosine: float = COSINE, most_centers: int =
         raise ValueError("cosine is above -1 and at most 1")
     if copies not in ("least", "all"):
         raise ValueError("copies is least or all")
-    base = vectors.select("vec_id", F.col("embedding").cast("array<double>").alias("v")).where("vec_id is not null")
+    short = vectors.schema["embedding"].dataType.simpleString() == "array<float>"
+    base = vectors.select("vec_id", F.col("embedding").cast("array<float>" if short else "array<double>").alias("v")).where("vec_id is not null")
     fine = F.forall("v", lambda z: z.isNotNull() & ~F.isnan(z) & (F.abs(z) < 1e30)) & F.exists("v", lambda z: F.abs(z) > 1e-30)
     base = base.where(F.coalesce(fine, F.lit(False)))
     kind = F.struct(F.xxhash64("v").alias("x"), F.hash("v").alias("y")).alias("h")
@@ -148,7 +167,7 @@ def near_vectors(vectors: DataFrame, cosine: float = COSINE, most_centers: int =
     widths = sorted(r[0] for r in reps.select(F.size("v")).distinct().collect())
     found = None
     for w in widths:
-        part = _search(reps.where(F.size("v") == w).select(F.col("key").alias("vec_id"), "v"), w, cosine, most_centers)
+        part = _search(reps.where(F.size("v") == w).select(F.col("key").alias("vec_id"), "v"), w, cosine, most_centers, block_rows)
         found = part if found is None else found.union(part)
     a, b = one.toDF("key", "vec_a"), one.toDF("key", "vec_b")
     equal = a.join(member.toDF("key", "vec_b"), "key").where("vec_a < vec_b").select("vec_a", "vec_b", F.lit(1.0).alias("cosine"), F.lit(True).alias("equal_vectors")).distinct()
@@ -161,66 +180,96 @@ def near_vectors(vectors: DataFrame, cosine: float = COSINE, most_centers: int =
     return (near if several.isEmpty() else near.distinct()).union(equal)
 
 
-def _search(reps: DataFrame, width: int, cosine: float, most_centers: int) -> DataFrame:
+def _search(reps: DataFrame, width: int, cosine: float, most_centers: int, block_rows: int) -> DataFrame:
     """(key_a, key_b, cosine) of the distinct vectors (vec_id, v), all of `width` components."""
     spark, limit = reps.sparkSession, sqrt(max(0.0, 2 - 2 * cosine))
-    n = reps.count()
-    m = min(most_centers, ceil(sqrt(n)))
+    kind = np.float32 if reps.schema["v"].dataType.elementType.simpleString() == "float" else np.float64
+    m = min(most_centers, max(1, ceil(reps.count() / block_rows)))
     rows = reps.select("v").orderBy(F.xxhash64("v"), "vec_id").limit(m).collect()  # centres: bounded by most_centers
     centers = np.array([r[0] for r in rows], np.float64).reshape(-1, width)
-    centers = np.unique(centers / np.sqrt((centers * centers).sum(1, keepdims=True)), axis=0) if len(rows) else centers
+    centers = np.unique(_unit(centers), axis=0) if len(rows) else centers
     shared = spark.sparkContext.broadcast(centers)
 
     def assign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            x, c = _unit(b.column("v")), shared.value
-            if not len(x):
-                continue
-            home, gap = np.empty(len(x), np.int32), np.empty(len(x))
+            raw, c = _rows(b.column("v"), width, kind), shared.value
+            home, gap = np.empty(len(raw), np.int32), np.empty(len(raw))
             step = max(1, BLOCK // max(1, len(c)))
-            for i in range(0, len(x), step):
-                d = np.maximum(2 - 2 * (x[i : i + step] @ c.T), 0)
+            for i in range(0, len(raw), step):
+                d = np.maximum(2 - 2 * (_unit(raw[i : i + step]) @ c.T), 0)
                 home[i : i + step] = d.argmin(1)
                 gap[i : i + step] = np.sqrt(d[np.arange(len(d)), home[i : i + step]])
-            yield pa.RecordBatch.from_arrays([b.column("vec_id"), b.column("v"), pa.array(home), pa.array(gap)], ["vec_id", "v", "home", "gap"])
+            yield pa.RecordBatch.from_arrays([b.column("vec_id"), _packed(raw), pa.array(home), pa.array(gap)], ["vec_id", "v", "home", "gap"])
 
-    placed = reps.select("vec_id", "v").mapInArrow(assign, "vec_id long, v array<double>, home int, gap double")
-    radius = np.full(max(1, len(centers)), -1.0)
-    for h, r in placed.groupBy("home").agg(F.max("gap")).collect():  # a row a centre
-        radius[h] = r
-    radii = spark.sparkContext.broadcast(radius)
+    placed = cut(reps.select("vec_id", "v").mapInArrow(assign, "vec_id long, v binary, home int, gap double"))
+    radius, units = np.full(max(1, len(centers)), -1.0), np.zeros(max(1, len(centers)), np.int64)
+    for h, r, n in placed.groupBy("home").agg(F.max("gap"), F.count(F.lit(1))).collect():  # a row a centre
+        radius[h], units[h] = r, -(-n // block_rows)
+    cells = spark.sparkContext.broadcast((radius, units, np.cumsum(units) - units))
 
     def visit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """(unit, visitor, vec_id, v): each vector in its own block of residents, and as a visitor of all blocks with
+        lower numbers that it may have partners in."""
         for b in batches:
-            x, c, r = _unit(b.column("v")), shared.value, radii.value
-            home = b.column("home").to_numpy()
-            step = max(1, VISITS // max(1, len(c)))  # a vector may visit every cell: batches stay small
+            c, (r, blocks, first) = shared.value, cells.value
+            x, home = _unit(_unpacked(b.column("v"), width, kind)), b.column("home").to_numpy()
+            own = b.column("vec_id").to_numpy() % np.maximum(blocks[home], 1)
+            step = max(1, VISITS // max(1, int(blocks.sum())))  # a vector may visit every block: batches stay small
             for i in range(0, len(x), step):
+                h, o = home[i : i + step], own[i : i + step]
                 d = np.sqrt(np.maximum(2 - 2 * (x[i : i + step] @ c.T), 0))
-                lower = np.arange(len(c)) < home[i : i + step, None]
-                row, cell = np.nonzero((d <= r + limit + EPS) & (r >= 0) & lower)
-                row = np.concatenate([np.arange(len(d)), row]) + i
-                cell = np.concatenate([home[i : i + step], cell]).astype(np.int32)
-                at = pa.array(row)
-                yield pa.RecordBatch.from_arrays([pa.array(cell), b.column("vec_id").take(at), b.column("v").take(at), pa.array(cell == home[row])], ["cell", "vec_id", "v", "resident"])
-
-    def meet(t: pa.Table) -> pa.Table:
-        ids_, x, own = t.column("vec_id").to_numpy(), _unit(t.column("v").combine_chunks()), t.column("resident").to_numpy()
-        a, b, s = [], [], []
-        for x1, i1, x2, i2, self_ in ((x[own], ids_[own], x[own], ids_[own], True), (x[own], ids_[own], x[~own], ids_[~own], False)):
-            if not len(x1) or not len(x2):
-                continue
-            tree = CoverTree(x1)
-            p, q = dual_pairs(tree, tree if self_ else CoverTree(x2), limit)
-            if self_:
-                p, q = p[i1[p] < i1[q]], q[i1[p] < i1[q]]
-            sim = (x1[p] * x2[q]).sum(1)
-            ok = sim >= cosine - 1e-9
-            a.append(np.minimum(i1[p], i2[q])[ok])
-            b.append(np.maximum(i1[p], i2[q])[ok])
-            s.append(sim[ok])
-        cat = lambda z, k: pa.array(np.concatenate(z) if z else np.zeros(0, k))
-        return pa.table([cat(a, np.int64), cat(b, np.int64), cat(s, np.float64)], names=["vec_a", "vec_b", "cosine"])
-
-    cells = placed.mapInArrow(visit, "cell int, vec_id long, v array<double>, resident boolean")
-    return cells.groupBy("cell").applyInArrow(meet, "vec_a long, vec_b long, cosine double").toDF("key_a", "key_b", "cosine")
+                near = (d <= r + limit + EPS) & (r >= 0) & (np.arange(len(c)) < h[:, None])
+                row, cell = np.nonzero(near)
+                count = np.concatenate([o, blocks[cell]])  # blocks before the own one, and all blocks of other cells
+                start = np.concatenate([first[h], first[cell]])
+                at = np.repeat(np.concatenate([np.arange(len(h)), row]), count)
+                unit = np.repeat(start, count) + np.arange(len(at)) - np.repeat(np.cumsum(count) - count, count)
+                unit, at = np.concatenate([first[h] + o, unit]), np.concatenate([np.arange(len(h)), at])
+                visitor, take = np.arange(len(at)) >= len(h), pa.array(at + i)
+                yield pa.RecordBatch.from_arrays([pa.array(unit), pa.array(visitor), b.column("vec_id").take(take), b.column("v").take(take)], ["unit", "visitor", "vec_id", "v"])
+
+    def meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Rows come sorted by unit, residents first: one block of residents is held, visitors stream past it."""
+        unit, ids, held, tree = None, [], [], None
+
+        def settle() -> Iterator[pa.RecordBatch]:
+            nonlocal ids, held, tree
+            ids, held = np.concatenate(ids), np.concatenate(held)
+            tree = CoverTree(held)
+            for k in range(0, len(held), CHUNK):
+                yield from pairs(ids[k : k + CHUNK], held[k : k + CHUNK], True)
+
+        def pairs(i2: np.ndarray, x2: np.ndarray, same: bool) -> Iterator[pa.RecordBatch]:
+            p, q = dual_pairs(tree, CoverTree(x2), limit)
+            if same:
+                p, q = p[ids[p] < i2[q]], q[ids[p] < i2[q]]
+            for k in range(0, len(p), PAIRS):
+                u, v = p[k : k + PAIRS], q[k : k + PAIRS]
+                sim = (held[u] * x2[v]).sum(1)
+                u, v, sim = u[sim >= cosine - 1e-9], v[sim >= cosine - 1e-9], sim[sim >= cosine - 1e-9]
+                yield pa.RecordBatch.from_arrays([pa.array(np.minimum(ids[u], i2[v])), pa.array(np.maximum(ids[u], i2[v])), pa.array(sim)], ["key_a", "key_b", "cosine"])
+
+        for b in batches:
+            at, guest = b.column("unit").to_numpy(), b.column("visitor").to_numpy(zero_copy_only=False)
+            own, x = b.column("vec_id").to_numpy(), _unit(_unpacked(b.column("v"), width, kind))
+            edges = np.flatnonzero((at[1:] != at[:-1]) | (guest[1:] != guest[:-1])) + 1
+            for lo, hi in zip([0, *edges.tolist()], [*edges.tolist(), len(at)]):
+                if lo == hi:
+                    continue
+                if at[lo] != unit:
+                    if unit is not None and tree is None:
+                        yield from settle()
+                    unit, ids, held, tree = at[lo], [], [], None
+                if not guest[lo]:
+                    ids.append(own[lo:hi])
+                    held.append(x[lo:hi])
+                    continue
+                if tree is None:
+                    yield from settle()
+                for k in range(lo, hi, CHUNK):
+                    yield from pairs(own[k : min(k + CHUNK, hi)], x[k : min(k + CHUNK, hi)], False)
+        if unit is not None and tree is None:
+            yield from settle()
+
+    met = placed.mapInArrow(visit, "unit long, visitor boolean, vec_id long, v binary")
+    return met.repartition("unit").sortWithinPartitions("unit", "visitor").mapInArrow(meet, "key_a long, key_b long, cosine double")

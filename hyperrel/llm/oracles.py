@@ -101,9 +101,9 @@ select page_id, url, g.resource, case when h <> '' and {under('h', urls.ALLOWED_
 
 
 def vectors_sql(cosine: float) -> str:
-    return f"""with v as (select vec_id, embedding::double[] as e from embeddings), r as (select e, min(vec_id) as rep from v group by e)
-select a.rep as vec_a, b.rep as vec_b, round(list_cosine_similarity(a.e, b.e), 6) as cosine, false as equal_vectors from r a join r b on a.rep < b.rep where list_cosine_similarity(a.e, b.e) >= {cosine} - 1e-9
-union all select r.rep, v.vec_id, 1.0, true from v join r using (e) where v.vec_id > r.rep"""
+    return f"""with v as (select vec_id, embedding::double[] as e from embeddings)
+select a.vec_id as vec_a, b.vec_id as vec_b, case when a.e = b.e then 1.0 else round(list_cosine_similarity(a.e, b.e), 6) end as cosine, a.e = b.e as equal_vectors
+ from v a join v b on a.vec_id < b.vec_id where a.e = b.e or list_cosine_similarity(a.e, b.e) >= {cosine} - 1e-9"""
 
 
 def mixing_sql(seed: str = "mix") -> str:

@@ -383,9 +383,10 @@ def test_vectors_against_brute_force(spark):
     rows = [(i, [float(z) for z in v]) for i, v in enumerate(x)] + [(900, [float(z) for z in x[0]]), (901, [float(z) for z in x[0]]), (902, None), (903, [0.0] * 16), (904, [float("nan")] * 16), (905, [1.0] * 3), (None, [1.0] * 16), (0, [float(z) for z in x[0]])]
     df = spark.createDataFrame(rows, "vec_id long, embedding array<double>").withColumn("cell", F.lit(1))
     u = x / np.linalg.norm(x, axis=1, keepdims=True)
-    for cosine in (0.5, 0.9):
+    for cosine, rows_ in ((0.5, 2048), (0.5, 7), (0.9, 7), (0.9, 64)):
         want = {(a, b) for a, b in itertools.combinations(range(300), 2) if u[a] @ u[b] >= cosine}
-        got = covertree.near_vectors(df, cosine).collect()
+        got = covertree.near_vectors(df, cosine, most_centers=20, block_rows=rows_).collect()
+        assert len(got) == len({(r.vec_a, r.vec_b) for r in got})
         assert {(r.vec_a, r.vec_b) for r in got if not r.equal_vectors} == want
         assert {(r.vec_a, r.vec_b) for r in got if r.equal_vectors} == {(0, 900), (0, 901)}
     assert covertree.near_vectors(df.limit(0)).count() == 0
