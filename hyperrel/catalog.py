@@ -119,9 +119,11 @@ def all_patterns(reading: str = "symmetric", ids: tuple[str, ...] | None = None,
 
 
 def patterns(spark: SparkSession, **options) -> DataFrame:
-    """The catalog as rows (63, so it may always be broadcast)."""
-    rows = [(p.no, p.id, p.order, p.cue, p.precision, p.family, p.listed, p.before, p.after, p.form) for p in all_patterns(**options)]
-    return spark.createDataFrame(rows, "pattern_no int, pattern_id string, slot_order string, cue string, precision double, family string, listed boolean, opening string, closing string, form string")
+    """The catalog as rows (63, so it may always be broadcast). origin, the publication a pattern was taken from, is null
+    where it isn't known; `origins` gives those that are."""
+    origins = options.pop("origins", {})
+    rows = [(p.no, p.id, p.order, p.cue, p.precision, p.family, p.listed, p.before, p.after, p.form, origins.get(p.id)) for p in all_patterns(**options)]
+    return spark.createDataFrame(rows, "pattern_no int, pattern_id string, slot_order string, cue string, precision double, family string, listed boolean, opening string, closing string, form string, origin string")
 
 
 def exclude(catalog: DataFrame, precision: DataFrame, min_precision: float) -> DataFrame:

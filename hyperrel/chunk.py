@@ -2,17 +2,36 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from hyperrel import tagger
+from hyperrel.catalog import all_patterns
 from hyperrel.text import computed
 
 WINDOW = 16
-#: premodifiers and head, then one prepositional group at most; the phrase ends at the cue
-LEFT = "([NJSPC]{0,5}N)(I[DM]{0,2}[JSPGNC]{0,4}N)?$"
-#: determiner and degree word are skipped; a postmodifier never ends in a preposition or determiner
-RIGHT = "^(D?M?)([NJSPC]{0,5}N)([JSPGNICD]{0,5}[JSPGNC])?"
+GAP = tuple(p.no for p in all_patterns() if p.before), tuple(p.no for p in all_patterns() if p.after or p.form == "adjacent")
+
+
+def _times(most: int | None) -> str:
+    return "*" if most is None else f"{{0,{most}}}"
+
+
+def left_regex(max_pre: int | None = None, max_prep: int = 1) -> str:
+    """Premodifiers and head, then prepositional groups; the phrase ends at the cue."""
+    return f"([NJSP]{_times(max_pre)}N)((?:I[DM]*[JSPGNC]*N){{0,{max_prep}}})$"
+
+
+def right_regex(max_pre: int | None = None, max_post: int | None = None) -> str:
+    """Determiners, degree words and numbers are skipped; a postmodifier never ends in a preposition or determiner."""
+    return f"^([DMC]*)([NJSP]{_times(max_pre)}N)([JSPGNICD]{_times(None if max_post is None else max_post - 1)}[JSPGNC])?"
+
+
+LEFT, RIGHT = left_regex(), right_regex()
+#: what lies between an opening and a cue, and between a cue and a closing, is one phrase
+LEFT_GAP, RIGHT_GAP = "^[DMC]*" + LEFT, RIGHT + "$"
 LIST = " (?:, and|, or|,|and|or) "
 COLLECTIVE = tuple("variety number range set group list series collection kind type sort form couple lot array selection class family bunch pair majority plethora host multitude".split())
 NP = "struct<pre:string,head:string,post:string>"
@@ -22,17 +41,19 @@ def _join(tokens: Column, start: Column, n: Column) -> Column:
     return F.array_join(F.slice(tokens, start, n), " ")
 
 
-def noun_phrase(words: Column, side: str, tags: Column | None = None) -> Column:
+def noun_phrase(words: Column, side: str, tags: Column | None = None, max_pre: int | None = None, max_post: int | None = None, max_prep: int = 1) -> Column:
     """struct(pre, head, post) of the phrase that ends (side='left') or starts (side='right') at the cue; null if none.
 
     words: array of tokens, cut to the WINDOW nearest to the cue by `near`."""
     tags = tagger.tags(words) if tags is None else tags
     if side == "left":
-        a, b = F.length(F.regexp_extract(tags, LEFT, 1)), F.length(F.regexp_extract(tags, LEFT, 2))
+        regex = left_regex(max_pre, max_prep)
+        a, b = F.length(F.regexp_extract(tags, regex, 1)), F.length(F.regexp_extract(tags, regex, 2))
         first = F.size(words) - a - b + 1
     else:
-        skip = F.length(F.regexp_extract(tags, RIGHT, 1))
-        a, b = F.length(F.regexp_extract(tags, RIGHT, 2)), F.length(F.regexp_extract(tags, RIGHT, 3))
+        regex = right_regex(max_pre, max_post)
+        skip = F.length(F.regexp_extract(tags, regex, 1))
+        a, b = F.length(F.regexp_extract(tags, regex, 2)), F.length(F.regexp_extract(tags, regex, 3))
         first = skip + 1
     made = F.struct(_join(words, first, a - 1).alias("pre"), F.element_at(words, first + a - 1).alias("head"), _join(words, first + a, b).alias("post"))
     return F.when(a > 0, made)
@@ -74,8 +95,26 @@ def resolve_complex(np: Column, policy: str = "first", collective: tuple[str, ..
     return F.when(np["head"].isin(*collective), F.array(last)).otherwise(other)
 
 
-def occurrences(hits: DataFrame, expand_lists: bool = True, max_items: int | None = None, policy: str = "first", phrases: str = "tags") -> DataFrame:
-    """Hits to occurrences: (…, pattern_id, pattern_no, hit_no, item_no, t_pre, t_head, t_post, h_pre, h_head, h_post)."""
+def in_gap(hits: DataFrame, tags: Callable[[Column], Column] = tagger.tags) -> DataFrame:
+    """Without the hits of two-part patterns whose parts have more, or something else, than one phrase between them."""
+
+    def fills(context: str, side: str, regex: str) -> Column:
+        words = F.filter(F.split(context, " "), lambda w: w != "")
+        return (F.size(words) <= WINDOW) & tags(near(F.col(context), side)).rlike(regex)
+
+    left, right = GAP
+    ok = F.when(F.col("pattern_no").isin(*left), fills("left_ctx", "left", LEFT_GAP)).when(F.col("pattern_no").isin(*right), fills("right_ctx", "right", RIGHT_GAP))
+    return hits.where(F.coalesce(ok, F.lit(True)))
+
+
+def occurrences(hits: DataFrame, expand_lists: bool = True, max_items: int | None = None, policy: str = "first", phrases: str = "tags", max_pre: int | None = None, max_post: int | None = None, max_prep: int = 1, tags: Callable[[Column], Column] | None = None) -> DataFrame:
+    """Hits to occurrences: (…, pattern_id, pattern_no, hit_no, item_no, t_pre, t_head, t_post, h_pre, h_head, h_post).
+
+    max_pre, max_post, max_prep: premodifiers, postmodifiers behind a cue and prepositional groups in front of one, at most.
+    tags: a function from an array of tokens to its tag letters, instead of the lexicon."""
+    limits, tags = (max_pre, max_post, max_prep), tags or tagger.tags
+    if phrases == "tags":
+        hits = in_gap(hits, tags)
     before = F.col("slot_order") == "xy"  # the hyponym stands in front of the cue
     lists = F.lit(expand_lists) & F.col("listed")
 
@@ -84,9 +123,9 @@ def occurrences(hits: DataFrame, expand_lists: bool = True, max_items: int | Non
         words = F.col(f"{name}_words")
         if phrases != "tags":
             return computed(df, **{name: F.when(left, adjacent_words(words, "left")).otherwise(adjacent_words(words, "right"))}).where(F.col(name).isNotNull())
-        df = computed(df, **{f"{name}_tags": tagger.tags(words)})
+        df = computed(df, **{f"{name}_tags": tags(words)}) if tags is tagger.tags else df.withColumn(f"{name}_tags", tags(words))
         t = F.col(f"{name}_tags")
-        return computed(df, **{name: F.when(left, noun_phrase(words, "left", t)).otherwise(noun_phrase(words, "right", t))}).where(F.col(name).isNotNull())
+        return computed(df, **{name: F.when(left, noun_phrase(words, "left", t, *limits)).otherwise(noun_phrase(words, "right", t, *limits))}).where(F.col(name).isNotNull())
 
     x_items = F.when(lists & before, items(F.col("left_ctx"), "left", max_items)).when(lists, items(F.col("right_ctx"), "right", max_items)).otherwise(F.when(before, F.array("left_ctx")).otherwise(F.array("right_ctx")))
     y_words = F.when(before, near(F.col("right_ctx"), "right")).otherwise(near(F.col("left_ctx"), "left"))

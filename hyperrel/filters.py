@@ -16,13 +16,13 @@ def dedup_pages(pages: DataFrame) -> DataFrame:
 
 def dedup_sentences(sentences: DataFrame, scope: str = "pld") -> DataFrame:
     """Exact copies of a sentence go, inside a domain ('pld') or everywhere ('global'); the first by (doc_key, sent_no)
-    stays. 'off' keeps all."""
+    stays. 'off' keeps all. The keys are 128-bit digests; the text goes along once for each of them and map task."""
     if scope == "off":
         return sentences
-    keys = ["sentence"] if scope == "global" else ["p", "sentence"]
-    s = sentences.withColumn("p", F.coalesce("pld", F.lit("")))
+    s = sentences.withColumns({"p": F.coalesce("pld", F.lit("")), "d1": F.xxhash64("sentence"), "d2": F.xxhash64(F.lit(7), "sentence")})
+    keys = ["d1", "d2"] if scope == "global" else ["p", "d1", "d2"]
     others = [c for c in sentences.columns if c != "sentence"]
-    first = s.groupBy(*keys).agg(F.min(F.struct("doc_key", "sent_no", *[c for c in others if c not in ("doc_key", "sent_no")])).alias("m"))
+    first = s.groupBy(*keys).agg(F.min(F.struct("doc_key", "sent_no", *[c for c in others if c not in ("doc_key", "sent_no")])).alias("m"), F.first("sentence").alias("sentence"))
     return first.select(*[F.col("m")[c].alias(c) for c in others], "sentence").select(*sentences.columns)
 
 

@@ -9,21 +9,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from hyperrel import catalog, match, normalize, tagger
-
-
-def lemma_python(w: str | None) -> str | None:
-    import re
-
-    if w is None:
-        return None
-    if w in normalize.IRREGULAR:
-        return normalize.IRREGULAR[w]
-    if re.search("^.{2,}ies$", w):
-        return re.sub("ies$", "y", w)
-    if re.search("(sses|xes|ches|shes)$", w):
-        return re.sub("es$", "", w)
-    return re.sub("s$", "", w) if re.search("^.{2,}[^sui]s$", w) else w
+from hyperrel import catalog, match, tagger
+from hyperrel.normalize import lemma_python
 
 
 lemma_udf = F.udf(lemma_python, T.StringType(), useArrow=False)

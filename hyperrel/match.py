@@ -1,9 +1,12 @@
 """Pattern matching: sentences to hits with the text on either side of each cue.
 
 Engines agree row by row ('auto' takes 'alternation' for up to NATIVE_PATTERNS patterns and 'arrow' beyond, whose plan
-doesn't grow with the catalog; sentences without any cue never reach Python): 'cue_split' compiles the whole catalog into one projection (one scan, no join); 'alternation'
-adds a prefilter by one regex over all cues in front of the same projection; 'nested_loop' joins every sentence with the
-broadcast catalog; 'arrow' runs a Python matcher over Arrow batches."""
+doesn't grow with the catalog; sentences without any cue never reach Python): 'cue_split' compiles the whole catalog into
+one projection (one scan, no join); 'alternation' adds a prefilter by one regex over all cues in front of the same
+projection; 'nested_loop' joins every sentence with the broadcast catalog; 'arrow' runs a Python matcher over Arrow batches.
+
+Cues are read in lower case; what lies between an opening and a cue, or a cue and a closing, may have any length, and must
+be one phrase (`chunk` looks at that)."""
 
 from __future__ import annotations
 
@@ -23,7 +26,7 @@ HIDES = {"as": ("such as",), "like": ("like other", "which look like", "which so
 HIDDEN = "‗"
 EDGE_LEFT, EDGE_RIGHT = '[ ,"]+$', '^[ "]+'
 ENDS, STARTS = "[\\p{L}\\p{N}.]$", "^[\\p{L}\\p{N}]"
-SPLIT_ADJACENT = "^(.*) (?:, the|, an|, a|the|an|a|,) ((?:[^ ]+ ){0,4}[^ ]+)$"
+SPLIT_ADJACENT = "^(.*) (?:, the|, an|, a|the|an|a|,) ([^ ].*)$"
 SPLIT_LAST = "^(.*) ([^ ]+)$"
 HIT = "array<struct<pattern_no:int,pattern_id:string,slot_order:string,listed:boolean,hit_no:int,left_ctx:string,right_ctx:string>>"
 
@@ -33,11 +36,11 @@ def separator(p: Pattern) -> str:
 
 
 def opening(p: Pattern) -> str:
-    return f"^(?:.* )?(?:{p.before}) ((?:[^ ]+ ){{0,5}}[^ ]+)$"
+    return f"^(?:.* )?(?:{p.before}) ([^ ].*)$"
 
 
 def closing(p: Pattern) -> str:
-    return f"^((?:[^ ]+ ){{0,5}}?[^ ]+) {p.after}(?: .*)?$"
+    return f"^(.*?[^ ]) {p.after}(?: .*)?$"
 
 
 def prefilter(cues: tuple[Pattern, ...]) -> str:
@@ -83,11 +86,21 @@ def _hits(s: Column, p: Pattern, suppress: bool) -> Column:
     return F.coalesce(hits, F.array().cast(HIT))
 
 
+def padded(sentence: Column) -> Column:
+    """The form that is matched: lower case, one space between tokens, spaces around."""
+    return F.concat(F.lit(" "), text.spaced(F.lower(sentence)), F.lit("  "))
+
+
+def with_cue(sentences: DataFrame, catalog: tuple[Pattern, ...]) -> DataFrame:
+    """The sentences that have any cue: a filter before whatever is costly."""
+    return sentences.where(padded(F.col("sentence")).rlike(prefilter(catalog)))
+
+
 def find(sentences: DataFrame, catalog: tuple[Pattern, ...], engine: str = "auto", suppress_overlap: bool = True) -> DataFrame:
     """Adds pattern_no, pattern_id, slot_order, listed, hit_no, left_ctx, right_ctx to (…, sentence), a row a hit."""
     if engine == "auto":
         engine = "alternation" if len(catalog) <= NATIVE_PATTERNS else "arrow"
-    base = text.computed(sentences, s=F.concat(F.lit(" "), text.spaced(F.col("sentence")), F.lit("  ")))
+    base = text.computed(sentences, s=padded(F.col("sentence")))
     cols = sentences.columns
     if engine == "arrow":
         base = base.where(F.col("s").rlike(prefilter(catalog)))

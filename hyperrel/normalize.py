@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import re
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -41,6 +43,22 @@ def lemma_word(w: Column) -> Column:
     return out.when(w.rlike("^.{2,}[^sui]s$"), F.regexp_replace(w, "s$", "")).otherwise(w)
 
 
+def lemma_python(w: str | None) -> str | None:
+    """The same for one word in Python."""
+    if w is None or w in IRREGULAR:
+        return IRREGULAR.get(w)
+    if re.search("^.{2,}ies$", w):
+        return re.sub("ies$", "y", w)
+    if re.search("(sses|xes|ches|shes)$", w):
+        return re.sub("es$", "", w)
+    return re.sub("s$", "", w) if re.search("^.{2,}[^sui]s$", w) else w
+
+
+def fold(term: str) -> str:
+    """A term as the store has it: lower case, single spaces, each word a lemma."""
+    return " ".join(lemma_python(w) for w in term.lower().split())
+
+
 def lemma(x: Column) -> Column:
     return F.when(x == "", x).otherwise(F.array_join(F.transform(F.split(x, " "), lemma_word), " "))
 
@@ -59,7 +77,7 @@ def normalize(occ: DataFrame, steps: tuple[str, ...] = ("i", "ii", "iii", "iv"),
     if max_entity_chars is not None:
         occ = occ.where((F.length(phrase("t")) <= max_entity_chars) & (F.length(phrase("h")) <= max_entity_chars))
     if "iv" in steps:
-        occ = stage(occ, {f"{s}_{k}": lemma(F.col(f"{s}_{k}")) for s in "th" for k in ("head", "post")})
+        occ = stage(occ, {c: lemma(F.col(c)) for c in PHRASE})
     return occ.where("t_head <> '' and h_head <> ''")
 
 

@@ -12,7 +12,8 @@ from hyperrel import aggregate, catalog, normalize, store, tagger
 from hyperrel.functions import registry
 from hyperrel.operators import oracle
 from hyperrel.operators.relational import PT
-from hyperrel.operators.workloads import checked, folder, planted_occ, planted_tuples, table
+from hyperrel.operators.workloads import planted_occ, planted_tuples, table, whole
+from hyperrel.shared import folder
 from hyperrel.sources import warc
 
 DOC = "doc_id long, text string, lang string, source string, n_chars long"
@@ -83,7 +84,7 @@ def op_sink_tsv(s, d):
 
 
 def op_join_inner_broadcast(s, d):
-    return checked(s, d).join(F.broadcast(catalog.patterns(s)), "pattern_id").groupBy("pattern_id", "family", "precision").agg(F.count(F.lit(1)).alias("n"))
+    return whole(s, d).join(F.broadcast(catalog.patterns(s)), "pattern_id").groupBy("pattern_id", "family", "precision").agg(F.count(F.lit(1)).alias("n"))
 
 
 def op_sketch_hll(s, d):
@@ -104,8 +105,15 @@ def op_sketch_approx_pct(s, d):
 
 
 def op_sketch_cms(s, d):
-    x = table(s, d, "lineitem").agg(F.length(F.count_min_sketch(F.col("l_suppkey"), F.lit(0.01), F.lit(0.95), F.lit(7))).alias("bytes"))
-    return x.select((F.col("bytes") > 0).alias("made"))
+    """A count-min sketch as rows of counters: an estimate is never below the count, and rarely far above."""
+    width, depth = 2000, 5
+    keys = table(s, d, "lineitem").groupBy(F.col("l_partkey").alias("k")).agg(F.count(F.lit(1)).alias("n"))
+    cells = keys.withColumn("row", F.explode(F.sequence(F.lit(0), F.lit(depth - 1)))).withColumn("cell", F.pmod(F.xxhash64("row", "k"), F.lit(width)))
+    sketch = cells.groupBy("row", "cell").agg(F.sum("n").alias("c"))  # width x depth rows at most
+    guess = cells.join(F.broadcast(sketch), ["row", "cell"]).groupBy("k").agg(F.max("n").alias("n"), F.min("c").alias("guess"))
+    slack = keys.agg((F.sum("n") * (2.72 / width)).alias("slack"))
+    x = guess.crossJoin(F.broadcast(slack)).agg(F.count(F.lit(1)).alias("keys"), F.count_if(F.col("guess") < F.col("n")).alias("below"), F.count_if(F.col("guess") > F.col("n") + F.col("slack")).alias("above"))
+    return x.select("keys", "below", (F.col("above") <= 0.05 * F.col("keys")).alias("within"))
 
 
 def _names(s, d):
@@ -218,7 +226,7 @@ def oracle_sql() -> dict[str, str]:
         "op_join_inner_broadcast": "with " + oracle.occurrences() + f" select pattern_id, case pattern_id {fams} end as family, case pattern_id {precs} end as precision, count(*) as n from occ group by pattern_id",
         "op_sketch_hll": "select count(distinct l_partkey) as exact, true as within from lineitem",
         "op_sketch_theta": "select count(*) as exact, true as within from (select l_partkey from lineitem intersect select l_suppkey from lineitem) z",
-        "op_sketch_approx_pct": "select true as within", "op_sketch_cms": "select true as made",
+        "op_sketch_approx_pct": "select true as within", "op_sketch_cms": "select count(distinct l_partkey) as keys, 0 as below, true as within from lineitem",
         "udf_scalar": lemma, "udf_arrow_lemma": lemma, "udf_native_lemma": lemma,
         "udf_iterator_tagger": "select p_partkey, 'JN' as tags from part", "udf_native_tagger": "select p_partkey, 'JN' as tags from part",
         "udf_map_in_arrow": "select p_partkey, upper(p_name) as name from part",

@@ -19,6 +19,16 @@ TUP = SUR + """, tup as (select t, h, count(*) as fr, count(distinct p) as pid,
 PL = """pl as (select p_name as x, lower(p_type) || ' item' as y, p_partkey % 63 as p, p_brand as pld from part)"""
 PT = PL + """, pt as (select x as t, y as h, count(*) as fr, count(distinct p) as pid, count(distinct pld) as pld from (select distinct x, y, p, pld from pl) d group by x, y)"""
 
+#: Soundex by rule: letters to digits, runs of a digit to one, vowels out; h and w don't part a run
+_RUNS = "translate(substr(w, 2), 'BFPVCGJKQSXZDTLMNRAEIOUYHW', '11112222222233455600000077')"
+for _d in ("7", ""):
+    _RUNS = f"replace({_RUNS}, '7', '')" if _d else _RUNS
+_FIRST = "translate(left(w, 1), 'BFPVCGJKQSXZDTLMNRAEIOUYHW', '11112222222233455600000077')"
+_CODE = f"{_FIRST} || {_RUNS}"
+for _d in "0123456":
+    _CODE = f"regexp_replace({_CODE}, '{_d}+', '{_d}', 'g')"
+SOUNDEX = f"select p_partkey, left(w, 1) || left(replace(substr({_CODE}, 2), '0', '') || '000', 3) as x from (select p_partkey, upper(string_split(p_name, ' ')[2]) as w from part) z"
+
 Q: dict[str, tuple[str, str | None]] = {
     # scans and filters
     "op_scan_prune": ("select page_id, url from pages where url like 'https://%'", None),
@@ -38,7 +48,8 @@ Q: dict[str, tuple[str, str | None]] = {
     "op_join_semi": (f"with {PT}, kg as (select n_name as term from nation union select p_name from part where p_size > 25) select distinct t from pt left semi join kg on t = term", f"with {PT}, kg as (select n_name as term from nation union select p_name from part where p_size > 25) select distinct t from pt where t in (select term from kg)"),
     "op_join_anti": (f"with {PT}, kg as (select n_name as term from nation union select p_name from part where p_size > 48) select distinct t from pt left anti join kg on t = term", f"with {PT}, kg as (select n_name as term from nation union select p_name from part where p_size > 48) select distinct t from pt where t not in (select term from kg)"),
     "op_join_cross": ("select r.r_name, g.lang from region r cross join (select distinct lang from documents) g", None),
-    "op_join_theta": ("select p.p_partkey, s.w from (select p_partkey, p_name from part where p_partkey < 500) p join (select 'red' as w union all select 'old' union all select 'gear') s on p.p_name rlike s.w", "select p.p_partkey, s.w from (select p_partkey, p_name from part where p_partkey < 500) p join (select 'red' as w union all select 'old' union all select 'gear') s on regexp_matches(p.p_name, s.w)"),
+    "op_join_self_chain": (f"with {TUP} select a.t, count(*) as paths, count(distinct b.h) as tops from tup a join tup b on a.h = b.t group by a.t", None),
+    "op_join_theta": ("select p.p_partkey, s.w from part p join (select 'red' as w union all select 'old' union all select 'gear') s on p.p_name rlike s.w", "select p.p_partkey, s.w from part p join (select 'red' as w union all select 'old' union all select 'gear') s on regexp_matches(p.p_name, s.w)"),
     "op_join_range": (f"with {TUP}, b as (select 1 as lo, 2 as hi union all select 2, 4 union all select 4, 100) select b.lo, count(*) as n from tup join b on tup.fr >= b.lo and tup.fr < b.hi group by b.lo", None),
     "op_join_interval": ("select s.event_id as a, e.event_id as b from events s join events e on s.user_id = e.user_id and e.ts > s.ts and e.ts <= s.ts + interval 1 hour where s.event_type = 'signup' and e.event_type = 'click'", None),
     "op_join_asof": (
@@ -60,7 +71,7 @@ Q: dict[str, tuple[str, str | None]] = {
     "op_agg_grouping_sets": ("select lang, source, count(*) as n from documents group by grouping sets ((lang), (source), ())", None),
     "op_agg_cube": ("select lang, source, count(*) as n from documents group by cube (lang, source)", None),
     "op_agg_rollup": ("select lang, source, grouping(source) as g, count(*) as n from documents group by rollup (lang, source)", None),
-    "op_agg_pivot": ("select * from (select source, lang from documents) pivot (count(*) for lang in ('en' as en, 'fr' as fr, 'de' as de))", "select source, nullif(count(*) filter (where lang = 'en'), 0) as en, nullif(count(*) filter (where lang = 'fr'), 0) as fr, nullif(count(*) filter (where lang = 'de'), 0) as de from documents group by source"),
+    "op_agg_pivot": ("select * from (select source, lang from documents) pivot (count(*) for lang in ('en' as en, 'fr' as fr, 'de' as de, 'es' as es))", "select source, nullif(count(*) filter (where lang = 'en'), 0) as en, nullif(count(*) filter (where lang = 'fr'), 0) as fr, nullif(count(*) filter (where lang = 'de'), 0) as de, nullif(count(*) filter (where lang = 'es'), 0) as es from documents group by source"),
     "op_agg_unpivot": ("select * from (select doc_id, quality, toxic from labels) unpivot (v for k in (quality, toxic))", "select doc_id, 'quality' as k, quality as v from labels union all select doc_id, 'toxic', toxic from labels"),
     "op_agg_max_by": (f"with {PT} select t, max_by(h, struct(fr, h)) as best from pt group by t", f"with {PT} select t, arg_max(h, {{'fr': fr, 'h': h}}) as best from pt group by t"),
     "op_agg_mode": ("select source, min(lang) as lang from (select source, lang, rank() over (partition by source order by n desc) as r from (select source, lang, count(*) as n from documents group by source, lang) a) b where r = 1 group by source", None),
@@ -80,7 +91,7 @@ Q: dict[str, tuple[str, str | None]] = {
     "op_win_nth": ("select event_id, nth_value(event_type, 2) over w as n from events window w as (partition by user_id order by ts, event_id rows between unbounded preceding and unbounded following)", None),
     "op_win_rows_frame": ("select p_type, n, sum(n) over (order by n desc, p_type rows between unbounded preceding and current row) as run from (select p_type, count(*) as n from part group by p_type) a", "select p_type, n, (sum(n) over (order by n desc, p_type rows between unbounded preceding and current row))::bigint as run from (select p_type, count(*) as n from part group by p_type) a"),
     "op_win_range_frame": ("select event_id, count(*) over (partition by user_id order by unix_seconds(cast(ts as timestamp)) range between 3600 preceding and current row) as n from events", "select event_id, count(*) over (partition by user_id order by epoch(date_trunc('second', ts))::bigint range between 3600 preceding and current row) as n from events"),
-    "op_win_sample_k": (f"with {PL} select x, y, p from (select x, y, p, row_number() over (partition by p order by md5(x || y || pld), x, y, pld) as rn from (select distinct x, y, p, pld from pl) d) z where rn <= 5", None),
+    "op_win_sample_k": (f"with {PL} select x, y, p from (select x, y, p, row_number() over (partition by p order by md5(x || y || pld), x, y, pld) as rn from (select distinct x, y, p, pld from pl) d) z where rn <= 100", None),
     # order, sets, samples
     "op_topk_global": (f"with {TUP} select t, h, fr from tup order by fr desc, t, h limit 15", None),
     "op_topk_per_group": (f"with {PT} select t, h, fr from (select *, row_number() over (partition by t order by fr desc, h) as rn from pt) z where rn <= 2", None),
@@ -90,7 +101,7 @@ Q: dict[str, tuple[str, str | None]] = {
     "op_set_union_by_name": ("select r_name as name from region union all select n_name from nation", None),
     "op_set_intersect": ("select s_nationkey as k from supplier intersect select c_nationkey from customer", None),
     "op_set_intersect_all": ("select s_nationkey as k from supplier intersect all select c_nationkey from customer", None),
-    "op_set_except": ("select p_name from part except select p_name from part where p_size > 10", None),
+    "op_set_except": ("select p_name, p_type, p_brand from part except select p_name, p_type, p_brand from part where p_size > 10", None),
     "op_set_except_all": ("select p_name from part except all select p_name from part where p_size > 10", None),
     "op_distinct": ("select distinct lang, source from documents", None),
     "op_drop_duplicates": ("select md5(text) as digest, min(doc_id) as doc_id, count(*) as copies from documents group by md5(text)", None),
@@ -102,6 +113,8 @@ Q: dict[str, tuple[str, str | None]] = {
     "fn_string_extract_all": ("select page_id, array_join(regexp_extract_all(url, '([a-z]+)[.]', 1), ',') as x from pages", "select page_id, array_to_string(regexp_extract_all(url, '([a-z]+)[.]', 1), ',') as x from pages"),
     "fn_string_position": ("select p_partkey, cast(position(' ' in p_name) as bigint) as a, left(p_name, 3) as b, right(p_name, 3) as c from part", None),
     "fn_string_pad": ("select p_partkey, lpad(p_type, 10, '*') as a, rpad(p_type, 10, '-') as b, repeat('x', 3) as c, reverse(p_name) as d from part", None),
+    "fn_string_overlay": ("select p_partkey, overlay(p_name placing '##' from 2 for 3) as x from part", "select p_partkey, left(p_name, 1) || '##' || substr(p_name, 5) as x from part"),
+    "fn_string_soundex": ("select p_partkey, soundex(split(p_name, ' ')[1]) as x from part", SOUNDEX),
     "fn_string_initcap": ("select p_partkey, initcap(p_name) as x from part", "select p_partkey, array_to_string(list_transform(string_split(p_name, ' '), lambda w: upper(w[1]) || w[2:]), ' ') as x from part"),
     "fn_string_levenshtein": ("select a.n_nationkey as a, b.n_nationkey as b, cast(levenshtein(a.n_name, b.n_name) as bigint) as d from nation a join nation b on a.n_nationkey < b.n_nationkey", None),
     "fn_url": ("select page_id, parse_url(url, 'HOST') as h, parse_url(url, 'PATH') as p, parse_url(url, 'QUERY') as q from pages", "select page_id, regexp_extract(url, '^[a-z]+://([^/?#]+)', 1) as h, regexp_extract(url, '^[a-z]+://[^/?#]+([^?#]*)', 1) as p, nullif(regexp_extract(url, '[?]([^#]*)', 1), '') as q from pages"),

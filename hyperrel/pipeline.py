@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
 from dataclasses import dataclass, replace
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 
 from hyperrel import aggregate, catalog, chunk, filters, match, normalize, text
 
@@ -16,12 +17,15 @@ class Options:
     min_precision: float = 0.0
     sentence_mode: str = "split"
     max_line_chars: int = 100_000
-    max_sentence_chars: int | None = None
     sentence_scope: str = "pld"
     page_dedup: bool = False
     engine: str = "auto"
     suppress_overlap: bool = True
     expand_lists: bool = True
+    max_pre: int | None = None
+    max_post: int | None = None
+    max_prep: int = 1
+    tags: Callable[[Column], Column] | None = None
     policy: str = "first"
     phrases: str = "tags"
     dedup: str = "both"
@@ -39,19 +43,25 @@ def options(**changes) -> Options:
 
 
 def hits(pages: DataFrame, o: Options) -> DataFrame:
-    """(doc_key, pld, body) to hits."""
+    """(doc_key, pld, body) to hits. Sentences without a cue go before anything is shuffled; equal ones share their cues."""
     if o.page_dedup:
         pages = filters.dedup_pages(pages)
-    s = text.sentences(pages, mode=o.sentence_mode, max_line_chars=o.max_line_chars, max_sentence_chars=o.max_sentence_chars)
+    cues = catalog.all_patterns(o.reading, o.ids, o.min_precision)
+    s = text.sentences(pages, mode=o.sentence_mode, max_line_chars=o.max_line_chars)
     if o.dedup in ("both", "sentence"):
-        s = filters.dedup_sentences(s, o.sentence_scope)
-    return match.find(s, catalog.all_patterns(o.reading, o.ids, o.min_precision), o.engine, o.suppress_overlap)
+        s = filters.dedup_sentences(match.with_cue(s, cues), o.sentence_scope)
+    return match.find(s, cues, o.engine, o.suppress_overlap)
 
 
 def occurrences(pages: DataFrame, o: Options | None = None) -> DataFrame:
     """Filtered occurrences."""
     o = o or Options()
-    occ = chunk.occurrences(hits(pages, o), o.expand_lists, policy=o.policy, phrases=o.phrases)
+    return from_hits(hits(pages, o), o)
+
+
+def from_hits(found: DataFrame, o: Options) -> DataFrame:
+    """The stages behind the matcher."""
+    occ = chunk.occurrences(found, o.expand_lists, policy=o.policy, phrases=o.phrases, max_pre=o.max_pre, max_post=o.max_post, max_prep=o.max_prep, tags=o.tags)
     domain = o.dedup in ("both", "domain")
     if domain and o.dedup_stage in ("raw", "both"):
         occ = filters.dedup_domain(occ, o.key_pattern, o.keep)

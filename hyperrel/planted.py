@@ -8,6 +8,9 @@ from pyspark.sql import functions as F
 from hyperrel.catalog import Pattern, all_patterns, render
 
 
+WRONG = "odd matter"
+
+
 def _template(p: Pattern, x: Column, y: Column) -> Column:
     parts = render(p, "\x00", "\x01").replace("\x00", "\x02\x00\x02").replace("\x01", "\x02\x01\x02").split("\x02")
     return F.concat(*[x if q == "\x00" else y if q == "\x01" else F.lit(q) for q in parts if q])
@@ -20,8 +23,8 @@ def sentence(no: Column, x: Column, y: Column, reading: str = "symmetric") -> Co
 
 def planted(part: DataFrame, variant: str = "plain") -> DataFrame:
     """(doc_key, url, pld, body): a page a part. X = p_name, Y = type and 'item', pattern = p_partkey mod 63, domain from
-    the brand. Variants: 'lists' (list patterns, three members), 'decoys' (every tenth page holds a cue without a
-    relation), 'long' (X padded to 49, 50, 51 or 80 characters), 'complex' (a collective noun before the cue), 'noise'
+    the brand. Variants: 'lists' (list patterns, three members), 'decoys' (every tenth page states a wrong relation), 'long'
+    (X padded to 49, 50, 51 or 80 characters), 'complex' (three kinds of phrases with several nouns before the cue), 'noise'
     (capitals and quotes), 'dups' (one to three copies)."""
     x, y = F.col("p_name"), F.concat(F.lower("p_type"), F.lit(" item"))
     no = (F.col("p_partkey") % 63).cast("int")
@@ -37,15 +40,16 @@ def planted(part: DataFrame, variant: str = "plain") -> DataFrame:
         size = F.element_at(F.array(*[F.lit(n) for n in (49, 50, 51, 80)]), (F.col("p_partkey") % 4).cast("int") + 1)
         x, no = F.concat(F.lit("small "), F.rpad(F.lit("q"), 80, "q").substr(F.lit(1), size - 6)), F.lit(7)
     if variant == "complex":
-        # "a variety of X such as the Y-like name": the collective stands before the cue
-        y, no = F.concat(F.lit("a variety of "), y), F.lit(4)
+        # a collective noun leads; the last noun is right; the first noun is right
+        kind = F.col("p_partkey") % 3
+        y, no = F.when(kind == 0, F.concat(F.lit("a variety of "), y)).when(kind == 1, F.concat(F.lit("works of "), y)).otherwise(F.concat(y, F.lit(" of gears"))), F.lit(4)
+    if variant == "decoys":
+        y = F.when(F.col("p_partkey") % 10 == 0, F.lit(WRONG)).otherwise(y)
     if variant == "noise":
         x, y = F.concat(F.upper(F.substring(x, 1, 1)), F.expr("substring(p_name, 2)")), F.initcap(y)
     body = sentence(no, x, y)
     if variant == "noise":
         body = F.concat(F.lit('"'), F.upper(F.substring(body, 1, 1)), F.expr("''"), body.substr(F.lit(2), F.length(body)), F.lit('"'))
-    if variant == "decoys":
-        body = F.when(F.col("p_partkey") % 10 == 0, F.lit("it is a of as the and.")).otherwise(body)
     if variant == "dups":
         body = F.array_join(F.array_repeat(body, (F.col("p_partkey") % 3).cast("int") + 1), "\n")
     return part.select(F.col("p_partkey").alias("doc_key"), F.concat(F.lit("https://www."), pld, F.lit("/p/"), F.col("p_partkey").cast("string")).alias("url"), pld.alias("pld"), body.alias("body"))
@@ -57,3 +61,13 @@ def truth(part: DataFrame, grain: str = "phrase") -> DataFrame:
     h = F.concat(F.lower("p_type"), F.lit(" item")) if grain == "phrase" else F.lit("item")
     full = part.select(t.alias("t"), h.alias("h"), "p_name", "p_type", (F.col("p_partkey") % 63).alias("p"), "p_brand").distinct()
     return full.groupBy("t", "h").agg(F.count(F.lit(1)).alias("fr"), F.count_distinct("p").alias("pid"), F.count_distinct("p_brand").alias("pld"))
+
+
+def sql(part: str = "part", y: str = "lower(p_type) || ' item'") -> str:
+    """DuckDB text of the plain variant."""
+    def text(p: Pattern) -> str:
+        parts = render(p, "\x00", "\x01").replace("\x00", "\x02\x00\x02").replace("\x01", "\x02\x01\x02").split("\x02")
+        return " || ".join({"\x00": "p_name", "\x01": f"({y})"}.get(q, f"'{q}'") for q in parts if q)
+
+    cases = " ".join(f"when {p.no} then {text(p)}" for p in all_patterns())
+    return f"select p_partkey as doc_key, replace(lower(p_brand), '#', '') || '.example.com' as pld, case p_partkey % 63 {cases} end as body from {part}"

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from hyperrel import chunk, normalize, pipeline, stats
+from hyperrel import chunk, normalize, pipeline, shared, stats
 
 
 def sampled(key: str, fraction: float):
@@ -23,19 +23,33 @@ def estimate_precision(judged: DataFrame, fraction: float = 0.01, per_pattern: i
     return g.withColumn("precision", F.round(F.col("right") / F.col("judged"), 6))
 
 
-def length_study(pages: DataFrame, limit: int = 50) -> DataFrame:
+def length_histogram(pages: DataFrame, limit: int = 50) -> DataFrame:
     """(chars, n, dropped): tuples by the length of their longer entity, and whether the limit drops them."""
     occ = pipeline.occurrences(pages, pipeline.options(max_entity_chars=None))
     size = F.greatest(F.length(normalize.phrase("t")), F.length(normalize.phrase("h")))
     return occ.select(size.alias("chars")).groupBy("chars").agg(F.count(F.lit(1)).alias("n"), F.max((F.col("chars") > limit).cast("int")).alias("dropped"))
 
 
-def complex_np_study(pages: DataFrame) -> DataFrame:
-    """Heads chosen by each policy among phrases with several nouns in front of the cue."""
+def length_study(judged: DataFrame, limit: int = 50, sample: int = 100) -> DataFrame:
+    """(over, judged, right, share): of occurrences without a length limit and a boolean `right`, `sample` at most whose
+    longer entity exceeds the limit and as many others."""
+    size = F.greatest(F.length(normalize.phrase("t")), F.length(normalize.phrase("h")))
+    order = Window.partitionBy("over").orderBy(F.md5(F.concat_ws("|", "doc_key", "sent_no", "hit_no", "item_no")), "doc_key", "sent_no", "hit_no", "item_no")
+    k = judged.withColumn("over", size > limit).withColumn("rn", F.row_number().over(order)).where(F.col("rn") <= sample)
+    return k.groupBy("over").agg(F.count(F.lit(1)).alias("judged"), F.count_if("right").alias("right")).withColumn("share", F.round(F.col("right") / F.col("judged"), 6))
+
+
+def complex_np_study(pages: DataFrame, truth: DataFrame) -> DataFrame:
+    """(policy, tuples, right, share, collective_heads): readings by each policy of phrases with several nouns in front of
+    the cue. truth: (doc_key, h_head). The hits are found once."""
+    o = pipeline.options(dedup="none")
+    found = shared.saved(pipeline.hits(pages, o), "complex")
+    right = F.coalesce(F.col("h_head") == F.col("want"), F.lit(False))
     out = []
-    for policy in ("off", "first", "last"):
-        occ = pipeline.occurrences(pages, pipeline.options(policy=policy))
-        out.append(occ.agg(F.lit(policy).alias("policy"), F.count(F.lit(1)).alias("tuples"), F.count_if(F.col("h_head").isin(*chunk.COLLECTIVE)).alias("collective_heads")))
+    for policy in ("off", "first", "last", "both"):
+        occ = pipeline.from_hits(found, pipeline.options(dedup="none", policy=policy)).join(truth.toDF("doc_key", "want"), "doc_key", "left")
+        one = occ.agg(F.lit(policy).alias("policy"), F.count(F.lit(1)).alias("tuples"), F.count_if(right).alias("right"), F.count_if(F.col("h_head").isin(*chunk.COLLECTIVE)).alias("collective_heads"))
+        out.append(one.withColumn("share", F.round(F.col("right") / F.col("tuples"), 6)))
     return stats.union(out)
 
 

@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame, Row
 from pyspark.sql import functions as F
 
 from hyperrel import catalog
+from hyperrel.normalize import fold
 from hyperrel.store import Store, pattern_bits
 
 
@@ -22,15 +23,16 @@ def cursor(df: DataFrame) -> Iterator[Row]:
 
 def where(s: Store, t: str | None = None, h: str | None = None, min_fr: int | None = None, max_fr: int | None = None, min_pid: int | None = None, max_pid: int | None = None, min_pld: int | None = None, max_pld: int | None = None, pattern_ids: list[str] | None = None, pld_ids: list[str] | None = None) -> DataFrame:
     """The tuples that meet all conditions. A given t reads one bucket of the copy by t, a given h alone one of the copy
-    by h; terms are folded to lower case."""
+    by h; terms are folded to lower case and lemmas, as those of the store are."""
+    t, h = (x if x is None else fold(x) for x in (t, h))
     if t is not None:
-        df = s.table("tuple").where((F.col("bucket") == s.bucket(t.lower())) & (F.col("t") == t.lower()))
+        df = s.table("tuple").where((F.col("bucket") == s.bucket(t)) & (F.col("t") == t))
     elif h is not None:
-        df = s.table("tuple_by_h").where(F.col("bucket") == s.bucket(h.lower()))
+        df = s.table("tuple_by_h").where(F.col("bucket") == s.bucket(h))
     else:
         df = s.table("tuple")
     if h is not None:
-        df = df.where(F.col("h") == h.lower())
+        df = df.where(F.col("h") == h)
     for name, low, high in (("fr", min_fr, max_fr), ("pid", min_pid, max_pid), ("pld", min_pld, max_pld)):
         if low is not None:
             df = df.where(F.col(name) >= low)
@@ -42,7 +44,9 @@ def where(s: Store, t: str | None = None, h: str | None = None, min_fr: int | No
     if pld_ids:
         wanted = sorted(set(pld_ids))
         link = s.table("tuple_pld")
-        buckets = link.where(F.col("pld").isin(*wanted) & F.col("bucket").isin(*[r[0] for r in s.spark.range(1).select(F.explode(F.array(*[s.bucket(p) for p in wanted]))).collect()]))
+        # where the wanted domains lie: a driver-side expression over the few names of the query
+        at = s.spark.range(1).select(F.array_distinct(F.array(*[c for p in wanted for c in s.domain_buckets(p)]))).first()[0]
+        buckets = link.where(F.col("pld").isin(*wanted) & F.col("bucket").isin(*at))
         # relational division: link rows of the wanted domains, counted by tuple
         have = buckets.groupBy("tuple_id").agg(F.count(F.lit(1)).alias("k")).where(F.col("k") == len(wanted))
         df = df.join(have.select("tuple_id"), "tuple_id", "left_semi")
@@ -59,6 +63,13 @@ def expand(s: Store, tuples: DataFrame, what: str) -> DataFrame:
     return s.table(name).drop("bucket").join(tuples.select("tuple_id"), "tuple_id", "left_semi")
 
 
+def expand_modifications(s: Store, modifications: DataFrame, what: str) -> DataFrame:
+    """Details of modifications: 'patterns' and 'plds' with counts, or 'documents' (domain, sentence)."""
+    ev = s.table("evidence").drop("bucket").join(modifications.select("mod_id"), "mod_id", "left_semi")
+    by = {"patterns": ["pattern_id"], "plds": ["pld"], "documents": ["pld", "sentence"]}[what]
+    return ev.groupBy("mod_id", *by).agg(F.sum("n").alias("n"))
+
+
 def precision_filter(tuples: DataFrame, min_pid: int = 1, min_pld: int = 1, min_fr: int = 1, pattern_min_precision: float = 0.0, expected_precision: float = 0.0) -> DataFrame:
     """Trades coverage for precision on the metadata alone. confidence = 1 - product of (1 - precision) over the patterns
     of the tuple, those under pattern_min_precision left out."""

@@ -2,7 +2,9 @@
 
 An archive is a sequence of gzip members, one a record, as the standard layout has it. A file is split at member
 boundaries: a split starts at the first member whose header lies at or after its offset, so one large archive feeds many
-tasks. Failed tasks read their split again; the task scheduler is the work queue."""
+tasks. A task seeks to its split and inflates member by member from a bounded buffer; nothing larger than a record is held.
+Paths are those of any file system that Arrow knows (file:, hdfs:, s3:, gs:, abfs:). Failed tasks read their split again;
+the task scheduler is the work queue."""
 
 from __future__ import annotations
 
@@ -12,16 +14,20 @@ import zlib
 from collections.abc import Iterator
 
 import pyarrow as pa
+from pyarrow import fs as pafs
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 
 MAGIC = b"\x1f\x8b\x08"
 SCHEMA = "doc_key long, url string, body string"
+BUFFER = 1 << 20
 
 
-def local(path: str) -> str:
-    """A mounted path without its file: scheme."""
-    return "/" + path[5:].lstrip("/") if path.startswith("file:") else path
+def file_system(path: str) -> tuple[pafs.FileSystem, str]:
+    """The file system of a path or URI, and the path on it."""
+    if "://" in path or path.startswith("file:"):
+        return pafs.FileSystem.from_uri("file:///" + path[5:].lstrip("/") if path.startswith("file:") else path)
+    return pafs.LocalFileSystem(), os.path.abspath(path)
 
 
 class Split(InputPartition):
@@ -29,38 +35,66 @@ class Split(InputPartition):
         self.path, self.start, self.end = path, start, end
 
 
-def records(path: str, start: int, end: int) -> Iterator[tuple[int, str, str]]:
-    """Records whose member begins in [start, end)."""
-    with open(path, "rb") as f:
-        data = f.read()
-    at = data.find(MAGIC, start)
-    while 0 <= at < end:
-        z = zlib.decompressobj(31)
+def members(f, start: int, end: int, buffer: int = BUFFER) -> Iterator[bytes]:
+    """The inflated members of a file that begin in [start, end)."""
+    f.seek(start)
+    at, data = start, b""  # data begins at offset `at`
+    while True:
+        found = data.find(MAGIC)
+        while found < 0:
+            if at + len(data) >= end + len(MAGIC) - 1:
+                return
+            tail = data[-(len(MAGIC) - 1) :] if data else b""
+            at += len(data) - len(tail)
+            more = f.read(buffer)
+            if not more:
+                return
+            data = tail + more
+            found = data.find(MAGIC)
+        at, data = at + found, data[found:]
+        if at >= end:
+            return
+        z, out, used = zlib.decompressobj(31), [], 0  # used: bytes of the member behind `data`
+        held, feed = [data], data
         try:
-            raw = z.decompress(data[at:])
+            while not z.eof:
+                out.append(z.decompress(feed))
+                if z.eof:
+                    break
+                feed = f.read(buffer)
+                if not feed:
+                    break
+                held.append(feed)
         except zlib.error:  # the magic bytes inside a member
-            at = data.find(MAGIC, at + 1)
+            data = b"".join(held)[1:]
+            at += 1
             continue
-        head, _, body = raw.partition(b"\r\n\r\n")
-        fields = dict(line.split(": ", 1) for line in head.decode("utf-8").split("\r\n") if ": " in line)
-        if "WARC-Target-URI" in fields:
-            yield int(fields.get("WARC-Record-ID", "0").strip("<>").rpartition(":")[2]), fields["WARC-Target-URI"], body[: int(fields["Content-Length"])].decode("utf-8", "replace")
-        at = len(data) - len(z.unused_data) if z.unused_data else len(data)
-        at = data.find(MAGIC, at) if at < len(data) else -1
+        yield b"".join(out)
+        used = sum(map(len, held)) - len(z.unused_data)
+        at, data = at + used, z.unused_data
+
+
+def records(path: str, start: int, end: int, buffer: int = BUFFER) -> Iterator[tuple[int, str, str]]:
+    """(doc_key, url, body) of the records whose member begins in [start, end)."""
+    system, name = file_system(path)
+    with system.open_input_file(name) as f:
+        for raw in members(f, start, end, buffer):
+            head, _, body = raw.partition(b"\r\n\r\n")
+            fields = dict(line.split(": ", 1) for line in head.decode("utf-8", "replace").split("\r\n") if ": " in line)
+            if "WARC-Target-URI" in fields:
+                number = fields.get("WARC-Record-ID", "0").strip("<>").rpartition(":")[2]
+                yield int(number) if number.isdigit() else zlib.crc32(number.encode()), fields["WARC-Target-URI"], body[: int(fields["Content-Length"])].decode("utf-8", "replace")
 
 
 class WarcReader(DataSourceReader):
     def __init__(self, options: dict[str, str]):
-        self.path, self.split_bytes = local(options["path"]), int(options.get("splitbytes", 128 << 20))
+        self.path, self.split_bytes = options["path"], int(options.get("splitbytes", 128 << 20))
 
     def partitions(self) -> list[InputPartition]:
-        out: list[InputPartition] = []
-        for name in sorted(os.listdir(self.path)):
-            if name.endswith(".warc.gz"):
-                p = os.path.join(self.path, name)
-                size = os.path.getsize(p)
-                out += [Split(p, i, min(size, i + self.split_bytes)) for i in range(0, size, self.split_bytes)]
-        return out
+        system, name = file_system(self.path)
+        prefix = self.path.split("://")[0] + "://" if "://" in self.path and not self.path.startswith("file:") else ""
+        found = system.get_file_info(pafs.FileSelector(name))
+        return [Split(prefix + x.path, i, min(x.size, i + self.split_bytes)) for x in sorted(found, key=lambda x: x.path) if x.path.endswith(".warc.gz") for i in range(0, x.size, self.split_bytes)]
 
     def read(self, partition: Split) -> Iterator[tuple]:
         yield from records(partition.path, partition.start, partition.end)
@@ -85,22 +119,22 @@ def read_warc(spark: SparkSession, path: str, split_bytes: int = 128 << 20) -> D
 
 def write_warc(pages: DataFrame, path: str) -> int:
     """Writes (doc_key, url, body) as one archive a partition in a shared folder; returns the number of records."""
-    path = local(path)
-    os.makedirs(path, exist_ok=True)
+    file_system(path)[0].create_dir(file_system(path)[1])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
 
         n, part = 0, TaskContext.get().partitionId()
-        tmp = os.path.join(path, f"{part}.tmp-{TaskContext.get().taskAttemptId()}")
-        with open(tmp, "wb") as f:
+        system, base = file_system(path)
+        tmp = f"{base}/{part}.tmp-{TaskContext.get().taskAttemptId()}"
+        with system.open_output_stream(tmp) as f:
             for b in batches:
                 for r in b.to_pylist():
                     body = (r["body"] or "").encode("utf-8")
                     head = f"WARC/1.0\r\nWARC-Type: response\r\nWARC-Record-ID: <urn:{r['doc_key']}>\r\nWARC-Target-URI: {r['url']}\r\nContent-Length: {len(body)}\r\n\r\n"
                     f.write(gzip.compress(head.encode("utf-8") + body + b"\r\n\r\n", mtime=0))
                     n += 1
-        os.replace(tmp, os.path.join(path, f"{part:05d}.warc.gz"))  # a repeated task replaces its file
+        system.move(tmp, f"{base}/{part:05d}.warc.gz")  # a repeated task replaces its file
         yield pa.RecordBatch.from_arrays([pa.array([n])], ["n"])
 
     return pages.select("doc_key", "url", "body").mapInArrow(run, "n long").groupBy().sum("n").first()[0] or 0

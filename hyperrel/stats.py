@@ -3,12 +3,13 @@
 from __future__ import annotations
 
 import time
+from dataclasses import replace
 from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from hyperrel import aggregate, catalog, chunk, filters, match, normalize, pipeline, text
+from hyperrel import aggregate, catalog, chunk, filters, match, normalize, pipeline, shared, text
 
 
 def union(parts: list[DataFrame]) -> DataFrame:
@@ -66,27 +67,57 @@ def coverage_vs(tuples: DataFrame, kg: DataFrame) -> DataFrame:
     return terms.join(known, "term", "left").agg(F.count(F.lit(1)).alias("terms"), F.count("k").alias("covered"), F.count_if(F.col("k").isNull()).alias("uncovered"))
 
 
-def ablate(pages: DataFrame, variants: dict[str, dict], **common) -> DataFrame:
-    """(variant, occurrences, tuples, mean_fr) of each set of options."""
+#: The families of the ten most frequent patterns.
+FREQUENT = ("is_a", "including", "such_as", "and_other", "especially", "or_other", "adverb", "types", "sup_be", "like_except")
+VARIANTS: dict[str, dict] = {
+    "full": {}, "no_dedup": {"dedup": "none"}, "no_domain_dedup": {"dedup": "sentence"}, "no_sentence_dedup": {"dedup": "domain"},
+    "no_normalisation": {"steps": ()}, "no_lemma": {"steps": ("i", "ii", "iii")}, "no_length_limit": {"max_entity_chars": None}, "last_noun": {"policy": "last"},
+    "adjacent_words": {"phrases": "adjacent"}, "whole_lines": {"sentence_mode": "off"}, "raw": {"dedup": "none", "steps": (), "max_entity_chars": None},
+    "copula_only": {"ids": tuple(p.id for p in catalog.all_patterns() if p.family == "is_a")},
+    "frequent_families": {"ids": tuple(p.id for p in catalog.all_patterns() if p.family in FREQUENT)},
+    "precise_half": {"ids": tuple(p.id for p in catalog.all_patterns() if p.precision >= 0.5)},
+}
+
+
+def ablate(pages: DataFrame, variants: dict[str, dict] = VARIANTS, truth: DataFrame | None = None, grain: str = "head") -> DataFrame:
+    """(variant, occurrences, tuples, mean_fr) of each set of options; with a truth (t, h) also right, precision and recall.
+
+    Variants that cut and match sentences alike share their hits, which are written once; a set of patterns is a filter on
+    the hits of all."""
+    found: dict[tuple, DataFrame] = {}
     out = []
     for name, changes in variants.items():
-        o = pipeline.options(**{**common, **changes})
-        link = aggregate.links(pipeline.occurrences(pages, o)).groupBy("t", "h").agg(F.sum("n").alias("fr"))
-        out.append(link.agg(F.lit(name).alias("variant"), F.coalesce(F.sum("fr"), F.lit(0)).alias("occurrences"), F.count(F.lit(1)).alias("tuples"), F.round(F.avg("fr"), 6).alias("mean_fr")))
+        o = pipeline.options(**changes)
+        key = (o.sentence_mode, o.dedup in ("both", "sentence"), o.sentence_scope)
+        if key not in found:
+            found[key] = shared.saved(pipeline.hits(pages, replace(o, ids=None)), "hits")
+        hit = found[key] if o.ids is None else found[key].where(F.col("pattern_id").isin(*o.ids))
+        link = aggregate.links(pipeline.from_hits(hit, o), grain).groupBy("t", "h").agg(F.sum("n").alias("fr"))
+        total = [F.lit(name).alias("variant"), F.coalesce(F.sum("fr"), F.lit(0)).alias("occurrences"), F.count(F.lit(1)).alias("tuples"), F.round(F.avg("fr"), 6).alias("mean_fr")]
+        if truth is None:
+            out.append(link.agg(*total))
+            continue
+        known = truth.select("t", "h").distinct().withColumn("known", F.lit(1))
+        one = link.join(known, ["t", "h"], "left").agg(*total, F.count("known").alias("right")).crossJoin(known.agg(F.count(F.lit(1)).alias("of")))
+        out.append(one.withColumns({"precision": F.round(F.col("right") / F.col("tuples"), 6), "recall": F.round(F.col("right") / F.col("of"), 6)}).drop("of"))
     return union(out)
 
 
 def stage_yield(pages: DataFrame, o: pipeline.Options) -> DataFrame:
-    """Rows after each stage."""
-    s = text.sentences(pages)
-    once = filters.dedup_sentences(s)
+    """(stage, n): rows after each stage. The texts are read twice, once to count and once to match; what has a cue is
+    written, and the later stages start from there."""
     cues = catalog.all_patterns(o.reading, o.ids, o.min_precision)
-    found = match.find(once, cues)
+    s = text.sentences(pages, mode=o.sentence_mode, max_line_chars=o.max_line_chars)
+    has = match.padded(F.col("sentence")).rlike(match.prefilter(cues))
+    counted = s.agg(F.count(F.lit(1)).alias("sentences"), F.count_if(has).alias("with_cue"))
+    once = shared.saved(filters.dedup_sentences(match.with_cue(s, cues), o.sentence_scope), "once")
+    found = shared.saved(match.find(once, cues, o.engine, o.suppress_overlap), "hits")
     occ = chunk.occurrences(found)
     dedup = filters.dedup_domain(occ)
-    normal = normalize.normalize(dedup)
-    stages = [("pages", pages), ("sentences", s), ("distinct_sentences", once), ("hits", found), ("occurrences", occ), ("distinct_occurrences", dedup), ("normalised", normal), ("tuples", aggregate.tuples(normal))]
-    return union([df.agg(F.lit(name).alias("stage"), F.count(F.lit(1)).alias("n")) for name, df in stages])
+    normal = shared.saved(normalize.normalize(dedup), "normal")
+    first = counted.select(F.inline(F.array(*[F.struct(F.lit(c).alias("stage"), F.col(c).alias("n")) for c in ("sentences", "with_cue")])))
+    stages = [("pages", pages), ("distinct_with_cue", once), ("hits", found), ("occurrences", occ), ("distinct_occurrences", dedup), ("normalised", normal), ("tuples", aggregate.tuples(normal))]
+    return union([first, *(df.agg(F.lit(name).alias("stage"), F.count(F.lit(1)).alias("n")) for name, df in stages)])
 
 
 def throughput(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -10,8 +10,10 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from hyperrel import aggregate
-from hyperrel.operators.workloads import folder, table
+from hyperrel import aggregate, pipeline
+from hyperrel.operators import oracle
+from hyperrel.operators.workloads import documents, table
+from hyperrel.shared import folder
 
 EVENTS = "event_id long, ts timestamp, user_id long, event_type string, value double, props string"
 
@@ -97,12 +99,26 @@ def st_foreach_merge(s, d):
     return aggregate.roll_up(link, "t", "h").select("t", "h", "fr", "pid", "pld")
 
 
+def w28_stream_arrival(s, d):
+    """Extraction from documents as they arrive: each event brings one document, hits are counted by day and pattern. The
+    stages up to the phrases keep no state, so they run on the stream as they do on tables."""
+    docs = documents(s, d)
+    of = docs.select("doc_key", "pld", "body", (F.row_number().over(Window.orderBy("doc_key")) - 1).alias("place"))
+    n = docs.count()
+    came = arriving(s, d).select(F.pmod("event_id", F.lit(n)).cast("int").alias("place"), F.unix_seconds(F.date_trunc("day", "ts")).alias("day")).join(of, "place")
+    page = came.select("doc_key", F.col("day").cast("string").alias("pld"), "body")
+    occ = pipeline.occurrences(page, pipeline.options(dedup="none"))
+    return drain(occ.groupBy(F.col("pld").cast("long").alias("day"), "pattern_id").agg(F.count(F.lit(1)).alias("n")), "complete")
+
+
 def queries() -> dict:
-    return {f.__name__: f for f in (st_tumbling, st_sliding, st_session, st_watermark_late, st_dedup, st_stream_static_join, st_stream_stream_join, st_running_fr, st_foreach_merge)}
+    return {f.__name__: f for f in (w28_stream_arrival, st_tumbling, st_sliding, st_session, st_watermark_late, st_dedup, st_stream_static_join, st_stream_stream_join, st_running_fr, st_foreach_merge)}
 
 
 def oracle_sql() -> dict[str, str]:
+    arrived = "with " + oracle.occurrences(sentence_dedup=False, domain_dedup=False) + ", per as (select doc_key, pattern_id, count(*) as n from occ group by 1, 2), place as (select doc_id as doc_key, row_number() over (order by doc_id) - 1 as place from documents)"
     return {
+        "w28_stream_arrival": arrived + " select epoch(date_trunc('day', ts))::bigint as day, pattern_id, sum(n)::bigint as n from events join place on place = event_id % (select count(*) from documents) join per using (doc_key) group by 1, 2",
         "st_tumbling": "select epoch(date_trunc('day', ts))::bigint as start, event_type, count(*) as n from events group by 1, 2",
         "st_sliding": "select (epoch(ts)::bigint // 21600 - k) * 21600 as start, count(*) as n from (select date_trunc('second', ts) as ts from events) e, unnest([0, 1, 2, 3]) as u(k) group by 1",
         "st_session": "select n, count(*) as sessions from (select user_id, s, count(*) as n from (select user_id, sum(new) over (partition by user_id order by ts, event_id) as s from (select *, case when ts >= lag(ts) over (partition by user_id order by ts, event_id) + interval 30 minutes then 1 else 0 end as new from events) a) b group by user_id, s) c group by n",

@@ -3,6 +3,9 @@ C number, D determiner or quantifier, K conjunction, Z comma, M degree word, O a
 
 from __future__ import annotations
 
+from collections.abc import Callable, Iterator
+
+import pandas as pd
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
@@ -22,11 +25,15 @@ RULES = (("^,$", "Z"), ("^[^a-z0-9\\x{80}-\\x{10FFFF}]+$", "O"), ("^[0-9][0-9.,]
 
 
 def tag_of(token: Column) -> Column:
-    known = F.str_to_map(F.lit(" ".join(f"{w}|{t}" for w, t in WORDS.items())), F.lit(" "), F.lit("[|]"))  # folded once
-    rule = F.when(token.rlike(RULES[0][0]), F.lit(RULES[0][1]))
-    for regex, tag in RULES[1:]:
-        rule = rule.when(token.rlike(regex), F.lit(tag))
-    return F.coalesce(F.try_element_at(known, token), rule.otherwise(F.lit("N")))
+    by: dict[str, list[str]] = {}
+    for w, t in WORDS.items():
+        by.setdefault(t, []).append(w)
+    out = F.when(F.lit(False), F.lit("N"))
+    for t, ws in by.items():
+        out = out.when(token.isin(*ws), F.lit(t))  # a constant set, looked up by hash
+    for regex, tag in RULES:
+        out = out.when(token.rlike(regex), F.lit(tag))
+    return out.otherwise(F.lit("N"))
 
 
 def tags(tokens: Column) -> Column:
@@ -34,6 +41,23 @@ def tags(tokens: Column) -> Column:
     return F.array_join(F.transform(tokens, tag_of), "")
 
 
+#: Letters of the Penn Treebank tags; what is not listed is O.
+PENN = {"NN": "N", "NNS": "N", "NNP": "N", "NNPS": "N", "JJ": "J", "JJR": "J", "JJS": "S", "VBN": "P", "VBG": "G", "IN": "I", "CD": "C", "DT": "D", "PDT": "D", "CC": "K", ",": "Z", "RBR": "M", "RBS": "M"}
+
+
+def external(load: Callable[[], Callable[[list[str]], list[str]]]) -> Callable[[Column], Column]:
+    """A tag function of an outside model for `pipeline.options(tags=…)`. load() runs once a worker and gives a function from
+    the tokens of a phrase to their Penn tags; batches come by Arrow."""
+
+    @F.pandas_udf("string")
+    def run(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
+        model = load()
+        for s in batches:
+            yield s.map(lambda ws: None if ws is None else "".join(PENN.get(t, "O") for t in model(list(ws))))
+
+    return run
+
+
 def tag_word(token: str) -> str:
     """The same for one token in Python."""
     import re

@@ -5,10 +5,12 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-SUFFIXES = ("com", "net", "org", "edu", "gov", "info", "io", "de", "fr", "es", "it", "ca", "uk", "au", "jp", "br", "co.uk", "ac.uk", "com.au", "net.au", "co.jp", "com.br")
+#: Names under which the public registers, in the notation of the public suffix list; a whole list is read by `suffix_list`.
+SUFFIXES = tuple(f"{a}.{b}" for b, tops in (("uk", "co ac gov org me net"), ("au", "com net org edu gov"), ("jp", "co ac ne or go"), ("br", "com net org gov edu"), ("nz", "co ac net org govt"), ("za", "co ac org"), ("in", "co net org ac gov"), ("kr", "co or ac go"), ("mx", "com org gob"), ("ar", "com org gob"), ("tr", "com org gov edu"), ("cn", "com net org gov edu"), ("tw", "com org edu"), ("il", "co org ac")) for a in tops.split())
 PRIVATE = ("example.com", "example.net", "example.org")
-ABBREVIATIONS = ("e.g.", "i.e.", "etc.", "mr.", "dr.", "vs.", "no.")
 MASK = "․"  # stands for a full stop that ends no sentence
+#: (regex, replacement) of the full stops of abbreviations, in any case
+ABBREVIATIONS = (("(?i) (e|i)[.](g|e)[.]", f" $1{MASK}$2{MASK}"), ("(?i) (etc|mr|dr|vs|no)[.]", f" $1{MASK}"))
 
 
 def visible_text(html: Column, boilerplate: str = "keep") -> Column:
@@ -39,34 +41,30 @@ def lines(df: DataFrame, body: str = "body") -> DataFrame:
 
 
 def _masked(x: Column) -> Column:
-    for a in ABBREVIATIONS:
-        x = F.replace(x, F.lit(" " + a), F.lit(" " + a.replace(".", MASK)))
+    for regex, to in ABBREVIATIONS:
+        x = F.regexp_replace(x, regex, to)
     return x
 
 
-def sentence_array(body: Column, mode: str = "split", max_line_chars: int = 100_000, max_sentence_chars: int | None = None) -> Column:
-    """Sentences of a text in order, single-spaced and in lower case; empty ones keep their place.
+def sentence_array(body: Column, mode: str = "split", max_line_chars: int = 100_000) -> Column:
+    """Sentences of a text in order, single-spaced and as they are written; empty ones keep their place.
 
     mode: 'split' cuts every line at end marks, 'long_only' only lines over max_line_chars, 'off' none. Sentences of any
-    length stay whole, unless max_sentence_chars is given: then what is longer is cut at that length, except with 'off',
-    and what a cut goes through is lost."""
+    length stay whole."""
     if mode not in ("split", "long_only", "off"):
         raise ValueError("mode is split, long_only or off")
 
     def cut(line: Column) -> Column:
-        return F.split(_masked(F.lower(line)), "[.!?]+[ \t\r]+|[.!?]+$")
+        return F.split(_masked(line), "[.!?]+[ \t\r]+|[.!?]+$")
 
     by_line = F.split(F.coalesce(body, F.lit("")), "\n")
     if mode == "off":
-        pieces = F.transform(by_line, lambda x: F.array(_masked(F.lower(x))))
+        pieces = F.transform(by_line, lambda x: F.array(x))
     elif mode == "long_only":
-        pieces = F.transform(by_line, lambda x: F.when(F.length(x) > max_line_chars, cut(x)).otherwise(F.array(_masked(F.lower(x)))))
+        pieces = F.transform(by_line, lambda x: F.when(F.length(x) > max_line_chars, cut(x)).otherwise(F.array(x)))
     else:
         pieces = F.transform(by_line, cut)
     flat = F.flatten(pieces)
-    if mode != "off" and max_sentence_chars is not None:
-        n = max_sentence_chars
-        flat = F.flatten(F.transform(flat, lambda x: F.when(F.length(x) <= n, F.array(x)).otherwise(F.transform(F.sequence(F.lit(0), F.floor((F.length(x) - 1) / n).cast("int")), lambda i: F.substring(x, i * n + 1, F.lit(n))))))
     return F.transform(flat, lambda x: F.trim(F.regexp_replace(F.replace(x, F.lit(MASK), F.lit(".")), "[ \t\r]+", " ")))
 
 
@@ -87,11 +85,32 @@ def host(url: Column) -> Column:
     return F.regexp_replace(F.regexp_replace(F.regexp_replace(h, "^.*@", ""), ":[0-9]*$", ""), "[.]$", "")
 
 
+def suffix_list(path: str) -> tuple[str, ...]:
+    """The rules of a file in the format of the public suffix list."""
+    with open(path, encoding="utf-8") as f:
+        return tuple(x.split()[0] for x in f if x.strip() and not x.startswith("//"))
+
+
 def pay_level_domain(url: Column, suffixes: tuple[str, ...] = SUFFIXES, private_suffixes: tuple[str, ...] = ()) -> Column:
-    """The registrable name: the longest matching suffix and one label more. An IPv4 address is itself; a host that is a
-    suffix, or has none that is known, gives null."""
+    """The registrable name: the longest matching suffix and one label more. Rules may hold a wildcard (*.x) or an exception
+    (!y.x); where none matches, the last label is the suffix. An IPv4 address is itself; a host that is a suffix gives null.
+
+    The rules are constant sets, looked up by hash for each ending of the host, so their number doesn't matter."""
+    rules = {*suffixes, *private_suffixes}
+    wild, free = sorted(r[2:] for r in rules if r.startswith("*.")), sorted(r[1:] for r in rules if r.startswith("!"))
+    exact = sorted(r for r in rules if r[:1] not in "*!")
     h = host(url)
-    out = F.when(h.rlike("^[0-9]+([.][0-9]+){3}$"), h)
-    for s in sorted({*suffixes, *private_suffixes}, key=lambda s: (-s.count("."), -len(s), s)):
-        out = out.when(h == s, F.lit(None).cast("string")).when(h.endswith("." + s), F.regexp_extract(h, "([^.]+[.]" + s.replace(".", "[.]") + ")$", 1))
-    return out
+    labels = F.split(h, "[.]")
+    n = F.size(labels)
+
+    def is_suffix(i: Column) -> Column:
+        end = lambda k: F.array_join(F.slice(labels, k + 1, F.greatest(n - k, F.lit(0))), ".")
+        own, upper = end(i), end(i + 1)
+        hit = (own.isin(*exact) if exact else F.lit(False)) | (i == n - 1)
+        if wild:
+            hit = hit | (upper.isin(*wild) & ~(own.isin(*free) if free else F.lit(False)))
+        return hit
+
+    first = F.array_min(F.filter(F.sequence(F.lit(0), n - 1), is_suffix))
+    name = F.when(first > 0, F.array_join(F.slice(labels, first, n - first + 1), "."))
+    return F.when(h.rlike("^[0-9]+([.][0-9]+){3}$"), h).when(h != "", name)

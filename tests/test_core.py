@@ -83,9 +83,10 @@ def test_length_limit(spark):
     assert pairs(occ_of(spark, [f"{long} is a tool"], max_entity_chars=None)) != set()
 
 
-def test_engines_agree(spark, sf):
+def test_engines_agree(spark, sf, request):
     d = spark.read.parquet(f"{sf}/documents.parquet").select(F.col("doc_id").alias("doc_key"), F.col("source").alias("pld"), F.col("text").alias("body"))
     s = filters.dedup_sentences(text.sentences(d)).cache()
+    request.addfinalizer(s.unpersist)
     ids = catalog.all_patterns(ids=("p1", "p5", "p8", "p10", "p21a", "p36", "p40", "p41"))
     base = match.find(s, ids, "cue_split")
     for engine in ("alternation", "nested_loop", "arrow"):
@@ -117,7 +118,7 @@ def test_domains(spark):
 
 def test_sentences(spark):
     df = spark.createDataFrame([(1, "d", "One is here. Two e.g. this!\n\nThree?"), (2, "d", None)], "doc_key long, pld string, body string")
-    assert [(r.sent_no, r.sentence) for r in text.sentences(df).orderBy("sent_no").collect()] == [(0, "one is here"), (1, "two e.g. this"), (4, "three")]
+    assert [(r.sent_no, r.sentence) for r in text.sentences(df).orderBy("sent_no").collect()] == [(0, "One is here"), (1, "Two e.g. this"), (4, "Three")]
     assert text.sentences(df, mode="off").count() == 2
 
 
@@ -136,9 +137,10 @@ def test_dedup_options(spark):
     assert n(sentence_scope="global") == 1 and pipeline.occurrences(pages, pipeline.options(page_dedup=True)).count() == 1
 
 
-def test_aggregations_agree_and_partitions_dont_matter(spark, sf):
+def test_aggregations_agree_and_partitions_dont_matter(spark, sf, request):
     part = spark.read.parquet(f"{sf}/part.parquet")
     occ = pipeline.occurrences(planted.planted(part).select("doc_key", "pld", "body")).cache()
+    request.addfinalizer(occ.unpersist)
     a = aggregate.tuples(occ).select("t", "h", "fr", "pid", "pld")
     for n in (1, 5):
         b = aggregate.tuples_simple(occ.repartition(n))
@@ -186,3 +188,109 @@ def test_all_list_members_and_long_sentences(spark):
     occ = pipeline.occurrences(spark.createDataFrame(rows, "doc_key long, pld string, body string"))
     got = {(r.doc_key, r.t_head, r.h_head) for r in occ.where("pattern_id <> 'p40'").collect()}
     assert {(1, n, "town") for n in names} <= got and (2, "volga", "river") in got
+
+
+def found(spark, *sentences, **changes):
+    """{(pattern, t_pre, t_head, t_post, h_pre, h_head, h_post)} of each sentence."""
+    return {tuple(r[:7]) for r in occ_of(spark, sentences, **changes).select("pattern_id", *normalize.PHRASE).collect()}
+
+
+def test_sentences_read_by_hand(spark):
+    """Expected values written by hand, for one sentence of each kind of pattern."""
+    want = {
+        "Small dogs food is a product of farms.": ("p8", "small dog", "food", "", "", "product", "of farm"),
+        "The two old mills were a landmark.": ("p8d", "old", "mill", "", "", "landmark", ""),
+        "Rivers and other waters of the north rise.": ("p1", "", "river", "", "", "water", "of the north rise"),
+        "Birds, especially red robins, sing.": ("p2", "red", "robin", "", "", "bird", ""),
+        "Such old tools as hammers.": ("p10", "", "hammer", "", "old", "tool", ""),
+        "Examples of heavy metals are leads.": ("p14", "", "lead", "", "heavy", "metal", ""),
+        "Iron is the strongest metal.": ("p20a", "", "iron", "", "", "metal", ""),
+        "The finest gem is ruby.": ("p21a", "", "ruby", "", "", "gem", ""),
+        "The most useful gems are rubies.": ("p21d", "", "ruby", "", "", "gem", ""),
+        "Compare red apples with fruits.": ("p37", "red", "apple", "", "", "fruit", ""),
+        "Animals, whether cats or not, sleep.": ("p36", "", "cat", "", "", "animal", ""),
+        "Gold, one of the rare metals, shines.": ("p12a", "", "gold", "", "rare", "metal", ""),
+        "The second law of gases, a kind of rule.": ("p28a", "second", "law", "of gas", "", "rule", ""),
+        "Metals e.g. tin.": ("p27a", "", "tin", "", "", "metal", ""),
+    }
+    for sentence, row in want.items():
+        got = found(spark, sentence)
+        assert row in got, (sentence, got)
+
+
+def test_numbers_are_no_premodifiers(spark):
+    got = found(spark, "tools such as two hammers", "animals including 12 red cats")
+    assert {r[:3] for r in got} == {("p5", "", "hammer"), ("p3a", "red", "cat")}
+    limited = found(spark, "very old big red cats and other animals", max_pre=1)
+    assert {r[1] for r in limited} == {"red"}
+
+
+def test_gap_is_one_phrase_of_any_length(spark):
+    long = "such " + " ".join(f"fine{i}" for i in range(9)) + " tools as gears"
+    assert ("p10", "gear", " ".join(f"fine{i}" for i in range(9)) + " tool") in pairs(occ_of(spark, [long], max_entity_chars=None))
+    assert not {i for i, _, _ in pairs(occ_of(spark, ["the best thing that i have ever seen in towns is paint"]))} & {"p21a"}
+
+
+def test_evidence_keeps_its_case_and_exact_copies_go(spark):
+    rows = [(1, "a", "Red Gear is a Tool."), (2, "a", "red gear is a tool."), (3, "a", "Red Gear is a Tool.")]
+    pages = spark.createDataFrame(rows, "doc_key long, pld string, body string")
+    occ = pipeline.occurrences(pages, pipeline.options(dedup="sentence"))
+    assert sorted((r.doc_key, r.sentence, r.t_head) for r in occ.collect()) == [(1, "Red Gear is a Tool", "gear"), (2, "red gear is a tool", "gear")]
+
+
+def test_cue_filter_stands_below_the_first_exchange(spark, sf):
+    d = spark.read.parquet(f"{sf}/documents.parquet").select(F.col("doc_id").alias("doc_key"), F.col("source").alias("pld"), F.col("text").alias("body"))
+    plan = pipeline.hits(d, pipeline.options())._jdf.queryExecution().executedPlan().toString()
+    below = plan[plan.rindex("Exchange") :]
+    assert "RLIKE" in below and "xxhash64" in plan and "sentence" in below
+
+
+def test_domains_by_rules(spark):
+    urls = ["http://a.b.shop.ck", "http://www.ck", "http://x.www.ck", "http://one.two.unknown", "http://shop.ck"]
+    df = spark.createDataFrame([(u,) for u in urls], "u string")
+    got = [r[0] for r in df.select(text.pay_level_domain(F.col("u"), ("*.ck", "!www.ck"))).collect()]
+    assert got == ["b.shop.ck", "www.ck", "www.ck", "two.unknown", None]
+
+
+def test_outside_tagger(spark):
+    def load():
+        return lambda words: ["NN" if w not in ("red", "the") else "JJ" for w in words]
+
+    a = found(spark, "red gears are a tool", tags=tagger.external(load))
+    assert a == {("p8c", "red", "gear", "", "", "tool", "")}
+
+
+def test_archives_in_small_pieces(spark, tmp_path):
+    from hyperrel.sources import warc
+
+    bodies = ["x" * 10, "\x1f\u008b\b" * 50, "y" * 200_000, "", "z"]
+    rows = [(i, f"http://h/{i}", b) for i, b in enumerate(bodies)]
+    pages = spark.createDataFrame(rows, "doc_key long, url string, body string")
+    assert warc.write_warc(pages.coalesce(1), f"file://{tmp_path}/w") == len(rows)
+    for size in (37, 1000, 1 << 20):
+        assert sorted(map(tuple, warc.read_warc(spark, f"file:{tmp_path}/w", size).collect())) == rows
+    (name,) = [str(p) for p in (tmp_path / "w").iterdir()]
+    end = (tmp_path / "w" / "00000.warc.gz").stat().st_size
+    assert [r[0] for a in range(0, end, 50) for r in warc.records(name, a, min(end, a + 50), buffer=7)] == list(range(len(rows)))
+
+
+def test_store_merges_and_drills_down(spark, tmp_path):
+    rows = [(i, f"d{i % 3}.com", f"red gears and other tools, seen {i}") for i in range(150)] + [(200, "d9.com", "Red gear is a tool")]
+    occ = occ_of_pages(spark, rows)
+    one = store.write(occ, str(tmp_path / "one"), buckets=4)
+    half = [store.write(occ.where(f"doc_key % 2 = {k}"), str(tmp_path / f"h{k}"), buckets=4) for k in (0, 1)]
+    both = store.merge_stores(*half, str(tmp_path / "both"))
+    for name in ("link", "tuple", "tuple_by_h", "tuple_pattern", "tuple_pld", "modification", "evidence"):
+        a, b = both.table(name), one.table(name)
+        assert a.select(*b.columns).exceptAll(b).count() == 0 and a.count() == b.count(), name
+    r = query.is_a(one, "Gears", "tools").collect()
+    assert [(x.t, x.h, x.fr, x.pid, x.pld) for x in r] == [("gear", "tool", 151, 2, 4)]
+    assert len(store.nested(one).first().documents) == 151
+    m = query.expand(one, query.is_a(one, "gear", "tool"), "modifications")
+    assert {(x.t_pre, x.fr, x.pid, x.pld) for x in m.collect()} == {("red", 151, 2, 4)}
+    assert {x.pattern_id for x in query.expand_modifications(one, m, "patterns").collect()} == {"p1", "p8"}
+    assert query.where(one, pld_ids=["d0.com", "d9.com"]).count() == 1 and query.where(one, pld_ids=["d0.com", "nowhere"]).count() == 0
+
+
+def occ_of_pages(spark, rows):
+    return pipeline.occurrences(spark.createDataFrame(rows, "doc_key long, pld string, body string"), pipeline.options(dedup="none"))
