@@ -104,7 +104,7 @@ def positions(docs: DataFrame, seed: str = "mix", carry: tuple[str, ...] = (), *
         passes = F.lit(1)
     run = run.withColumns({"middle": middle, "passes": passes.cast("int")}).where("passes > 0")
     run = run.withColumn("epoch", F.explode(F.sequence(F.lit(0), F.col("passes") - 1)))
-    at = F.round(place(F.col("middle") + F.col("epoch") * F.col("total"), F.col("scale"), F.col("segs")), 9)
+    at = F.round(F.when(F.col("total") <= 0, F.lit(0.0)).otherwise(place(F.col("middle") + F.col("epoch") * F.col("total"), F.col("scale"), F.col("segs"))), 9)
     return run.select("doc_id", "source", *carry, "tokens", F.col("epoch").cast("long").alias("epoch"), at.alias("position"), "order_key").orderBy("position", "order_key", "epoch")
 
 

@@ -83,16 +83,17 @@ f as (select doc_id, s, sum(coalesce(new, 0)) over (partition by doc_id order by
 select doc_id, min(s) as start_word, max(s) + {least} - min(s) as n_words from f group by doc_id, i"""
 
 
-def urls_sql() -> str:
+def urls_sql(edges: str | None = None) -> str:
     host = lambda u: f"lower(regexp_extract({u}, '^[A-Za-z][A-Za-z0-9+.-]*://([^/?#]*)', 1))"
     bare = "regexp_replace(regexp_replace(%s, '^.*@', ''), ':[0-9]*$', '')"
     under = lambda h, hosts: "(" + " or ".join(f"{h} = '{x}' or suffix({h}, '.{x}')" for x in hosts) + ")"
+    edges = edges or """select node as x, unnest(regexp_extract_all(html, '(?i)<link[^>]*rel="canonical"[^>]*href="(https?://[^" ]+)"', 1)) as y from n"""
     return f"""with recursive a as (select page_id, url, trim(coalesce(url, '')) as u, html from pages),
 b as (select *, {bare % host('u')} as h, regexp_replace(regexp_replace(u, '^[A-Za-z][A-Za-z0-9+.-]*://[^/?#]*', ''), '#.*$', '') as rest from a),
 c as (select *, regexp_replace(regexp_replace(regexp_replace(rest, '[?].*$', ''), '(/index)?[.](html|htm|php)$', ''), '/+$', '') as path,
  list_sort(list_filter(string_split(case when contains(rest, '?') then regexp_replace(rest, '^[^?]*[?]', '') else '' end, '&'), lambda x: x <> '' and not regexp_matches(x, '^{urls.TRACKING}='))) as kept from b),
 n as (select *, case when h = '' then u else 'http://' || regexp_replace(h, '^(www|m)[.]', '') || path || case when len(kept) > 0 then '?' || array_to_string(kept, '&') else '' end end as node from c),
-e as (select node as x, unnest(regexp_extract_all(html, '(?i)<link[^>]*rel="canonical"[^>]*href="(https?://[^" ]+)"', 1)) as y from n),
+e as ({edges}),
 r as (select node as root, node from n union select r.root, e.y from r join e on r.node = e.x),
 g as (select node, min(root) as resource from r group by node),
 bad as (select distinct resource from n join g using (node) where h <> '' and {under('h', urls.BLOCKED_HOSTS)})
@@ -106,44 +107,36 @@ select a.vec_id as vec_a, b.vec_id as vec_b, case when a.e = b.e then 1.0 else r
  from v a join v b on a.vec_id < b.vec_id where a.e = b.e or list_cosine_similarity(a.e, b.e) >= {cosine} - 1e-9"""
 
 
-def mixing_sql(seed: str = "mix") -> str:
+def mixing_sql(src: str = "documents", p: str = "m", supply: str = "repeat", seed: str = "mix") -> str:
+    """CTEs ending in {p}_out (doc_id, source, tokens, epoch, position, o); o settles ties of position."""
     knots, powers = mixing.KNOTS, mixing.POWERS
-    free = ", ".join(f"case when total > 0 then power(total::double, {p}) else 0 end as f{k}" for k, p in enumerate(powers))
+    free = ", ".join(f"case when total > 0 then power(total::double, {x}) else 0 end as f{k}" for k, x in enumerate(powers))
     weight = ", ".join(f"f{k} / nullif(sum(f{k}) over (), 0) as w{k}" for k in range(len(powers)))
     area, d = "0.0", []
     for k in range(len(knots) - 1):
-        d.append(f"({area}) * corpus as d{k}")
+        d.append(f"({area}) * scale as d{k}")
         area += f" + (w{k} + w{k + 1}) * {float((knots[k + 1] - knots[k]) / 2)}"
-    at = "case "
+    scale = "corpus::double" if supply == "repeat" else f"case when ({area}) > 0 then total / ({area}) else 0.0 end"
+    at = "case when total <= 0 then 0.0 "
     for k in reversed(range(len(knots) - 1)):
         dt = float(knots[k + 1] - knots[k])
-        slope, y = f"((w{k + 1} - w{k}) / {dt})", f"((x - d{k}) / corpus)"
+        slope, y = f"((w{k + 1} - w{k}) / {dt})", f"((x - d{k}) / scale)"
         u = f"2.0 * {y} / (w{k} + sqrt(greatest(w{k} * w{k} + 2.0 * {slope} * {y}, 0.0)))"
         at += f"when d{k} <= x then case when {y} <= 0 then {float(knots[k])} else {float(knots[k])} + least(greatest({u}, 0.0), {dt}) end "
-    return f"""with a as (select doc_id, source, coalesce(source, '') as k, len({_words('text')}) as tokens, md5('{seed}|' || coalesce(doc_id::varchar, '') || '|' || md5(coalesce(text, ''))) as o from documents),
-t as (select k, sum(tokens)::bigint as total from a group by k), f as (select k, total, sum(total) over () as corpus, {free} from t), w as (select *, {weight} from f),
-s as (select *, {', '.join(d)}, ({area}) * corpus as demand from w),
-b as (select a.*, sum(tokens) over (partition by k order by o rows unbounded preceding) - tokens + tokens / 2.0 as middle from a),
-c as (select b.*, s.* exclude (k), case when total <= 0 then 1 when middle > demand then 0 else floor((demand - middle) / total) + 1 end as passes from b join s using (k)),
-e as (select *, unnest(range(passes::bigint)) as epoch from c where passes > 0), x as (select *, middle + epoch * total as x from e)
-select doc_id, source, tokens, epoch, round({at} else 0.0 end, 9) as position from x"""
+    passes = "1" if supply == "match" else "case when total <= 0 then 1 when middle > demand then 0 else floor((demand - middle) / total) + 1 end"
+    return f"""{p}_a as (select doc_id, source, coalesce(source, '') as k, len({_words('text')}) as tokens, md5('{seed}|' || coalesce(doc_id::varchar, '') || '|' || md5(coalesce(text, ''))) as o from {src}),
+{p}_t as (select k, sum(tokens)::bigint as total from {p}_a group by k), {p}_f as (select k, total, sum(total) over () as corpus, {free} from {p}_t), {p}_w as (select *, {weight} from {p}_f),
+{p}_v as (select *, {scale} as scale from {p}_w), {p}_s as (select *, {', '.join(d)}, ({area}) * scale as demand from {p}_v),
+{p}_b as (select a.*, sum(tokens) over (partition by k order by o rows unbounded preceding) - tokens + tokens / 2.0 as middle from {p}_a a),
+{p}_c as (select b.*, s.* exclude (k), {passes} as passes from {p}_b b join {p}_s s using (k)),
+{p}_e as (select *, unnest(range(passes::bigint)) as epoch from {p}_c where passes > 0), {p}_x as (select *, middle + epoch * total as x from {p}_e),
+{p}_out as (select doc_id, source, tokens, epoch, round({at} else 0.0 end, 9) as position, o from {p}_x)"""
 
 
-def packing_sql(src: str, p: str = "k", longest: int = 2048, batch: int = 16384, seed: str = "pack") -> str:
-    """CTEs ending in {p}_out (doc_id, piece_no, start, length, batch_no) over white-space words."""
-    bits = [1 << b for b in range(longest.bit_length() - 2, -1, -1)]
-    small = ", ".join(f"case when (n % {longest}) & {b} <> 0 then {{'start': n - n % {2 * b}, 'length': {b}::bigint}} end" for b in bits)
-    return f"""{p}_1 as (select doc_id, len({_words('text')}) as n from {src}),
-{p}_2 as (select doc_id, list_concat(list_transform(range(n // {longest}), lambda i: {{'start': i * {longest}, 'length': {longest}::bigint}}), list_filter([{small}], lambda z: z is not null)) as ps from {p}_1 where n > 0),
-{p}_3 as (select doc_id, unnest(range(len(ps))) as piece_no, unnest(ps) as z from {p}_2),
-{p}_4 as (select doc_id, piece_no, z.start as start, z.length as length, row_number() over (partition by z.length order by md5('{seed}|' || doc_id || '|' || piece_no || '|' || z.length)) - 1 as rank from {p}_3),
-{p}_out as (select doc_id, piece_no, start, length, rank // greatest(1, {batch} // length) as batch_no from {p}_4)"""
-
-
-#: Mixing with supply='match' orders the documents and leaves none out, so packing sees the same ones.
-PIPELINE = f"""with recursive {quality_sql('documents')}, q_out as (select doc_id, text, lang, source, n_chars from q_all where keep),
-{lines_sql('q_out')}, {near_sql('l_out')}, n_out as (select * from l_out where doc_id not in (select doc_id from n_g)),
-{packing_sql('n_out')} select * from k_out"""
+#: The pipeline up to mixing, whose order packing follows. SQL can't count the BPE tokens that packing needs.
+MIXED = f"""with recursive {quality_sql('documents')}, q_out as (select doc_id, text, lang, source, n_chars from q_all where keep),
+{lines_sql('q_out')}, {near_sql('l_out')}, n_out as (select * from l_out where doc_id not in (select doc_id from n_g)), {mixing_sql('n_out', supply='match')}
+select d.*, row_number() over (order by position, o) - 1 as rank from n_out d join m_out using (doc_id)"""
 
 
 def all_sql() -> dict[str, str]:
@@ -155,8 +148,10 @@ def all_sql() -> dict[str, str]:
         "op2_ngram_join": f"with recursive {near_sql('documents')} select * from n_g",
         "op3_suffix_dedup": repeats_sql(),
         "op5_url_filter": urls_sql(),
+        "op1_bad_host": f"with bad as (select * replace (case when source = (select min(source) from documents) then text || repeat(chr(10) || 'same line', 6) else text end as text) from documents), {quality_sql('bad')} select doc_id, source, failed_rules, host_docs, host_rate, host_suspect, keep from q_all",
+        "op5_redirects": urls_sql("select x, y from (select a.node as x, b.node as y from n a join n b on b.page_id = a.page_id - 1 where a.page_id % 3 <> 0) z union select y, x from (select a.node as x, b.node as y from n a join n b on b.page_id = a.page_id - 1 where a.page_id % 3 <> 0) z"),
         "op6_line_dedup": f"with {lines_sql('documents')} select * from l_out",
         "op7_embedding_pairs": vectors_sql(covertree.COSINE),
-        "op9_mixing": mixing_sql(),
-        "pipeline": PIPELINE,
+        "op9_mixing": f"with {mixing_sql()} select doc_id, source, tokens, epoch, position from m_out",
+        "pipeline_mixed": MIXED,
     }

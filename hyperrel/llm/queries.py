@@ -5,6 +5,7 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from hyperrel.llm import covertree, lines, mixing, ngram_join, oracles, packing, quality, secret_scan, suffix, toxicity, urls
 from hyperrel.llm.common import read
@@ -56,15 +57,43 @@ def host_verdicts(spark: SparkSession, d: str) -> DataFrame:
     return quality.hosts(read(spark, d, "documents"))
 
 
+def bad_host(docs: DataFrame) -> DataFrame:
+    """documents with a host to suspect: whatever the least source has ends in a line that is there six times."""
+    least = docs.agg(F.min("source").alias("least_source"))
+    text = F.when(F.col("source") == F.col("least_source"), F.concat("text", F.repeat(F.lit("\nsame line"), 6))).otherwise(F.col("text"))
+    return docs.crossJoin(F.broadcast(least)).withColumn("text", text).drop("least_source")
+
+
+def op1_bad_host(spark: SparkSession, d: str) -> DataFrame:
+    """Verdicts where a host is suspect, on a table derived from documents."""
+    return quality.assess(bad_host(read(spark, d, "documents")))
+
+
+def op5_redirects(spark: SparkSession, d: str) -> DataFrame:
+    """Decisions where pages are aliases: two of three pages name the one before as canonical, on a table derived from pages."""
+    p = read(spark, d, "pages")
+    before = p.select((F.col("page_id") + 1).alias("page_id"), F.replace("url", F.lit("&"), F.lit("&amp;")).alias("before"))
+    link = F.concat(F.col("html"), F.lit("<link href='"), F.col("before"), F.lit("' rel='canonical'>"))
+    return urls.decide(p.join(before, "page_id", "left").withColumn("html", F.when(F.col("page_id") % 3 != 0, F.coalesce(link, "html")).otherwise(F.col("html"))))
+
+
 def pipeline(spark: SparkSession, d: str) -> DataFrame:
     import corpus_pipeline
 
     return corpus_pipeline.run(spark, d)
 
 
+def pipeline_mixed(spark: SparkSession, d: str) -> DataFrame:
+    """The documents that the pipeline's first four stages leave, with their place in the training order."""
+    import corpus_pipeline
+
+    docs = packing.row_order(corpus_pipeline.run(spark, d, corpus_pipeline.STAGES[:4]), "order_key")
+    return mixing.running(docs.withColumn("all_rows", F.lit(0)), "all_rows", "order_key", F.lit(1).cast("long"), "rank", prefix=8).drop("all_rows", "order_key")
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     ops = [op1_quality_rules, op2_ngram_join, op3_suffix_dedup, op4_packing, op5_url_filter, op6_line_dedup, op7_embedding_pairs, op8_secret_scan, op9_mixing, op10_toxicity, pipeline]
-    return {f.__name__: f for f in ops} | {"op1_host_verdicts": host_verdicts}
+    return {f.__name__: f for f in ops} | {"op1_host_verdicts": host_verdicts, "op1_bad_host": op1_bad_host, "op5_redirects": op5_redirects, "pipeline_mixed": pipeline_mixed}
 
 
 def oracle_sql() -> dict[str, str]:
