@@ -3,6 +3,7 @@ distributed connected components."""
 
 from __future__ import annotations
 
+import re
 import tempfile
 
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -14,13 +15,20 @@ WS = r"[\t\n\x0B\f\r ]+"  # ASCII white space, spelled out so that Java and RE2
 def cut(df: DataFrame) -> DataFrame:
     """Cut the lineage with a reliable checkpoint in the folder that the cluster names in spark.checkpoint.dir.
 
-    Only where that setting is unset (tests, local mode) a temporary folder of our own is used."""
+    Only where that setting is unset and the master is local (tests) a temporary folder of our own is used."""
     sc = df.sparkSession.sparkContext
     if sc.getCheckpointDir() is None:
-        sc.setCheckpointDir(df.sparkSession.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="ckpt-"))
+        sc.setCheckpointDir(shared_folder(df.sparkSession))
     return df.checkpoint(eager=True)
 
 
+def shared_folder(spark: SparkSession) -> str:
+    folder = spark.conf.get("spark.checkpoint.dir", None)
+    if not folder and not re.match(r"local(\[|$)", spark.sparkContext.master):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
+    return folder or tempfile.mkdtemp(prefix="shared-")
+
+
 def fresh(columns: list[str], *names: str) -> list[str]:
     """Names that no column of the input has (compared without case, as Spark resolves them)."""
     taken, out = {c.lower() for c in columns}, []
@@ -32,6 +40,12 @@ def fresh(columns: list[str], *names: str) -> list[str]:
     return out
 
 
+def once(df: DataFrame, **columns: Column) -> DataFrame:
+    """Adds columns through a generator of one row: filters and projections above it can't copy its expressions, so each is
+    evaluated once a row."""
+    return df.select(*[F.col(f"`{c}`") for c in df.columns], F.inline(F.array(F.struct(*[c.alias(k) for k, c in columns.items()]))))
+
+
 def read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{table}.parquet")
 

@@ -14,7 +14,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from hyperrel.llm.common import cut, fresh, n_words
+from hyperrel.llm.common import cut, fresh, n_words, once
 
 BROADCAST_HOSTS = 100_000  # more suspect hosts are joined by a shuffle
 HARD = ("empty", "symbols", "shouting", "stutter", "pipes")
@@ -26,11 +26,11 @@ def _ratio(part: Column, whole: Column) -> Column:
 
 
 def measured(docs: DataFrame, text: str, measures: str, parts: str) -> DataFrame:
-    """Adds the struct column `measures`. Pieces of the text are a projection of their own, so each is made once."""
+    """Adds the struct column `measures`. Pieces of the text are made once, whatever is filtered above."""
     t = F.coalesce(F.col(text), F.lit(""))
     lines = F.filter(F.split(t, "\n"), lambda x: x != "")
     count = lambda cls: F.regexp_count(t, F.lit(cls))
-    split = docs.withColumn(parts, F.struct(n_words(F.col(text)).alias("n"), lines.alias("l"), count(r"[\t\n\x0B\f\r ]").alias("blank"), count(r"[^\p{L}\t\n\x0B\f\r ]").alias("other")))
+    split = once(docs, **{parts: F.struct(n_words(F.col(text)).alias("n"), lines.alias("l"), count(r"[\t\n\x0B\f\r ]").alias("blank"), count(r"[^\p{L}\t\n\x0B\f\r ]").alias("other"))})
     lines = F.col(f"{parts}.l")
     m = {
         "words": F.col(f"{parts}.n"),
@@ -44,7 +44,7 @@ def measured(docs: DataFrame, text: str, measures: str, parts: str) -> DataFrame
         # words that the same word follows
         "stutters": count(r"(?:^|[\t\n\x0B\f\r ])([^\t\n\x0B\f\r ]++)(?=[\t\n\x0B\f\r ]+\1(?:[\t\n\x0B\f\r ]|$))"),
     }
-    return split.withColumn(measures, F.struct(*[c.alias(k) for k, c in m.items()])).drop(parts)
+    return once(split, **{measures: F.struct(*[c.alias(k) for k, c in m.items()])}).drop(parts)
 
 
 def rules(measures: str) -> dict[str, Column]:
@@ -81,7 +81,7 @@ def _flagged(docs: DataFrame, text: str, source: str, failed: str, hard: str, ho
     measures, parts = fresh([*docs.columns, failed, hard, host], "measures", "parts")
     tests = rules(measures)
     names = F.concat_ws(",", *[F.when(tests[r], F.lit(r)) for r in HARD + SOFT])
-    out = measured(docs, text, measures, parts).withColumns({failed: names, host: F.coalesce(F.col(source), F.lit(""))}).drop(measures)
+    out = once(measured(docs, text, measures, parts), **{failed: names, host: F.coalesce(F.col(source), F.lit(""))}).drop(measures)
     return out.withColumn(hard, F.col(failed).rlike("(^|,)(" + "|".join(HARD) + ")(,|$)"))
 
 
