@@ -22,7 +22,7 @@ PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\
 UNSURE = np.zeros(256, bool)
 UNSURE[[0xC2, 0xE1, 0xE2, 0xE3]] = True
 _LOADED: dict[str, object] = {}
-_SEEN: dict[int, int] = {}
+_SEEN: dict[str, dict[int, int]] = {}
 MOST_SEEN = 600_000
 
 
@@ -54,14 +54,15 @@ def count_tokens(column: pa.Array, vocabulary: str | None = None) -> np.ndarray:
         starts = np.flatnonzero(cut)
         ends = np.append(starts[1:], len(data))
         uniq, first, back = np.unique(K.span_hashes(data, starts, ends), return_index=True, return_inverse=True)
-        if len(_SEEN) > MOST_SEEN:
-            _SEEN.clear()
+        seen = _SEEN.setdefault(vocabulary or VOCABULARY, {})
+        if len(seen) > MOST_SEEN:
+            seen.clear()
         counts = np.empty(len(uniq), np.int64)
         raw = data.tobytes()
         for k, (h, f) in enumerate(zip(uniq.tolist(), first.tolist())):
-            n = _SEEN.get(h)
+            n = seen.get(h)
             if n is None:
-                n = _SEEN[h] = len(enc.encode_ordinary(raw[starts[f] : ends[f]].decode("utf-8", "replace")))
+                n = seen[h] = len(enc.encode_ordinary(raw[starts[f] : ends[f]].decode("utf-8", "replace")))
             counts[k] = n
         sums = np.concatenate([[0], np.cumsum(counts[back])])
         at = np.searchsorted(starts, offs)
