@@ -7,6 +7,7 @@ from hyperrel.catalog import Pattern, all_patterns
 
 COPULA = ("p8", "p8b", "p8c", "p8d")
 DOCS = "select doc_id as doc_key, coalesce(source, '') as pld, text as body from documents"
+ONCE = f"select * from ({DOCS}) a where doc_key in (select min(doc_key) from ({DOCS}) b group by md5(body))"
 PHRASE = ["t_pre", "t_head", "t_post", "h_pre", "h_head", "h_post"]
 
 
@@ -23,7 +24,8 @@ def sentences(pages: str = DOCS, mode: str = "split", z: str = "") -> str:
     masked = "l"
     for regex, to in text.ABBREVIATIONS:
         masked = _sub(masked, regex, to)
-    parts = f"regexp_split_to_array({masked}, '[.!?]+[ \\t\\r]+|[.!?]+$')" if mode == "split" else "[l]"
+    parts = f"regexp_split_to_array({masked}, '[.!?]+[ \\t\\r]+|[.!?]+$')"
+    parts = {"split": parts, "off": "[l]", "long_only": f"case when length(l) > 100000 then {parts} else [l] end"}[mode]
     return f"""{z}pg as ({pages}),
 {z}l1 as (select doc_key, pld, flatten(list_transform(string_split(body, chr(10)), lambda l: {parts})) as ss from {z}pg where body is not null),
 {z}l3 as (select doc_key, pld, unnest(range(len(ss))) as sent_no, unnest(ss) as x from {z}l1),

@@ -83,6 +83,11 @@ def w04_pattern_precision(s, d):
     return quality.estimate_precision(judged, fraction=1.0)
 
 
+def w04_kept_patterns(s, d):
+    """What is left of the catalog without the patterns of low estimated precision."""
+    return catalog.exclude(catalog.patterns(s), w04_pattern_precision(s, d), 0.9).select("pattern_id", "family")
+
+
 def w05_length_histogram(s, d):
     return quality.length_histogram(planted.planted(table(s, d, "part"), "long").select("doc_key", "pld", "body"))
 
@@ -282,7 +287,7 @@ def ablations_planted(s, d):
     """On the corpus with decoys, against the truth: what each variant gains and loses."""
     part = table(s, d, "part")
     truth = planted.truth(part.where("p_partkey % 10 <> 0")).select("t", "h")
-    keep = {k: v for k, v in stats.VARIANTS.items() if k not in ("adjacent_words", "raw", "no_normalisation", "whole_lines")}
+    keep = {k: v for k, v in stats.VARIANTS.items() if k not in ("adjacent_words", "raw", "no_normalisation", "whole_lines", "split_long_lines", "replica_pages_out")}
     return stats.ablate(planted.planted(part, "decoys").select("doc_key", "pld", "body"), keep, truth, "phrase")
 
 
@@ -328,7 +333,7 @@ def pay_level_domains(s, d):
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    names = [w01_extract_documents, w01_all_patterns, w01_conversations, w02_extract_pages, w03_extract_planted, w03_planted_heads, w03_planted_lists, w04_pattern_precision, w05_length_histogram, w05_length_study, w06_complex_np, w07_table3, w07_table3_sketch, w08_top_patterns, w09_top_pairs, w09_surrogate_pairs, w10_top_domains, w10_page_domains, w11_tuple_card, all_tuples, w12_by_hyponym, w13_by_hypernym, w14_pair, w15_thresholds, w16_pattern_ids_all, w17_pld_ids_all, w18_modifications, store_layouts, store_layout_costs, w19_dedup_effect, w20_line_lengths, w21_throughput, w22_tsv_roundtrip, w23_kg_coverage, w24_long_tail, w25_column_typing, w26_two_step_chain, w27_incremental, w29_surrogate_pipeline, ablations, ablations_planted, engines_agree, two_phase, precision_filter, tradeoff, recall, stage_yield, pattern_catalog, pay_level_domains]
+    names = [w01_extract_documents, w01_all_patterns, w01_conversations, w02_extract_pages, w03_extract_planted, w03_planted_heads, w03_planted_lists, w04_pattern_precision, w04_kept_patterns, w05_length_histogram, w05_length_study, w06_complex_np, w07_table3, w07_table3_sketch, w08_top_patterns, w09_top_pairs, w09_surrogate_pairs, w10_top_domains, w10_page_domains, w11_tuple_card, all_tuples, w12_by_hyponym, w13_by_hypernym, w14_pair, w15_thresholds, w16_pattern_ids_all, w17_pld_ids_all, w18_modifications, store_layouts, store_layout_costs, w19_dedup_effect, w20_line_lengths, w21_throughput, w22_tsv_roundtrip, w23_kg_coverage, w24_long_tail, w25_column_typing, w26_two_step_chain, w27_incremental, w29_surrogate_pipeline, ablations, ablations_planted, engines_agree, two_phase, precision_filter, tradeoff, recall, stage_yield, pattern_catalog, pay_level_domains]
     return {f.__name__: f for f in names}
 
 
@@ -358,7 +363,7 @@ def oracle_sql() -> dict[str, str]:
     visible = f"trim(regexp_replace(regexp_replace({visible}, '[ \\t\\r]+', ' ', 'g'), '( ?\\n ?)+', chr(10), 'g'), ' ' || chr(10))"
     html = f"select page_id as doc_key, coalesce(regexp_extract(regexp_extract(url, '^[a-z]+://([^/?#]+)', 1), '([^.]+[.]example[.](?:com|net|org))$', 1), '') as pld, {visible} as body from pages"
     talk = "select conv_id * 1000000 + turn as doc_key, coalesce(role, '') as pld, text as body from conversations"
-    switches = {"no_dedup": dict(sentence_dedup=False, domain_dedup=False), "no_domain_dedup": dict(domain_dedup=False), "no_sentence_dedup": dict(sentence_dedup=False), "no_normalisation": dict(steps=False), "no_lemma": dict(lemma=False), "no_length_limit": dict(max_entity_chars=None), "last_noun": dict(policy="last"), "adjacent_words": dict(phrases="adjacent"), "whole_lines": dict(mode="off"), "raw": dict(sentence_dedup=False, domain_dedup=False, steps=False, max_entity_chars=None)}
+    switches = {"no_dedup": dict(sentence_dedup=False, domain_dedup=False), "no_domain_dedup": dict(domain_dedup=False), "no_sentence_dedup": dict(sentence_dedup=False), "no_normalisation": dict(steps=False), "no_lemma": dict(lemma=False), "no_length_limit": dict(max_entity_chars=None), "last_noun": dict(policy="last"), "adjacent_words": dict(phrases="adjacent"), "whole_lines": dict(mode="off"), "split_long_lines": dict(mode="long_only"), "replica_pages_out": dict(pages=oracle.ONCE), "raw": dict(sentence_dedup=False, domain_dedup=False, steps=False, max_entity_chars=None)}
     one = lambda name, z, cond="true": f"select '{name}' as variant, coalesce(sum(fr), 0)::bigint as occurrences, {figures} from (select t_head, h_head, count(*) as fr from {z}occ where {cond} group by 1, 2) a"
     among = lambda k: "pattern_id in (" + ", ".join(f"'{i}'" for i in stats.VARIANTS[k]["ids"]) + ")"
     subsets = ("copula_only", "frequent_families", "precise_half")
@@ -421,4 +426,5 @@ def oracle_sql() -> dict[str, str]:
         "w06_complex_np": "with n as (select count(*) filter (where p_partkey % 3 = 0) as a, count(*) filter (where p_partkey % 3 = 1) as b, count(*) filter (where p_partkey % 3 = 2) as c from part), z as (select 'off' as policy, a + b + c as tuples, c as \"right\", a as collective_heads from n union all select 'first', a + b + c, a + c, 0 from n union all select 'last', a + b + c, a + b, 0 from n union all select 'both', a + 2 * b + 2 * c, a + b + c, 0 from n) select *, round(\"right\" / tuples, 6) as share from z",
         "tradeoff": f"with {decoy}, grid as (select unnest([1, 2, 1, 1, 2, 3]) as a, unnest([1, 1, 2, 1, 2, 2]) as b, unnest([1, 1, 1, 2, 2, 2]) as c) select a as min_fr, b as min_pid, c as min_pld, count(*) as kept, count(*) filter (where (t, h) in (select t, h from tr)) as right from pt, grid where fr >= a and pid >= b and pld >= c group by 1, 2, 3",
     }
+    out["w04_kept_patterns"] = f"select pattern_id, {families} as family from ({out['w04_pattern_precision']}) z where precision >= 0.9"
     return {k: v for k, v in out.items() if v}

@@ -61,12 +61,21 @@ def occurrences(pages: DataFrame, o: Options | None = None) -> DataFrame:
 
 def from_hits(found: DataFrame, o: Options) -> DataFrame:
     """The stages behind the matcher."""
+    return finish(raw(found, o), o)
+
+
+def raw(found: DataFrame, o: Options) -> DataFrame:
+    """Hits to occurrences, each once a domain."""
     occ = chunk.occurrences(found, o.expand_lists, policy=o.policy, phrases=o.phrases, max_pre=o.max_pre, max_post=o.max_post, max_prep=o.max_prep, tags=o.tags)
-    domain = o.dedup in ("both", "domain")
-    if domain and o.dedup_stage in ("raw", "both"):
+    if o.dedup in ("both", "domain") and o.dedup_stage in ("raw", "both"):
         occ = filters.dedup_domain(occ, o.key_pattern, o.keep)
+    return occ
+
+
+def finish(occ: DataFrame, o: Options) -> DataFrame:
+    """Normalised occurrences."""
     occ = normalize.normalize(occ, o.steps, o.max_entity_chars, o.keep_genitive)
-    if domain and o.dedup_stage in ("normalized", "both"):
+    if o.dedup in ("both", "domain") and o.dedup_stage in ("normalized", "both"):
         occ = filters.dedup_domain(occ, o.key_pattern, o.keep)
     return occ
 

@@ -72,7 +72,7 @@ FREQUENT = ("is_a", "including", "such_as", "and_other", "especially", "or_other
 VARIANTS: dict[str, dict] = {
     "full": {}, "no_dedup": {"dedup": "none"}, "no_domain_dedup": {"dedup": "sentence"}, "no_sentence_dedup": {"dedup": "domain"},
     "no_normalisation": {"steps": ()}, "no_lemma": {"steps": ("i", "ii", "iii")}, "no_length_limit": {"max_entity_chars": None}, "last_noun": {"policy": "last"},
-    "adjacent_words": {"phrases": "adjacent"}, "whole_lines": {"sentence_mode": "off"}, "raw": {"dedup": "none", "steps": (), "max_entity_chars": None},
+    "adjacent_words": {"phrases": "adjacent"}, "whole_lines": {"sentence_mode": "off"}, "split_long_lines": {"sentence_mode": "long_only"}, "replica_pages_out": {"page_dedup": True}, "raw": {"dedup": "none", "steps": (), "max_entity_chars": None},
     "copula_only": {"ids": tuple(p.id for p in catalog.all_patterns() if p.family == "is_a")},
     "frequent_families": {"ids": tuple(p.id for p in catalog.all_patterns() if p.family in FREQUENT)},
     "precise_half": {"ids": tuple(p.id for p in catalog.all_patterns() if p.precision >= 0.5)},
@@ -82,17 +82,21 @@ VARIANTS: dict[str, dict] = {
 def ablate(pages: DataFrame, variants: dict[str, dict] = VARIANTS, truth: DataFrame | None = None, grain: str = "head") -> DataFrame:
     """(variant, occurrences, tuples, mean_fr) of each set of options; with a truth (t, h) also right, precision and recall.
 
-    Variants that cut and match sentences alike share their hits, which are written once; a set of patterns is a filter on
-    the hits of all."""
+    Variants that cut and match sentences alike share their hits, those that read phrases alike too share the occurrences
+    before normalisation; both are written once. A set of patterns is a filter on the occurrences of all."""
     found: dict[tuple, DataFrame] = {}
+    read: dict[tuple, DataFrame] = {}
     out = []
     for name, changes in variants.items():
         o = pipeline.options(**changes)
-        key = (o.sentence_mode, o.dedup in ("both", "sentence"), o.sentence_scope)
+        key = (o.sentence_mode, o.dedup in ("both", "sentence"), o.sentence_scope, o.page_dedup)
         if key not in found:
             found[key] = shared.saved(pipeline.hits(pages, replace(o, ids=None)), "hits")
-        hit = found[key] if o.ids is None else found[key].where(F.col("pattern_id").isin(*o.ids))
-        link = aggregate.links(pipeline.from_hits(hit, o), grain).groupBy("t", "h").agg(F.sum("n").alias("fr"))
+        phrases = (*key, o.policy, o.phrases, o.dedup)
+        if phrases not in read:
+            read[phrases] = shared.saved(pipeline.raw(found[key], replace(o, ids=None)).drop("sentence"), "occurrences")
+        occ = read[phrases] if o.ids is None else read[phrases].where(F.col("pattern_id").isin(*o.ids))
+        link = aggregate.links(pipeline.finish(occ, o), grain).groupBy("t", "h").agg(F.sum("n").alias("fr"))
         total = [F.lit(name).alias("variant"), F.coalesce(F.sum("fr"), F.lit(0)).alias("occurrences"), F.count(F.lit(1)).alias("tuples"), F.round(F.avg("fr"), 6).alias("mean_fr")]
         if truth is None:
             out.append(link.agg(*total))
@@ -121,11 +125,14 @@ def stage_yield(pages: DataFrame, o: pipeline.Options) -> DataFrame:
 
 
 def throughput(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """(metric, value) of a timed extraction over documents: pages and megabytes a core hour."""
+    """(metric, value) of a timed extraction over documents: what was read, with how many cores and how long, and pages and
+    megabytes a core hour."""
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select(F.col("doc_id").alias("doc_key"), F.col("source").alias("pld"), F.col("text").alias("body"))
     began = time.time()
     tuples = pipeline.run(docs).count()
-    hours = (time.time() - began) / 3600 * spark.sparkContext.defaultParallelism
+    seconds, cores = time.time() - began, spark.sparkContext.defaultParallelism
+    hours = seconds / 3600 * cores
+    files = docs.select(F.input_file_name().alias("f")).distinct().count()
     n, size = docs.agg(F.count(F.lit(1)), F.sum(F.octet_length("body"))).first()
-    rows = [("pages", float(n)), ("megabytes", size / 1e6), ("tuples", float(tuples)), ("pages_core_hour", n / hours), ("megabytes_core_hour", size / 1e6 / hours)]
+    rows = [("files", float(files)), ("cores", float(cores)), ("elapsed_seconds", seconds), ("core_hours", hours), ("pages", float(n)), ("megabytes", size / 1e6), ("tuples", float(tuples)), ("pages_core_hour", n / hours), ("megabytes_core_hour", size / 1e6 / hours)]
     return spark.createDataFrame(rows, "metric string, value double")

@@ -119,6 +119,7 @@ def oracle_sql() -> dict[str, str]:
     arrived = "with " + oracle.occurrences(sentence_dedup=False, domain_dedup=False) + ", per as (select doc_key, pattern_id, count(*) as n from occ group by 1, 2), place as (select doc_id as doc_key, row_number() over (order by doc_id) - 1 as place from documents)"
     return {
         "w28_stream_arrival": arrived + " select epoch(date_trunc('day', ts))::bigint as day, pattern_id, sum(n)::bigint as n from events join place on place = event_id % (select count(*) from documents) join per using (doc_key) group by 1, 2",
+        "st_watermark_late": "select epoch(day)::bigint as start, n from (select date_trunc('day', ts) as day, count(*) as n from events group by 1) a where day + interval 1 day <= (select max(ts) from events) - interval 2 hour",
         "st_tumbling": "select epoch(date_trunc('day', ts))::bigint as start, event_type, count(*) as n from events group by 1, 2",
         "st_sliding": "select (epoch(ts)::bigint // 21600 - k) * 21600 as start, count(*) as n from (select date_trunc('second', ts) as ts from events) e, unnest([0, 1, 2, 3]) as u(k) group by 1",
         "st_session": "select n, count(*) as sessions from (select user_id, s, count(*) as n from (select user_id, sum(new) over (partition by user_id order by ts, event_id) as s from (select *, case when ts >= lag(ts) over (partition by user_id order by ts, event_id) + interval 30 minutes then 1 else 0 end as new from events) a) b group by user_id, s) c group by n",
