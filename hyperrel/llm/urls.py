@@ -94,32 +94,49 @@ def targets(page: DataFrame) -> DataFrame:
     return page.select("node", "url", "base", "to").mapInArrow(run, "a string, to string")
 
 
-def _under(h: Column, hosts: tuple[str, ...]) -> Column:
-    out = F.lit(False)
-    for x in hosts:
-        out = out | (h == x) | h.endswith("." + x)
-    return out
+def _endings(h: Column) -> Column:
+    """The host and its parent domains."""
+    labels = F.split(h, "[.]")
+    return F.transform(F.sequence(F.lit(1), F.size(labels)), lambda i: F.array_join(F.slice(labels, i, F.size(labels) - i + 1), "."))
 
 
-def decide(pages: DataFrame, redirects: DataFrame | None = None, blocked_hosts: tuple[str, ...] = BLOCKED_HOSTS, allowed_hosts: tuple[str, ...] = ALLOWED_HOSTS, blocked_urls: tuple[str, ...] = (), allowed_urls: tuple[str, ...] = ()) -> DataFrame:
+Rules = tuple[str, ...] | DataFrame
+
+
+def _ruled(df: DataFrame, name: str, hosts: Rules, urls: Rules) -> DataFrame:
+    """Adds the boolean column `name`: the row's host, a parent of it, or its url is named. Tuples are constant sets, looked
+    up by hash; tables of rules (host) and (url), of any size, are joined on the distinct hosts and urls."""
+    out, hit = df, F.lit(False)
+    for rules, column in ((hosts, "host"), (urls, "url")):
+        if isinstance(rules, DataFrame):
+            mark = f"{name}_{column}"
+            keys = df.select(column).where(F.col(column).isNotNull()).distinct()
+            ends = keys.select(column, F.explode(_endings(F.col(column)) if column == "host" else F.array(column)).alias("ending"))
+            named = ends.join(rules.select(F.lower(column).alias("ending") if column == "host" else F.col(column).alias("ending")).distinct(), "ending", "left_semi").select(column).distinct()
+            out = out.join(named.withColumn(mark, F.lit(True)), column, "left")
+            hit = hit | F.coalesce(F.col(mark), F.lit(False))
+        elif rules:
+            hit = hit | (F.exists(_endings(F.col("host")), lambda x: x.isin(*rules)) if column == "host" else F.coalesce(F.col("url").isin(*rules), F.lit(False)))
+    return out.withColumn(name, hit & (F.col("host") != "")).select(*df.columns, name)
+
+
+def decide(pages: DataFrame, redirects: DataFrame | None = None, blocked_hosts: Rules = BLOCKED_HOSTS, allowed_hosts: Rules = ALLOWED_HOSTS, blocked_urls: Rules = (), allowed_urls: Rules = ()) -> DataFrame:
     """(page_id, url, resource, decision, reason): decision = allow, block or pass; resource names the component.
 
-    redirects: optional (source_url, target_url). Nodes of the graph are normal forms, so that a URL and its normal form
-    are one node, and the graph to iterate over has only the edges that links and redirects add."""
+    redirects: optional (source_url, target_url). Rules are tuples, or tables with a column host or url. Nodes of the graph
+    are normal forms, so that a URL and its normal form are one node, and the graph to iterate over has only the edges that
+    links and redirects add."""
     page = pages.select("page_id", "url", normal(F.col("url")).alias("node"), host(F.col("url")).alias("host"), F.when(F.lower("html").rlike(r"canonical|http-equiv"), links(F.col("html"))).alias("to"), F.when(F.lower("html").contains("<base"), _attribute(F.element_at(F.filter(_tags(F.col("html"), "base"), lambda x: _attribute(x, "href") != ""), 1), "href")).alias("base"))
-    known = page.select("page_id", "url", "node", "host")
+    known = _ruled(_ruled(page.select("page_id", "url", "node", "host"), "own", blocked_hosts, blocked_urls), "allowed", allowed_hosts, allowed_urls)
     hops = targets(page.where(F.size("to") > 0)).select("a", normal(F.col("to")).alias("b"), host(F.col("to")).alias("hb"))
     if redirects is not None:
         r = redirects.where("source_url is not null and target_url is not null")
         hops = hops.unionByName(r.select(normal(F.col("source_url")).alias("a"), normal(F.col("target_url")).alias("b"), host(F.col("target_url")).alias("hb")))
     roots = connected_components(hops, "a", "b")
-    member = known.select("node", "host", "url").union(hops.select(F.col("b"), F.col("hb"), F.col("b")))
-    rule = _under(F.col("host"), blocked_hosts) | (F.col("url").isin(*blocked_urls) if blocked_urls else F.lit(False))
-    blocked = member.where(rule & (F.col("host") != "")).select("node").distinct()
+    led = _ruled(hops.select(F.col("b").alias("node"), F.col("hb").alias("host"), F.col("b").alias("url")).distinct(), "own", blocked_hosts, blocked_urls)
+    blocked = known.where("own").select("node").union(led.where("own").select("node")).distinct()
     bad = blocked.join(roots, "node", "left").select(F.coalesce("root", "node").alias("resource")).distinct().withColumn("bad", F.lit(True))
-    allow = (_under(F.col("host"), allowed_hosts) | (F.col("url").isin(*allowed_urls) if allowed_urls else F.lit(False))) & (F.col("host") != "")
-    own = rule & (F.col("host") != "")
     out = known.join(roots, "node", "left").withColumn("resource", F.coalesce("root", "node")).join(bad, "resource", "left")
-    decision = F.when(allow, F.lit("allow")).when(F.col("bad"), F.lit("block")).otherwise(F.lit("pass"))
-    reason = F.when(allow, F.lit("allow rule")).when(F.col("bad") & own, F.lit("block rule")).when(F.col("bad"), F.lit("alias")).otherwise(F.lit("none"))
-    return out.select("page_id", "url", "resource", F.coalesce(decision, F.lit("pass")).alias("decision"), F.coalesce(reason, F.lit("none")).alias("reason"))
+    decision = F.when(F.col("allowed"), F.lit("allow")).when(F.col("bad"), F.lit("block")).otherwise(F.lit("pass"))
+    reason = F.when(F.col("allowed"), F.lit("allow rule")).when(F.col("bad") & F.col("own"), F.lit("block rule")).when(F.col("bad"), F.lit("alias")).otherwise(F.lit("none"))
+    return out.select("page_id", "url", "resource", decision.alias("decision"), reason.alias("reason"))
