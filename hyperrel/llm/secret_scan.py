@@ -6,7 +6,9 @@ would dilute its ratio, so the parts of a run between separators, and what is le
 words, are scored beside the run itself; the part with the least characters a token is reported if that is less than
 `ratio` under a tiktoken vocabulary, after known harmless kinds are excluded: hexadecimal digests of usual lengths,
 UUIDs, plain numbers, and identifiers made of words, without a part as long as a secret. A digest or UUID that is assigned
-to a key name (token = "...") is no known digest but a credential, and is scored.
+to a key name (token = "...") is no known digest but a credential, and is scored. Letters of one case alone may be a word
+of a language that the vocabulary hardly has (2.2 to 2.4 characters a token): they need less than WORD_RATIO, which 99 % of
+random letters meet.
 
 The found string itself is not written out: the result has its SHA-256, its first characters and its length.
 
@@ -27,7 +29,7 @@ from hyperrel.llm.common import once
 from hyperrel.llm.tokens import count_tokens
 
 RUN = r"[A-Za-z0-9+/_=.\-]"
-SHORTEST, RATIO = 16, 2.4
+SHORTEST, RATIO, WORD_RATIO = 16, 2.4, 2.2
 DIGESTS = (32, 40, 48, 56, 64, 96, 128)
 #: a key name and an assignment, up to the value
 KEY = r"""(?i:token|secret|passw(?:or)?d|passphrase|pwd|api[_\-]?key|(?:access|auth|private|account|client)[_\-]?key|credentials?|bearer)["']?[\t ]*(?:=>|:=|[=:])[\t ]*["']?"""
@@ -98,6 +100,7 @@ def find_secrets(docs: DataFrame, vocabulary: str | None = None, shortest: int =
     split = found.withColumn("part", F.explode(parts(F.col("s"), shortest))).where((F.col("part") == F.col("s")) | ~harmless(F.col("part"), shortest))
     scored = split.select("doc_id", "s", "occurrences", "part").mapInArrow(run, f"doc_id {kind}, s string, occurrences long, part string, n_tokens long")
     per = F.length("part") / F.col("n_tokens")
-    low = scored.where(per < ratio).groupBy("doc_id", "s", "occurrences").agg(F.min(F.struct(per.alias("per"), F.length("part").alias("n_chars"), "part", "n_tokens")).alias("m"))
+    word = F.col("part").rlike("^([A-Z]?[a-z]+|[A-Z]+)$")
+    low = scored.where(per < F.when(word, F.least(F.lit(WORD_RATIO), F.lit(ratio))).otherwise(F.lit(ratio))).groupBy("doc_id", "s", "occurrences").agg(F.min(F.struct(per.alias("per"), F.length("part").alias("n_chars"), "part", "n_tokens")).alias("m"))
     found = low.groupBy("doc_id", F.col("m.part").alias("s"), F.col("m.n_tokens").alias("n_tokens")).agg(F.sum("occurrences").alias("occurrences"))
     return found.select("doc_id", F.sha2("s", 256).alias("secret_sha256"), F.substring("s", 1, 4).alias("preview"), F.length("s").cast("long").alias("n_chars"), "n_tokens", F.round(F.length("s") / F.col("n_tokens"), 4).alias("chars_per_token"), "occurrences")
