@@ -1,8 +1,10 @@
 """The training-data operators against brute force, and on awkward rows."""
 
+import hashlib
 import itertools
 import math
 import random
+import re
 
 import numpy as np
 import pyarrow as pa
@@ -64,8 +66,78 @@ def test_stages_on_awkward_rows(spark, name):
 @pytest.mark.parametrize("name", REPORTS)
 def test_reports_on_awkward_rows(spark, name):
     df = awkward(spark)
-    REPORTS[name](df).collect()
+    rows, texts = REPORTS[name](df).collect(), df.select("doc_id", "text").collect()
     assert REPORTS[name](df.limit(0)).collect() == []
+    if name in ("pairs", "repeats", "secrets", "removed"):
+        assert rows == []
+    elif name == "assess":
+        assert len(rows) == 9 and sum(not r.keep for r in rows) == 4
+    elif name == "hosts":
+        assert {(r.host, r.host_docs, r.host_failed) for r in rows} == {("a", 4, 1), ("b", 2, 1), ("", 3, 2)}
+    elif name == "positions":
+        assert [r.position for r in rows] == sorted(r.position for r in rows) and all(0 <= r.position <= 1 for r in rows)
+        assert {r.doc_id for r in rows} >= {5, 6} and all(r.tokens == 40_000 for r in rows if r.doc_id == 5)
+    else:
+        count = (lambda t: len(t.split())) if name == "pack_words" else (lambda t: len(tokens.encoder().encode_ordinary(t)))
+        want = {}
+        for t in texts:
+            want[t.doc_id] = want.get(t.doc_id, 0) + count(t.text or "")
+        assert {d: sum(r.length for r in rows if r.doc_id == d) for d in want} == want
+
+
+def test_vectors_long_and_many_copies(spark):
+    rng = np.random.default_rng(4)
+    x = rng.normal(size=(3, 4096))
+    rows = [(i, [float(z) for z in x[0]]) for i in range(300)] * 2 + [(1000, [float(z) for z in x[0] + 0.01 * x[1]]), (1001, [float(z) for z in x[2]]), (1002, [])]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<float>").withColumns({c: F.lit(1) for c in ("v", "key", "h", "vec_a", "cosine")})
+    least = covertree.near_vectors(df, 0.9).collect()
+    assert {(r.vec_a, r.vec_b) for r in least} == {(0, i) for i in range(1, 300)} | {(0, 1000)}
+    every = covertree.near_vectors(df, 0.9, copies="all")
+    assert every.count() == 300 * 299 // 2 + 300 and every.where("not equal_vectors").count() == 300
+
+
+def test_rules_as_tables_and_long_pages(spark):
+    html = "x" * 1_000_000 + '<link rel="canonical" href="http://bad.example.com/p">' + "y" * 1_000_000
+    rows = [(1, "http://a.example.org/1", html), (1, "http://a.example.org/1", html), (2, "http://sub.bad.example.com/2", None), (3, "http://good.sub.bad.example.com/3", ""), (4, "http://c.example.org/4", ""), (5, "http://notbad.example.com/", "")]
+    df = spark.createDataFrame(rows, "page_id long, url string, html string")
+    block, allow = ["bad.example.com"], ["good.sub.bad.example.com"]
+    want = [(1, "block"), (1, "block"), (2, "block"), (3, "allow"), (4, "block"), (5, "pass")]
+    one = urls.decide(df, blocked_hosts=tuple(block), allowed_hosts=tuple(allow), blocked_urls=("http://c.example.org/4",))
+    table = lambda xs, c: spark.createDataFrame([(x,) for x in xs], f"{c} string")
+    two = urls.decide(df, blocked_hosts=table(block, "host"), allowed_hosts=table(allow, "host"), blocked_urls=table(["http://c.example.org/4", None], "url"))
+    for out in (one, two):
+        assert sorted((r.page_id, r.decision) for r in out.collect()) == want
+
+
+def test_interaction_that_additive_weights_miss():
+    """Toxic where the first of two insults meets the first of two groups, or the second the second: no term tells."""
+    rng = np.random.default_rng(5)
+
+    def made(n):
+        out, label = [], []
+        for _ in range(n):
+            a, b = rng.integers(2), rng.integers(2)
+            slots = np.concatenate([[100 + a, 200 + b], rng.integers(1000, 4000, 18)]).astype(np.int32)
+            out.append((np.array([0, len(slots)]), rng.permutation(slots).astype(np.int32)))
+            label.append(float(a == b))
+        return out, np.array(label)
+
+    m, (held, label) = toxicity.train(*made(3000)), made(600)
+    additive = toxicity.Machine(m.bias, m.w, np.zeros_like(m.v), 0.0)
+    score = lambda z: np.array([toxicity.score_passages(z, *p).max() for p in held])
+    ranked = lambda s: (s[label == 1][:, None] > s[label == 0][None]).mean()
+    assert ranked(score(m)) > 0.95 and ranked(score(additive)) < 0.6
+
+
+def test_border_pairs_are_found_in_every_band():
+    rng = np.random.default_rng(7)
+    for n in (20, 45, 100, 200, 400):
+        both, found = math.ceil(0.7 * 2 * n / 1.7), 0
+        for _ in range(60):
+            base = rng.integers(1, 2**63, 2 * n - both).astype(np.uint64)
+            a, b = np.sort(base[:n]), np.sort(np.concatenate([base[:both], base[n:]]))
+            found += bool(np.intersect1d(ngram_join.signatures(a, 0.7), ngram_join.signatures(b, 0.7)).size)
+        assert found >= 59
 
 
 # 1 quality
@@ -127,8 +199,9 @@ def test_near_documents_against_brute_force(spark):
         a, b = find(a), find(b)
         parent[max(a, b)] = min(a, b)
     want = {(i, find(i)) for i in sets if find(i) != i}
-    got = {(r.doc_id, r.keep_id) for r in ngram_join.near_documents(docs_of(spark, texts)).collect()}
-    assert len(got & want) >= 0.98 * len(want) and got <= want | got and len(got - want) <= 0.02 * len(want)
+    assert {(r.doc_id, r.keep_id) for r in ngram_join.near_documents(docs_of(spark, texts), sure=1).collect()} == want
+    got = {(r.doc_id, r.keep_id) for r in ngram_join.near_documents(docs_of(spark, texts), hot=3).collect()}
+    assert len(got & want) >= 0.98 * len(want) and len(got - want) <= 0.02 * len(want)
 
 
 def test_sure_parameters_find_every_border_pair():
@@ -172,8 +245,16 @@ def test_hot_hub_against_brute_force(spark, monkeypatch):
     sets = [grams(t) for t in texts]
     near = [i for i in range(400) if len(sets[i] & sets[400]) / len(sets[i] | sets[400]) >= ngram_join.GAMMA]
     assert len(near) == 400 and sum(len(sets[0] & s) / len(sets[0] | s) >= ngram_join.GAMMA for s in sets) <= 5
-    got = {(r.doc_id, r.keep_id) for r in ngram_join.near_documents(docs_of(spark, texts), hot=16, sure=1).collect()}
-    assert got == {(i, 0) for i in range(1, 401)}
+    for few in (1024, 8):  # features that more sets have go block by block
+        monkeypatch.setattr(ngram_join, "HOT_FEATURE", few)
+        got = {(r.doc_id, r.keep_id) for r in ngram_join.near_documents(docs_of(spark, texts), hot=16, sure=1).collect()}
+        assert got == {(i, 0) for i in range(1, 401)}
+
+
+def test_star_of_short_texts(spark):
+    texts = ["alpha beta gamma delta"] + [f"alpha beta gamma delta x{i}" for i in range(1500)] + ["alpha beta other words"]
+    out = ngram_join.near_documents(docs_of(spark, texts)).collect()
+    assert {(r.doc_id, r.keep_id) for r in out} == {(i, 0) for i in range(1, 1501)}
 
 
 # 3 suffix array
@@ -373,6 +454,31 @@ def test_lines_against_brute_force(spark):
     assert {r.text for r in exact} == {"aa\nbb", "ab"}
 
 
+@pytest.mark.parametrize("edits", [2, 3])
+def test_lines_of_more_edits_against_brute_force(spark, edits):
+    rnd, all_lines = random.Random(edits), ["a", "ab", "abc", "", "xyz", "é" * 9, "é" * 7 + "xx"]
+    for size in (3, 6, 14, 25):
+        for _ in range(5):
+            base = [rnd.choice("abcdef ") for _ in range(size)]
+            all_lines.append("".join(base))
+            for _ in range(4):
+                x = list(base)
+                for _ in range(rnd.randrange(1, edits + 3)):
+                    i = rnd.randrange(len(x))
+                    x[i : i + 1] = rnd.choice([[], [rnd.choice("xyz")], [x[i], "q"]])
+                    x = x or ["z"]
+                all_lines.append("".join(x))
+    rnd.shuffle(all_lines)
+    want = []
+    for i, x in enumerate(all_lines):
+        before = [j for j in range(i) if all_lines[j].strip() and distance(all_lines[j], x) <= edits]
+        if x.strip() and before:
+            want.append((i, min(before)))
+    docs = docs_of(spark, all_lines)
+    got = lines.removed_lines(docs, edits).collect()
+    assert sorted((r.doc_id, r.first_doc_id) for r in got) == want
+
+
 # 7 embeddings
 
 
@@ -435,6 +541,46 @@ def test_secrets(spark):
     assert all(r.chars_per_token < secret_scan.RATIO for r in rows)
 
 
+def test_assigned_digests(spark):
+    h = "2abc3ff2ca8fb1e4c565a0eb63815530a948bdde"
+    texts = [f'token = "{h}" follows', f"API_KEY: {h.upper()}", f"auth.token={h}", f"commit {h} fixes it", f"sha1: {h}", f"secret => '550e8400-e29b-41d4-a716-446655440000' and {h}", f'token = "{h}" and token = "{h}" and {h}']
+    rows = secret_scan.find_secrets(docs_of(spark, texts)).collect()
+    assert {(r.doc_id, r.n_chars, r.occurrences) for r in rows} == {(0, 40, 1), (1, 40, 1), (2, 40, 1), (5, 36, 1), (6, 40, 3)}
+
+
+def brute_secrets(text):
+    """{part: occurrences} by plain loops over the text of one document."""
+    enc, out, short = tokens.encoder(), {}, secret_scan.SHORTEST
+    strip = lambda x: re.sub(r"[/_.\-]+$", "", re.sub(r"^[+/_.\-]+", "", x))
+
+    def harmless(x):
+        if re.fullmatch("[0-9a-f]+|[0-9A-F]+", x) and len(x) in secret_scan.DIGESTS or re.fullmatch("(?i)[0-9a-f]{8}(-[0-9a-f]{4}){3}-[0-9a-f]{12}", x) or re.fullmatch(r"[0-9+/_=.\-]+", x):
+            return True
+        words = re.fullmatch(r"([A-Z]?[a-z]{2,}|[A-Z]{2,}|[0-9]{1,8})([+/_=.\-]?([A-Z][a-z]+|[A-Z]{2,}|(?<=[+/_=.\-])[a-z]+|[0-9]{1,4}(?=$|[+/_=.\-])))*", x) and not re.search("[0-9][A-Za-z]", x)
+        return bool(words) and not re.search(f"[A-Za-z0-9]{{{short},}}", x)
+
+    runs = [y for x in re.findall(r"[A-Za-z0-9+/_=.\-]{%d,}" % short, text) if len(y := strip(x)) >= short]
+    keyed = [y for x in re.findall(secret_scan.KEY + r"([A-Za-z0-9+/_=.\-]{%d,})" % short, text) if len(y := strip(x)) >= short]
+    keyed = [x for x in keyed if re.fullmatch("[0-9a-f]+|[0-9A-F]+", x) and len(x) in secret_scan.DIGESTS or re.fullmatch("(?i)[0-9a-f]{8}(-[0-9a-f]{4}){3}-[0-9a-f]{12}", x)]
+    inner = [x for x in keyed if x not in runs]
+    for s in [x for x in runs if (x in keyed or not harmless(x)) and not any(y in x for y in inner)] + inner:
+        tail = re.sub(r"^(?:(?:[A-Z]?[a-z]+|[A-Z]+)[+/_=.\-]+)+", "", s)
+        inner = re.sub(r"(?:[+/_=.\-]+(?:[A-Z]?[a-z]+|[A-Z]+))+$", "", tail)
+        parts = {x for x in [tail, inner, *re.split("=+", s), *re.split("[=/.]+", s), *re.split(r"[+/_=.\-]+", s)] if len(x) >= short and not harmless(x)} | {s}
+        most = lambda x: secret_scan.WORD_RATIO if re.fullmatch("[A-Z]?[a-z]+|[A-Z]+", x) else secret_scan.RATIO
+        low = min(((len(x) / len(enc.encode_ordinary(x)), len(x), x) for x in parts if len(x) / len(enc.encode_ordinary(x)) < most(x)), default=None)
+        if low:
+            out[low[2]] = out.get(low[2], 0) + 1
+    return out
+
+
+def test_secrets_against_brute_force(spark, sf):
+    docs = spark.read.parquet(f"{sf.replace('0.001', '0.01')}/documents.parquet")
+    want = {(r.doc_id, hashlib.sha256(p.encode()).hexdigest(), n) for r in docs.collect() for p, n in brute_secrets(r.text or "").items()}
+    assert len(want) > 10
+    assert {(r.doc_id, r.secret_sha256, r.occurrences) for r in secret_scan.find_secrets(docs).collect()} == want
+
+
 def test_secrets_among_words_and_of_one_case(spark):
     rnd = random.Random(12)
     both, lower, upper = (lambda n: "".join(rnd.choices("abcdefghijklmnopqrstuvwxyzABCDEFGHIJKLMNOPQRSTUVWXYZ0123456789", k=n))), (lambda n: "".join(rnd.choices("abcdefghijklmnopqrstuvwxyz", k=n))), (lambda n: "".join(rnd.choices("ABCDEFGHIJKLMNOPQRSTUVWXYZ", k=n)))
@@ -511,8 +657,11 @@ def test_toxicity_held_out(spark):
         rows.append((i, " ".join(words), "en", "s", 1))
         if i < 600:
             labels.append((i, 1, int(toxic)))
-    docs = spark.createDataFrame([*rows, (None, None, None, None, None), (5000, "", None, None, 0)], DOCS)
+    long = "w1 w2 " * 200_000 + "you idiot scum loser moron " + "w3 w4 " * 1000
+    docs = spark.createDataFrame([*rows, (None, None, None, None, None), (5000, "", None, None, 0), (5001, long, None, None, 0), (5002, rows[0][1], None, None, 0), (5002, rows[0][1], None, None, 0)], DOCS)
+    docs = docs.withColumns({c: F.lit("x") for c in ("y", "score", "slots", "bounds", "toxic")})
     got = {r.doc_id for r in toxicity.toxic_documents(docs, spark.createDataFrame([*labels, (77777, 1, 1), (3, None, None)], "doc_id long, quality int, toxic int")).collect()}
+    assert 5001 in got and (5002 in got) == (0 in got) and not got & {None, 5000}
     new = [i for i in range(600, 900)]
     hit = sum(i in got for i in new if i % 6 == 0)
     false = sum(i in got for i in new if i % 6)
