@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from hyperrel.text import computed
 
 PHRASE = [f"{s}_{k}" for s in "th" for k in ("pre", "head", "post")]
-IRREGULAR = {"men": "man", "women": "woman", "children": "child", "people": "person", "mice": "mouse", "feet": "foot", "teeth": "tooth", "data": "datum", "criteria": "criterion", "media": "medium", "physics": "physic"}
+IRREGULAR = {"men": "man", "women": "woman", "children": "child", "people": "person", "mice": "mouse", "feet": "foot", "teeth": "tooth", "data": "datum", "criteria": "criterion", "media": "medium", "physics": "physic", "gases": "gas", "buses": "bus", "lenses": "lens"}
 
 
 def case_trim(x: Column) -> Column:
