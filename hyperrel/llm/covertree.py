@@ -13,7 +13,10 @@ Defined results: null vectors, vectors with a null, infinite or missing componen
 vectors are compared with those of their own length; equal vectors are searched once, then copies='all' gives every pair
 of their members, and copies='least' stands for them with the least vec_id, so that thousands of copies stay linear;
 rows that repeat vec_id and vector are one; different vectors under one vec_id are each searched; an empty table gives
-an empty result; other columns are ignored, whatever their names."""
+an empty result; other columns are ignored, whatever their names.
+
+near_vectors lists pairs, whose number may grow as the square of the rows; near_classes gives one row for each vec_id and
+vector, with its class and its number of links."""
 
 from __future__ import annotations
 
@@ -25,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from hyperrel.llm.common import cut
+from hyperrel.llm.common import connected_components, cut, small
 
 COSINE = 0.5
 EPS = 1e-7
@@ -125,6 +128,47 @@ def dual_pairs(a: CoverTree, b: CoverTree, limit: float) -> tuple[np.ndarray, np
     return cat(out_a), cat(out_b)
 
 
+class Visits:
+    """Of each visitor in a piece of the stream: the sum of its partners' weights, and its first partner (-1: none)."""
+
+    def __init__(self, rows: int):
+        self.count, self.first = np.zeros(rows, np.int64), np.full(rows, -1)
+
+
+class Tally:
+    """Of each resident of a block: the sum of its partners' weights, and the least resident that links join it to, its
+    visitors' links included."""
+
+    def __init__(self, weights: np.ndarray):
+        self.weights, self.count, self.root = weights, np.zeros(len(weights), np.int64), np.arange(len(weights))
+
+    def inside(self, u: np.ndarray, v: np.ndarray) -> None:
+        """Links among residents, each once."""
+        np.add.at(self.count, u, self.weights[v])
+        np.add.at(self.count, v, self.weights[u])
+        self._join(u, v)
+
+    def visited(self, u: np.ndarray, v: np.ndarray, weights: np.ndarray, visits: Visits) -> None:
+        """Links of residents u with visitors v; a visitor joins its residents."""
+        np.add.at(self.count, u, weights[v])
+        np.add.at(visits.count, v, self.weights[u])
+        new, at = np.unique(v, return_index=True)
+        fresh = visits.first[new] < 0
+        visits.first[new[fresh]] = u[at[fresh]]
+        self._join(u, visits.first[v])
+
+    def _join(self, u: np.ndarray, v: np.ndarray) -> None:
+        while True:
+            a, b = self.root[u], self.root[v]
+            apart = a != b
+            if not apart.any():
+                return
+            u, v, a, b = u[apart], v[apart], a[apart], b[apart]
+            np.minimum.at(self.root, np.maximum(a, b), np.minimum(a, b))
+            while (self.root != (up := self.root[self.root])).any():
+                self.root = up
+
+
 def _unit(x: np.ndarray) -> np.ndarray:
     x = x.astype(np.float64)
     return x / np.sqrt((x * x).sum(1, keepdims=True))
@@ -146,29 +190,67 @@ def _unpacked(column: pa.Array, width: int, kind: type) -> np.ndarray:
     return np.frombuffer(data, np.uint8)[at[0] : at[-1]].view(kind).reshape(-1, width)
 
 
-def near_vectors(vectors: DataFrame, cosine: float = COSINE, most_centers: int = 4096, copies: str = "least", block_rows: int = BLOCK_ROWS) -> DataFrame:
-    """(vec_a, vec_b, cosine, equal_vectors): pairs vec_a < vec_b with cosine similarity of at least `cosine`.
-
-    copies: 'all' gives every pair; with 'least' only the least vec_id of equal vectors is paired with other vectors, and
-    each of the others with the least alone."""
+def _distinct(vectors: DataFrame, cosine: float) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """(h, v, key, weight): a row for each distinct vector, with a key of its own (a vec_id may have several vectors) and the
+    number of its members; (key, vec_id): its members; (vec_id): those that have a vector that is near to nothing."""
     if not -1 < cosine <= 1:
         raise ValueError("cosine is above -1 and at most 1")
-    if copies not in ("least", "all"):
-        raise ValueError("copies is least or all")
     short = vectors.schema["embedding"].dataType.simpleString() == "array<float>"
     base = vectors.select("vec_id", F.col("embedding").cast("array<float>" if short else "array<double>").alias("v")).where("vec_id is not null")
     fine = F.forall("v", lambda z: z.isNotNull() & ~F.isnan(z) & (F.abs(z) < 1e30)) & F.exists("v", lambda z: F.abs(z) > 1e-30)
-    base = base.where(F.coalesce(fine, F.lit(False)))
+    fine = F.coalesce(fine, F.lit(False))
+    good = base.where(fine)
     kind = F.struct(F.xxhash64("v").alias("x"), F.hash("v").alias("y")).alias("h")
-    # one row for each distinct vector, with a key of its own: a vec_id may have several vectors
-    reps = cut(base.select(kind, "v").dropDuplicates(["h"]).withColumn("key", F.monotonically_increasing_id()))
-    member = cut(base.select("vec_id", kind).distinct().join(reps.select("h", "key"), "h").select("key", "vec_id"))
-    one = member if copies == "all" else member.groupBy("key").agg(F.min("vec_id").alias("vec_id"))
-    widths = sorted(r[0] for r in reps.select(F.size("v")).distinct().collect())
+    count = good.select("vec_id", kind).distinct().groupBy("h").agg(F.count(F.lit(1)).alias("weight"))
+    reps = cut(good.select(kind, "v").dropDuplicates(["h"]).join(count, "h").withColumn("key", F.monotonically_increasing_id()))
+    member = cut(good.select("vec_id", kind).distinct().join(reps.select("h", "key"), "h").select("key", "vec_id"))
+    return reps, member, base.where(~fine).select("vec_id").distinct()
+
+
+def _each_width(reps: DataFrame, cosine: float, most_centers: int, block_rows: int, links: bool = False) -> DataFrame | None:
     found = None
-    for w in widths:
-        part = _search(reps.where(F.size("v") == w).select(F.col("key").alias("vec_id"), "v"), w, cosine, most_centers, block_rows)
+    for w in sorted(r[0] for r in reps.select(F.size("v")).distinct().collect()):
+        part = _search(reps.where(F.size("v") == w).select(F.col("key").alias("vec_id"), "v", "weight"), w, cosine, most_centers, block_rows, links)
         found = part if found is None else found.union(part)
+    return found
+
+
+def near_classes(vectors: DataFrame, cosine: float = COSINE, most_centers: int = 4096, block_rows: int = BLOCK_ROWS) -> DataFrame:
+    """(vec_id, class_id, n_links, n_equal): a row for each vec_id and distinct vector of it. n_links: the other rows with
+    cosine similarity of at least `cosine`, equal vectors included, which n_equal counts. class_id: the least vec_id of the
+    rows that links join, over any number of steps. Vectors that are near to nothing give one row a vec_id, without links.
+
+    No pair is listed: a task counts the links of its block and hands on a forest that joins what they join, so what is
+    moved and returned grows with the rows, however many pairs there are."""
+    reps, member, without = _distinct(vectors, cosine)
+    alone = without.select("vec_id", F.col("vec_id").alias("class_id"), F.lit(0).cast("long").alias("n_links"), F.lit(0).cast("long").alias("n_equal"))
+    found = _each_width(reps, cosine, most_centers, block_rows, links=True)
+    if found is None:  # no vector is near to anything, not even to itself
+        return alone
+    found = cut(found)
+    count = found.groupBy("key").agg(F.sum("n").alias("n"))
+    joined = cut(connected_components(found, "key", "other").toDF("key", "root"))
+    least = small(joined.join(member, "key").groupBy("root").agg(F.min("vec_id").alias("class_id")))
+    named = joined.join(least, "root").select("key", "class_id")
+    equal = F.col("weight") - 1
+    per_key = reps.select("key", "weight").join(count, "key", "left").join(named, "key", "left")
+    per_key = per_key.select("key", "class_id", (F.coalesce("n", F.lit(0)) + equal).alias("n_links"), equal.alias("n_equal"))
+    # copies without another link have a class too
+    copies = member.groupBy("key").agg(F.min("vec_id").alias("first"))
+    rows = member.join(per_key.join(copies, "key"), "key")
+    return rows.select("vec_id", F.coalesce("class_id", "first").alias("class_id"), "n_links", "n_equal").union(alone)
+
+
+def near_vectors(vectors: DataFrame, cosine: float = COSINE, most_centers: int = 4096, copies: str = "least", block_rows: int = BLOCK_ROWS) -> DataFrame:
+    """(vec_a, vec_b, cosine, equal_vectors): pairs vec_a < vec_b with cosine similarity of at least `cosine`.
+
+    copies: 'all' gives every pair; with 'least' only the least vec_id of equal vectors is paired with other vectors, and
+    each of the others with the least alone."""
+    if copies not in ("least", "all"):
+        raise ValueError("copies is least or all")
+    reps, member, _ = _distinct(vectors, cosine)
+    one = member if copies == "all" else member.groupBy("key").agg(F.min("vec_id").alias("vec_id"))
+    found = _each_width(reps, cosine, most_centers, block_rows)
     a, b = one.toDF("key", "vec_a"), one.toDF("key", "vec_b")
     equal = a.join(member.toDF("key", "vec_b"), "key").where("vec_a < vec_b").select("vec_a", "vec_b", F.lit(1.0).alias("cosine"), F.lit(True).alias("equal_vectors")).distinct()
     if found is None:
@@ -180,8 +262,9 @@ def near_vectors(vectors: DataFrame, cosine: float = COSINE, most_centers: int =
     return (near if several.isEmpty() else near.distinct()).union(equal)
 
 
-def _search(reps: DataFrame, width: int, cosine: float, most_centers: int, block_rows: int) -> DataFrame:
-    """(key_a, key_b, cosine) of the distinct vectors (vec_id, v), all of `width` components."""
+def _search(reps: DataFrame, width: int, cosine: float, most_centers: int, block_rows: int, links: bool = False) -> DataFrame:
+    """(key_a, key_b, cosine) of the distinct vectors (vec_id, v, weight), all of `width` components; with `links`
+    (key, other, n): the weights of a vector's partners in one block, in sum, and one it is joined to, over any steps."""
     spark, limit = reps.sparkSession, sqrt(max(0.0, 2 - 2 * cosine))
     kind = np.float32 if reps.schema["v"].dataType.elementType.simpleString() == "float" else np.float64
     m = min(most_centers, max(1, ceil(reps.count() / block_rows)))
@@ -199,16 +282,16 @@ def _search(reps: DataFrame, width: int, cosine: float, most_centers: int, block
                 d = np.maximum(2 - 2 * (_unit(raw[i : i + step]) @ c.T), 0)
                 home[i : i + step] = d.argmin(1)
                 gap[i : i + step] = np.sqrt(d[np.arange(len(d)), home[i : i + step]])
-            yield pa.RecordBatch.from_arrays([b.column("vec_id"), _packed(raw), pa.array(home), pa.array(gap)], ["vec_id", "v", "home", "gap"])
+            yield pa.RecordBatch.from_arrays([b.column("vec_id"), _packed(raw), b.column("weight"), pa.array(home), pa.array(gap)], ["vec_id", "v", "weight", "home", "gap"])
 
-    placed = cut(reps.select("vec_id", "v").mapInArrow(assign, "vec_id long, v binary, home int, gap double"))
+    placed = cut(reps.select("vec_id", "v", "weight").mapInArrow(assign, "vec_id long, v binary, weight long, home int, gap double"))
     radius, units = np.full(max(1, len(centers)), -1.0), np.zeros(max(1, len(centers)), np.int64)
     for h, r, n in placed.groupBy("home").agg(F.max("gap"), F.count(F.lit(1))).collect():  # a row a centre
         radius[h], units[h] = r, -(-n // block_rows)
     cells = spark.sparkContext.broadcast((radius, units, np.cumsum(units) - units))
 
     def visit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        """(unit, visitor, vec_id, v): each vector in its own block of residents, and as a visitor of all blocks with
+        """(unit, visitor, vec_id, v, weight): each vector in its own block of residents, and as a visitor of all blocks with
         lower numbers that it may have partners in."""
         for b in batches:
             c, (r, blocks, first) = shared.value, cells.value
@@ -226,50 +309,70 @@ def _search(reps: DataFrame, width: int, cosine: float, most_centers: int, block
                 unit = np.repeat(start, count) + np.arange(len(at)) - np.repeat(np.cumsum(count) - count, count)
                 unit, at = np.concatenate([first[h] + o, unit]), np.concatenate([np.arange(len(h)), at])
                 visitor, take = np.arange(len(at)) >= len(h), pa.array(at + i)
-                yield pa.RecordBatch.from_arrays([pa.array(unit), pa.array(visitor), b.column("vec_id").take(take), b.column("v").take(take)], ["unit", "visitor", "vec_id", "v"])
+                yield pa.RecordBatch.from_arrays([pa.array(unit), pa.array(visitor), *(b.column(k).take(take) for k in ("vec_id", "v", "weight"))], ["unit", "visitor", "vec_id", "v", "weight"])
 
     def meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         """Rows come sorted by unit, residents first: one block of residents is held, visitors stream past it."""
-        unit, ids, held, tree = None, [], [], None
+        unit, ids, held, weights, tree, tally = None, [], [], [], None, None
 
         def settle() -> Iterator[pa.RecordBatch]:
-            nonlocal ids, held, tree
-            ids, held = np.concatenate(ids), np.concatenate(held)
-            tree = CoverTree(held)
+            nonlocal ids, held, weights, tree, tally
+            ids, held, weights = np.concatenate(ids), np.concatenate(held), np.concatenate(weights)
+            tree, tally = CoverTree(held), Tally(weights) if links else None
             for k in range(0, len(held), CHUNK):
-                yield from pairs(ids[k : k + CHUNK], held[k : k + CHUNK], True)
+                yield from pairs(ids[k : k + CHUNK], held[k : k + CHUNK], weights[k : k + CHUNK], k)
 
-        def pairs(i2: np.ndarray, x2: np.ndarray, same: bool) -> Iterator[pa.RecordBatch]:
+        def pairs(i2: np.ndarray, x2: np.ndarray, w2: np.ndarray, own: int | None = None) -> Iterator[pa.RecordBatch]:
+            """own: the first of the residents that x2 are, if they are residents."""
             p, q = dual_pairs(tree, CoverTree(x2), limit)
-            if same:
+            if own is not None:
                 p, q = p[ids[p] < i2[q]], q[ids[p] < i2[q]]
+            visits = Visits(len(i2)) if links else None
             for k in range(0, len(p), PAIRS):
                 u, v = p[k : k + PAIRS], q[k : k + PAIRS]
                 sim = (held[u] * x2[v]).sum(1)
                 u, v, sim = u[sim >= cosine - 1e-9], v[sim >= cosine - 1e-9], sim[sim >= cosine - 1e-9]
-                yield pa.RecordBatch.from_arrays([pa.array(np.minimum(ids[u], i2[v])), pa.array(np.maximum(ids[u], i2[v])), pa.array(sim)], ["key_a", "key_b", "cosine"])
+                if not links:
+                    yield pa.RecordBatch.from_arrays([pa.array(np.minimum(ids[u], i2[v])), pa.array(np.maximum(ids[u], i2[v])), pa.array(sim)], ["key_a", "key_b", "cosine"])
+                elif own is None:
+                    tally.visited(u, v, w2, visits)
+                else:
+                    tally.inside(u, own + v)
+            if links and own is None and (seen := np.flatnonzero(visits.first >= 0)).size:
+                yield linked(i2[seen], ids[visits.first[seen]], visits.count[seen])
+
+        def linked(keys: np.ndarray, others: np.ndarray, count: np.ndarray) -> pa.RecordBatch:
+            return pa.RecordBatch.from_arrays([pa.array(keys), pa.array(others), pa.array(count)], ["key", "other", "n"])
+
+        def close() -> Iterator[pa.RecordBatch]:
+            if unit is not None and tree is None:
+                yield from settle()
+            if tally is not None and (some := np.flatnonzero(tally.count)).size:
+                yield linked(ids[some], ids[tally.root[some]], tally.count[some])
 
         for b in batches:
             at, guest = b.column("unit").to_numpy(), b.column("visitor").to_numpy(zero_copy_only=False)
-            own, x = b.column("vec_id").to_numpy(), _unit(_unpacked(b.column("v"), width, kind))
+            own, x, w = b.column("vec_id").to_numpy(), _unit(_unpacked(b.column("v"), width, kind)), b.column("weight").to_numpy()
             edges = np.flatnonzero((at[1:] != at[:-1]) | (guest[1:] != guest[:-1])) + 1
             for lo, hi in zip([0, *edges.tolist()], [*edges.tolist(), len(at)]):
                 if lo == hi:
                     continue
                 if at[lo] != unit:
-                    if unit is not None and tree is None:
-                        yield from settle()
-                    unit, ids, held, tree = at[lo], [], [], None
+                    yield from close()
+                    unit, ids, held, weights, tree, tally = at[lo], [], [], [], None, None
                 if not guest[lo]:
                     ids.append(own[lo:hi])
                     held.append(x[lo:hi])
+                    weights.append(w[lo:hi])
+                    continue
+                if not len(ids):  # no vector fell into this block
                     continue
                 if tree is None:
                     yield from settle()
                 for k in range(lo, hi, CHUNK):
-                    yield from pairs(own[k : min(k + CHUNK, hi)], x[k : min(k + CHUNK, hi)], False)
-        if unit is not None and tree is None:
-            yield from settle()
+                    e = min(k + CHUNK, hi)
+                    yield from pairs(own[k:e], x[k:e], w[k:e])
+        yield from close()
 
-    met = placed.mapInArrow(visit, "unit long, visitor boolean, vec_id long, v binary")
-    return met.repartition("unit").sortWithinPartitions("unit", "visitor").mapInArrow(meet, "key_a long, key_b long, cosine double")
+    met = placed.mapInArrow(visit, "unit long, visitor boolean, vec_id long, v binary, weight long")
+    return met.repartition("unit").sortWithinPartitions("unit", "visitor").mapInArrow(meet, "key long, other long, n long" if links else "key_a long, key_b long, cosine double")
