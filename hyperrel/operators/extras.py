@@ -26,8 +26,11 @@ def _round_trip(s: SparkSession, d: str, kind: str) -> DataFrame:
         docs.write.json(path)
         return s.read.schema(DOC).json(path).select("doc_id", "lang", F.md5("text").alias("digest"))
     if kind == "csv":
-        docs.withColumn("text", F.hex(F.encode("text", "utf-8"))).write.option("sep", "\t").option("compression", "gzip").csv(path)
-        return s.read.schema(DOC).option("sep", "\t").csv(path).select("doc_id", "lang", F.md5(F.unhex("text")).alias("digest"))
+        # each string as x and its bytes in hex: the reader trims fields and takes an empty one for null
+        texts = ("text", "lang", "source")
+        docs.withColumns({c: F.concat(F.lit("x"), F.hex(F.encode(c, "utf-8"))) for c in texts}).write.option("sep", "\t").option("compression", "gzip").csv(path)
+        back = s.read.schema(DOC).option("sep", "\t").csv(path).withColumns({c: F.unhex(F.substring(c, 2, 2**31 - 1)) for c in texts})
+        return back.select("doc_id", F.decode("lang", "utf-8").alias("lang"), F.md5("text").alias("digest"))
     docs.select(F.to_json(F.struct("doc_id", "lang", "text")).alias("value")).write.text(path)
     return s.read.text(path).select(F.from_json("value", "doc_id long, lang string, text string").alias("v")).select("v.doc_id", "v.lang", F.md5("v.text").alias("digest"))
 
