@@ -78,7 +78,8 @@ Q: dict[str, tuple[str, str | None]] = {
     "op_agg_median": (f"with {TUP} select percentile(fr, 0.5) as median, percentile(pld, 0.9) as p90 from tup", f"with {TUP} select quantile_cont(fr, 0.5) as median, quantile_cont(pld, 0.9) as p90 from tup"),
     "op_agg_listagg": (f"with {PL} select x, y, listagg(distinct cast(p as string), ',') within group (order by cast(p as string)) as ps from pl group by x, y", f"with {PL} select x, y, string_agg(distinct cast(p as varchar), ',' order by cast(p as varchar)) as ps from pl group by x, y"),
     "op_agg_having": (f"with {SUR} select t, h, count(*) as fr from sur group by t, h having count(*) >= 2", None),
-    "op_agg_stats": (f"with {PT} select round(stddev(fr), 6) as sd, round(corr(fr, pld), 6) as r, round(var_pop(pid), 6) as v from pt", None),
+    # corr of a constant is NaN, where Spark's own divides by zero
+    "op_agg_stats": (f"with {PT} select round(stddev(fr), 6) as sd, round(case when var_pop(fr) * var_pop(pld) = 0 then double('NaN') else try_divide(covar_pop(fr, pld), sqrt(var_pop(fr) * var_pop(pld))) end, 6) as r, round(var_pop(pid), 6) as v from pt", f"with {PT} select round(stddev(fr), 6) as sd, round(corr(fr, pld), 6) as r, round(var_pop(pid), 6) as v from pt"),
     # windows
     "op_win_row_number": (f"with {PT} select t, h, row_number() over (partition by t order by fr desc, h) as rn from pt", None),
     "op_win_rank": (f"with {PT} select t, h, rank() over (partition by t order by fr desc) as r from pt", None),
