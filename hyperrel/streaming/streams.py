@@ -3,10 +3,10 @@
 from __future__ import annotations
 
 import os
-import uuid
 from collections.abc import Iterator
 
 import pandas as pd
+from pyspark.errors import AnalysisException
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -22,18 +22,30 @@ def arriving(spark: SparkSession, d: str, parts: int = 3, keep: str = "true") ->
     """The events as a stream of files in order of time, one file a trigger."""
     path = folder(spark, "arrivals")
     ev = table(spark, d, "events").withColumn("ts", F.col("ts").cast("timestamp")).where(keep)
-    ev = ev.withColumn("k", F.ntile(parts).over(Window.orderBy("ts", "event_id")))
+    # cut at quantiles of time, so that no task sorts all events
+    cuts = ev.agg(F.percentile_approx(F.unix_micros("ts"), [k / parts for k in range(1, parts)]).alias("cuts")).first().cuts or []
+    k = sum((F.when(F.unix_micros("ts") > c, 1).otherwise(0) for c in cuts), F.lit(1))
+    ev = ev.withColumn("k", F.when(F.col("ts").isNull(), 1).otherwise(k))
     for k in range(1, parts + 1):
         ev.where(F.col("k") == k).drop("k").coalesce(1).write.mode("append").parquet(os.path.join(path, f"{k}"))
     return spark.readStream.schema(EVENTS).option("maxFilesPerTrigger", 1).option("recursiveFileLookup", "true").parquet(path)
 
 
 def drain(df: DataFrame, mode: str = "append") -> DataFrame:
-    """Runs a stream over all that is there, and returns what it wrote."""
-    name = "q" + uuid.uuid4().hex
-    q = df.writeStream.outputMode(mode).format("memory").queryName(name).option("checkpointLocation", folder(df.sparkSession, "stream")).trigger(availableNow=True).start()
-    q.awaitTermination()
-    return df.sparkSession.table(name)
+    """Runs a stream over all that is there, and returns what it wrote: the executors write each batch to files, under its id
+    (a repeated batch overwrites) or, in complete mode, in two places in turn, of which the last one counts."""
+    spark, path, last = df.sparkSession, folder(df.sparkSession, "drained"), [0]
+
+    def save(batch: DataFrame, no: int) -> None:
+        last[0] = no
+        batch.write.mode("overwrite").parquet(os.path.join(path, f"batch={no % 2 if mode == 'complete' else no}"))
+
+    df.writeStream.outputMode(mode).foreachBatch(save).option("checkpointLocation", folder(spark, "stream")).trigger(availableNow=True).start().awaitTermination()
+    try:
+        got = spark.read.schema(df.schema).parquet(os.path.join(path, f"batch={last[0] % 2}") if mode == "complete" else path)
+    except AnalysisException:  # no batch came
+        return spark.createDataFrame([], df.schema)
+    return got.select(*df.columns)
 
 
 def st_tumbling(s, d):
