@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 from hyperrel import aggregate, pipeline
 from hyperrel.operators import oracle
 from hyperrel.operators.workloads import documents, table
-from hyperrel.shared import folder
+from hyperrel.shared import folder, saved
 
 EVENTS = "event_id long, ts timestamp, user_id long, event_type string, value double, props string"
 
@@ -112,15 +112,26 @@ def st_foreach_merge(s, d):
 
 
 def w28_stream_arrival(s, d):
-    """Extraction from documents as they arrive: each event brings one document, hits are counted by day and pattern. The
-    stages up to the phrases keep no state, so they run on the stream as they do on tables."""
+    """Extraction from documents as they arrive: each event brings one document, hits are counted by day and pattern. A batch
+    counts its arrivals by document and day, and extracts the documents that no batch before it brought, each once."""
     docs = documents(s, d)
-    of = docs.select("doc_key", "pld", "body", (F.row_number().over(Window.orderBy("doc_key")) - 1).alias("place"))
-    n = docs.count()
-    came = arriving(s, d).select(F.pmod("event_id", F.lit(n)).cast("int").alias("place"), F.unix_seconds(F.date_trunc("day", "ts")).alias("day")).join(of, "place")
-    page = came.select("doc_key", F.col("day").cast("string").alias("pld"), "body")
-    occ = pipeline.occurrences(page, pipeline.options(dedup="none"))
-    return drain(occ.groupBy(F.col("pld").cast("long").alias("day"), "pattern_id").agg(F.count(F.lit(1)).alias("n")), "complete")
+    places = saved(docs.select("doc_key").withColumn("place", F.row_number().over(Window.orderBy("doc_key")).cast("long") - 1), "places")
+    came, hits, n = folder(s, "came"), folder(s, "hits"), max(docs.count(), 1)
+    at = lambda path, no: os.path.join(path, f"batch={no}")
+
+    def save(batch: DataFrame, no: int) -> None:
+        day = F.unix_seconds(F.date_trunc("day", "ts")).alias("day")
+        b = batch.groupBy((F.col("event_id") % n).alias("place"), day).agg(F.count(F.lit(1)).alias("n"))
+        b.join(places, "place").groupBy("doc_key", "day").agg(F.sum("n").alias("n")).write.mode("overwrite").parquet(at(came, no))
+        new = s.read.parquet(at(came, no)).select("doc_key").distinct()
+        if no:
+            new = new.join(s.read.parquet(*[at(came, k) for k in range(no)]), "doc_key", "left_anti")
+        occ = pipeline.occurrences(docs.join(new, "doc_key", "left_semi"), pipeline.options(dedup="none"))
+        occ.groupBy("doc_key", "pattern_id").agg(F.count(F.lit(1)).alias("hits")).write.mode("overwrite").parquet(at(hits, no))
+
+    arriving(s, d).writeStream.foreachBatch(save).option("checkpointLocation", folder(s, "stream")).trigger(availableNow=True).start().awaitTermination()
+    per = s.read.parquet(hits).select("doc_key", "pattern_id", "hits")
+    return s.read.parquet(came).join(per, "doc_key").groupBy("day", "pattern_id").agg(F.sum(F.col("n") * F.col("hits")).alias("n"))
 
 
 def queries() -> dict:
